@@ -19,9 +19,9 @@ from pyspark.sql import functions as F
 from .common import LOWER, held_out, slices, utf8, words
 
 #: Bounds of the sample that the model is fitted on, in documents.
-POSITIVES, UNLABELLED = 3000, 9000
+POSITIVES, UNLABELLED = 1500, 4500
 #: Words that the model weighs: those that tell the positives most from the unlabelled.
-VOCABULARY = 512
+VOCABULARY = 256
 THRESHOLD = 0.3
 #: ASCII bytes other than letters and digits separate words.
 SEPARATOR = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
@@ -55,8 +55,8 @@ def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float,
     hit = (at < len(best)) & (best[np.minimum(at, len(best) - 1)] == which) if len(best) else np.zeros(len(which), bool)
     x[doc[hit], at[hit]] = 1
     xp, xu = x[:n], x[n:]
-    w, b = np.zeros(len(best)), np.log(prior / (1 - prior))
-    first, second = np.zeros(len(best) + 1), np.zeros(len(best) + 1)
+    w, b = np.zeros(len(best), np.float32), np.float32(np.log(prior / (1 - prior)))
+    first, second = np.zeros(len(best) + 1, np.float32), np.zeros(len(best) + 1, np.float32)
     sigmoid = lambda z: 1 / (1 + np.exp(-np.clip(z, -50, 50)))
     for t in range(1, rounds + 1):
         zp, zu = xp @ w + b, xu @ w + b
@@ -66,11 +66,12 @@ def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float,
             dp, du = prior * (gp - 1 / n) - prior * gp, gu
         else:
             dp, du = prior * gp, -gu
+        dp, du = dp.astype(np.float32), du.astype(np.float32)
         g = np.r_[xp.T @ dp + xu.T @ du + decay * w, dp.sum() + du.sum()]
         first, second = 0.9 * first + 0.1 * g, 0.999 * second + 0.001 * g * g
         step = rate * (first / (1 - 0.9**t)) / (np.sqrt(second / (1 - 0.999**t)) + 1e-8)
-        w, b = w - step[:-1], b - step[-1]
-    return {"words": known[best], "weights": w, "bias": float(b)}
+        w, b = (w - step[:-1]).astype(np.float32), np.float32(b - step[-1])
+    return {"words": known[best], "weights": w.astype(float), "bias": float(b)}
 
 
 def hashes_of(text: Column | str) -> Column:
@@ -104,7 +105,11 @@ def learn(docs: DataFrame, labels: DataFrame, prior: float | None = None) -> dic
     texts = docs.select("doc_id", "text").where(F.col("doc_id").isNotNull() & ~held_out("doc_id"))
     ids = sampled(learnt.where("toxic = 1").select("doc_id"), POSITIVES)  # bounded, hence broadcast
     confirmed = texts.join(F.broadcast(ids), "doc_id", "left_semi")
-    read = lambda df: [np.array(r[0], np.int64).view(np.uint64) for r in df.orderBy("doc_id").select(hashes_of("text")).collect()]
+
+    def read(df: DataFrame) -> list[np.ndarray]:
+        table = df.orderBy("doc_id").select(hashes_of("text").alias("h")).toArrow()["h"].combine_chunks()
+        return np.split(table.values.to_numpy().view(np.uint64), table.offsets.to_numpy()[1:-1]) if len(table) else []
+
     return fit(read(confirmed), read(sampled(texts, UNLABELLED)), pi)
 
 
