@@ -24,7 +24,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import prefix_hash, range_hash, slices, utf8
 
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 #: Bytes of text in a chunk; a chunk's words, numbers and ids are in memory together.
@@ -64,8 +64,9 @@ def _unplanes(raw: bytes) -> np.ndarray:
     return np.ascontiguousarray(np.frombuffer(zstandard.decompress(raw), np.uint8).reshape(4, -1).T).view("<u4").ravel()
 
 
-def _packed(words: list[bytes]) -> bytes:
-    return zstandard.compress(np.array([len(words), *map(len, words)], "<u4").tobytes() + b"".join(words), 1)
+def _packed(data: np.ndarray, off: np.ndarray, which: np.ndarray) -> bytes:
+    flat, at = _gather(data, off, which)
+    return zstandard.compress(np.array([len(which), *np.diff(at)], "<u4").tobytes() + flat.tobytes(), 1)
 
 
 def _unpacked(raw: bytes) -> list[bytes]:
@@ -78,37 +79,37 @@ def _unpacked(raw: bytes) -> list[bytes]:
 _ROWS = pa.schema([("chunk", pa.string()), ("bucket", pa.int32()), ("payload", pa.binary())])
 
 
-def _chunks(batches: Iterator[pa.RecordBatch], path: str, buckets: int) -> Iterator[pa.RecordBatch]:
-    """For each chunk of texts one row (bucket -1) of ids and word numbers, and one of the distinct words by bucket."""
+def _chunks(batches: Iterator[pa.RecordBatch], path: str, buckets: int, ask: bool) -> Iterator[pa.RecordBatch]:
+    """For each chunk of texts its distinct words by bucket (ask), or one row (bucket -1) with doc_ids,
+    word numbers, and the place of each word among the words that were asked for."""
     split = encoder(path)[1]
     for batch in batches:
         for a, b in slices(batch["text"], CHUNK_BYTES):
-            number: dict[str, int] = {}
-            sizes, flat = [], []
-            for t in batch["text"][a:b].to_pylist():
-                found = split.findall(t) if t else ()
-                flat.append(np.fromiter((number.setdefault(w, len(number)) for w in found), np.uint32, len(found)))
-                sizes.append(len(found))
-            words = [w.encode() for w in number]
-            digest = hashlib.blake2b(digest_size=16)
-            ids = batch["doc_id"][a:b]
+            text, ids = batch["text"][a:b], batch["doc_id"][a:b]
             frame = pa.BufferOutputStream()
+            found = [split.findall(t) if t else () for t in text.to_pylist()]
+            sizes = pa.array([len(f) for f in found], pa.int64())
             with pa.ipc.new_stream(frame, pa.schema([("doc_id", ids.type), ("n", pa.int64())])) as w:
-                w.write_batch(pa.record_batch([ids, pa.array(sizes, pa.int64())], ["doc_id", "n"]))
-            body = [zstandard.compress(frame.getvalue().to_pybytes(), 1), _planes(np.concatenate([*flat, np.empty(0, np.uint32)]))]
-            for x in body:
-                digest.update(x)
-            at = [int.from_bytes(hashlib.blake2b(w, digest_size=6).digest(), "little") % buckets for w in words]
-            order = np.argsort(at, kind="stable")
+                w.write_batch(pa.record_batch([ids, sizes], ["doc_id", "n"]))
+            rows = frame.getvalue().to_pybytes()
             # chunks of equal content may share a name: their rows answer to the same words, so each row is whole by itself
-            name = digest.hexdigest()
-            head = np.array([len(body[0]), len(body[1])], "<u8").tobytes()
-            out = {"chunk": [name], "bucket": [-1], "payload": [head + body[0] + body[1] + _planes(np.argsort(order))]}
-            bounds = np.searchsorted(np.array(at)[order], np.arange(buckets + 1)) if words else np.zeros(buckets + 1, int)
+            name = hashlib.blake2b(rows + utf8(text)[0].tobytes(), digest_size=16).hexdigest()
+            words = pa.array([w for f in found for w in f], pa.string()).dictionary_encode()
+            data, off = utf8(words.dictionary)
+            at = (range_hash(prefix_hash(data), off[:-1], off[1:]) % np.uint64(buckets)).astype(np.int64)
+            order = np.argsort(at, kind="stable")
+            if not ask:
+                number = words.indices.to_numpy()
+                body = [zstandard.compress(rows, 1), _planes(number), _planes(np.argsort(order))]
+                head = np.array([len(body[0]), len(body[1])], "<u8").tobytes()
+                yield pa.RecordBatch.from_pydict({"chunk": [name], "bucket": [-1], "payload": [head + b"".join(body)]}, _ROWS)
+                continue
+            out = {"chunk": [], "bucket": [], "payload": []}
+            bounds = np.searchsorted(at[order], np.arange(buckets + 1))
             for k in np.flatnonzero(np.diff(bounds)).tolist():
                 out["chunk"].append(name)
                 out["bucket"].append(k)
-                out["payload"].append(_packed([words[i] for i in order[bounds[k] : bounds[k + 1]]]))
+                out["payload"].append(_packed(data, off, order[bounds[k] : bounds[k + 1]]))
             yield pa.RecordBatch.from_pydict(out, _ROWS)
 
 
@@ -173,11 +174,12 @@ def encode(docs: DataFrame, input_bytes: int, path: str | None = None, with_ids:
     path = path or _tokenizer_assets.path(VOCABULARY)
     buckets = max(8, -(-input_bytes // BUCKET_INPUT))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    rows = docs.select("doc_id", "text").mapInArrow(lambda it: _chunks(it, path, buckets), "chunk string, bucket int, payload binary")
-    n = max(int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
-    asked = rows.where("bucket >= 0").repartition(min(n, buckets), "bucket").sortWithinPartitions("bucket")
-    answers = asked.mapInArrow(lambda it: _encode(it, path), rows.schema)
-    back = rows.where("bucket < 0").unionByName(answers).repartition(n, "chunk").sortWithinPartitions("chunk", "bucket")
+    schema = "chunk string, bucket int, payload binary"
+    ask, own = (docs.select("doc_id", "text").mapInArrow(lambda it, x=x: _chunks(it, path, buckets, x), schema) for x in (True, False))
+    n = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
+    asked = ask.repartition(min(n, buckets), "bucket").sortWithinPartitions("bucket")
+    answers = asked.mapInArrow(lambda it: _encode(it, path), schema)
+    back = own.unionByName(answers).repartition(n, "chunk").sortWithinPartitions("chunk", "bucket")
     out = f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
     return back.mapInArrow(lambda it: _reassemble(it, path, with_ids), out)
 
