@@ -6,9 +6,9 @@ that agree in a whole band are candidates, and every link is confirmed by the ex
 similarity of full sets.
 
 Equal sets first collapse to one representative, so copies never multiply. Then each band bucket links
-its members to its least one (as many pairs as members), links are verified and joined to
-components, and only buckets that still hold several components are searched for pairs across them, those
-whose signatures agree enough. Links inside a component cannot change the result, so none is lost.
+its members to the one with most company (as many pairs as members), links are verified and joined
+to components, and only buckets that still hold several components are searched for links across them, block by
+block, exactly. Links inside a component cannot change the result, so none is lost.
 
 Defined results: texts without words have the empty set and are linked with nothing. Null doc_ids are
 linked with nothing and stay, with a null component. Rows that repeat a doc_id belong together.
@@ -16,7 +16,6 @@ linked with nothing and stay, with a null component. Rows that repeat a doc_id b
 
 from __future__ import annotations
 
-import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,8 +30,10 @@ from .links import components
 BANDS, ROWS = 25, 5
 #: Places of the permuted universe.
 UNIVERSE = 1 << 20
-#: Members of a bucket that are compared with as many others at a time.
+#: Documents of a block; two blocks are compared at a time.
 BLOCK = 256
+#: Bytes of text that are shingled at a time.
+SLICE = 1 << 20
 _tables: list[tuple] = []
 
 
@@ -80,7 +81,7 @@ def signature(s: np.ndarray) -> np.ndarray:
 
 def _features(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for a, b in slices(batch["text"]):
+        for a, b in slices(batch["text"], SLICE):
             sets = shingle_sets(batch["text"][a:b], size)
             sig = np.stack([signature(s) for s in sets])
             bands = sig.reshape(len(sets), BANDS, ROWS).astype(np.uint64)
@@ -91,99 +92,153 @@ def _features(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.Recor
             yield pa.RecordBatch.from_pydict({
                 "doc_id": batch["doc_id"][a:b], "n": pa.array([len(s) for s in sets], pa.int64()), "s": pa.array(total(0)), "t": pa.array(total(0x5BD1E995)),
                 "bands": pa.ListArray.from_arrays(pa.array(np.arange(0, len(sets) * BANDS + 1, BANDS, np.int32)), pa.array(key.view(np.int64).ravel())),
-                "sig": pa.array([x.tobytes() for x in (sig & 0xFFFF).astype(np.uint16)], pa.binary()),
             })
 
 
 def _sets(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for a, b in slices(batch["text"]):
-            yield pa.RecordBatch.from_pydict({"doc_id": batch["doc_id"][a:b], "shingles": pa.array([s.tobytes() for s in shingle_sets(batch["text"][a:b], size)], pa.binary())})
+        for a, b in slices(batch["text"], SLICE):
+            sets = shingle_sets(batch["text"][a:b], size)
+            at = np.cumsum([0, *map(len, sets)]).astype(np.int32)
+            lists = pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(sets).view(np.int64)))
+            yield pa.RecordBatch.from_arrays([batch["doc_id"][a:b], lists], ["doc_id", "shingles"])
 
 
-def _confirm(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        keep = []
-        for x, y in zip(batch["x"], batch["y"], strict=True):
-            x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            keep.append(100 * both >= percent * (len(x) + len(y) - both))
-        yield pa.RecordBatch.from_arrays([batch["a"].filter(pa.array(keep, pa.bool_())), batch["b"].filter(pa.array(keep, pa.bool_()))], ["a", "b"])
+def full_sets(docs: DataFrame, ids: DataFrame, size: int) -> DataFrame:
+    """(doc_id, shingles) of the documents whose ids are given, as arrays of hashes."""
+    rows = by_ids(docs, ids).dropDuplicates(["doc_id"])
+    return rows.mapInArrow(lambda it: _sets(it, size), "doc_id long, shingles array<long>")
 
 
 def confirmed(docs: DataFrame, pairs: DataFrame, size: int, percent: int) -> DataFrame:
     """The pairs (a, b) whose full shingle sets reach the similarity."""
     pairs = materialize(pairs)
     ids = materialize(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
-    sets = by_ids(docs, ids).dropDuplicates(["doc_id"]).mapInArrow(lambda it: _sets(it, size), "doc_id long, shingles binary")
-    sets = materialize(sets)
+    sets = materialize(full_sets(docs, ids, size))
     x = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x"))
     y = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y"))
-    return pairs.join(x, "a").join(y, "b").mapInArrow(lambda it: _confirm(it, percent), "a long, b long")
+    rows = pairs.join(x, "a").join(y, "b").withColumn("both", F.size(F.array_intersect("x", "y")))
+    return rows.where(100 * F.col("both") >= percent * (F.size("x") + F.size("y") - F.col("both"))).select("a", "b")
 
 
-def _across(batches: Iterator[pa.RecordBatch], agree: int, percent: int) -> Iterator[pa.RecordBatch]:
-    """Pairs of one bucket and different components whose signatures and set sizes allow a link.
+def settled(doc: np.ndarray, component: np.ndarray, side: np.ndarray, sets: list[np.ndarray], percent: int) -> tuple[list[int], list[int]]:
+    """Links that join different components of two blocks: one per union, found by exact intersections.
 
-    Rows come by (bucket, cell); a cell is one block of members against itself or against another.
+    side is 0 or 1 by block; with one side only, its members are compared with each other.
     """
-
-    def pairs(rows: list[tuple]) -> Iterator[pa.RecordBatch]:
-        doc, comp, n = (np.array([r[k] for r in rows], np.int64) for k in (0, 1, 2))
-        sig = np.frombuffer(b"".join(r[3] for r in rows), np.uint16).reshape(len(rows), -1)
-        for a in range(0, len(rows), 64):
-            same = (sig[a : a + 64, None, :] == sig[None, :, :]).sum(2, dtype=np.int16)
-            ok = (same >= agree) & (comp[a : a + 64, None] != comp) & (doc[a : a + 64, None] < doc)
-            ok &= 100 * np.minimum(n[a : a + 64, None], n) >= percent * np.maximum(n[a : a + 64, None], n)
-            i, j = np.nonzero(ok)
-            if len(i):
-                yield pa.RecordBatch.from_arrays([pa.array(doc[a + i]), pa.array(doc[j])], ["a", "b"])
+    n = np.array([len(s) for s in sets])
+    who = np.repeat(np.arange(len(sets)), n)
+    known, where, times = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    shared = times[where] > 1
+    who, where = who[shared], (np.cumsum(times > 1) - 1)[where[shared]]
+    rows, cols = (np.flatnonzero(side == 0), np.flatnonzero(side == side.max()))
+    both = np.zeros((len(rows), len(cols)), np.float32)
+    order = np.argsort(where, kind="stable")
+    who, where = who[order], where[order]
+    for a in range(0, int(times.size and (times > 1).sum()), 8192):
+        part = slice(*np.searchsorted(where, [a, a + 8192]))
+        x = np.zeros((len(sets), 8192), np.float32)
+        x[who[part], where[part] - a] = 1
+        both += x[rows] @ x[cols].T
+    link = 100 * both >= percent * (n[rows][:, None] + n[cols][None, :] - both)
+    link &= component[rows][:, None] != component[cols][None, :]
+    root = {}
+
+    def find(c: int) -> int:
+        while root.setdefault(c, c) != c:
+            root[c] = c = root[root[c]]
+        return c
+
+    left, right = [], []
+    for i, j in zip(*(x.tolist() for x in np.nonzero(link)), strict=True):
+        a, b = find(int(component[rows[i]])), find(int(component[cols[j]]))
+        if a != b:
+            root[max(a, b)] = min(a, b)
+            left.append(int(doc[rows[i]]))
+            right.append(int(doc[cols[j]]))
+    return left, right
+
+
+def _settle(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
+    """Rows come by pair of blocks, each block with at most about BLOCK members."""
+
+    def finish(rows: list[tuple]) -> pa.RecordBatch:
+        doc, component, side = (np.array([r[k] for r in rows], np.int64) for k in (0, 1, 2))
+        left, right = settled(doc, component, side, [r[3] for r in rows], percent)
+        return pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], ["a", "b"])
 
     key, rows = None, []
     for batch in batches:
-        for r in zip(*(batch[c].to_pylist() for c in ("cell", "doc_id", "component", "n", "sig")), strict=True):
-            if r[0] != key:
-                yield from pairs(rows) if len(rows) > 1 else ()
-                key, rows = r[0], []
-            rows.append(r[1:])
-    yield from pairs(rows) if len(rows) > 1 else ()
-
-
-def _components_with(reps: DataFrame, links: DataFrame) -> DataFrame:
-    """(doc_id, component) of every node that has a link."""
+        lists = batch["shingles"]
+        at, flat = lists.offsets.to_numpy() - lists.offsets[0].as_py(), lists.flatten().to_numpy()
+        sets = (flat[a:b].copy() for a, b in zip(at.tolist(), at[1:].tolist(), strict=False))
+        for r in zip(*(batch[c].to_pylist() for c in ("first", "second", "doc_id", "component", "side")), sets, strict=True):
+            if r[:2] != key:
+                if len(rows) > 1:
+                    yield finish(rows)
+                key, rows = r[:2], []
+            rows.append(r[2:])
+    if len(rows) > 1:
+        yield finish(rows)
+
+
+def across(docs: DataFrame, open_: DataFrame, size: int, percent: int) -> DataFrame:
+    """Links between components that meet in a bucket; open_ has band, key, lead, members, doc_id, component.
+
+    Every document has its home with the leader of its largest open bucket, cut into blocks by hash: the buckets
+    of one large group mostly have one leader. Blocks that meet in a bucket, and hold more than one component, are compared pair by pair: sets travel once per partner
+    block and only links that join components leave a task, never candidate pairs.
+    """
+    home = F.max_by("lead", F.struct("members", "band", "key")).alias("home")
+    homes = materialize(open_.groupBy("doc_id", "component").agg(home))
+    sizes = materialize(homes.groupBy("home").agg(F.count(F.lit(1)).alias("size")))
+    share = F.pmod(F.xxhash64("doc_id"), F.ceil(F.col("size") / BLOCK))
+    homes = materialize(homes.join(sizes, "home").select("doc_id", "component", F.xxhash64("home", share).alias("block")))
+    spans = homes.groupBy("block").agg(F.min("component").alias("least"), F.max("component").alias("most"))
+    met = materialize(open_.select("band", "key", "doc_id").join(homes, "doc_id").select("band", "key", "block").distinct())
+    pairs = met.select("band", "key", F.col("block").alias("first")).join(met.select("band", "key", F.col("block").alias("second")), ["band", "key"])
+    pairs = pairs.where("first <= second").select("first", "second").distinct()
+    x, y = (spans.select(F.col("block").alias(n), F.col("least").alias(f"{n}_least"), F.col("most").alias(f"{n}_most")) for n in ("first", "second"))
+    pairs = pairs.join(x, "first").join(y, "second").where("least(first_least, second_least) < greatest(first_most, second_most)")
+    pairs = materialize(pairs.select("first", "second"))
+    ends = pairs.select("first", "second", F.col("first").alias("block"), F.lit(0).alias("side"))
+    ends = ends.unionByName(pairs.where("first <> second").select("first", "second", F.col("second").alias("block"), F.lit(1).alias("side")))
+    wanted = homes.join(materialize(ends.select("block").distinct()), "block", "left_semi")
+    ids = materialize(wanted.select("doc_id").distinct())
+    rows = wanted.join(full_sets(docs, ids, size), "doc_id").join(ends, "block")
+    rows = rows.repartition(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), "first", "second").sortWithinPartitions("first", "second")
+    return rows.select("first", "second", "doc_id", "component", "side", "shingles").mapInArrow(lambda it: _settle(it, percent), "a long, b long")
+
+
+def _labelled(links: DataFrame) -> DataFrame:
+    """(doc_id, component) of every document that has a link."""
     return components(links).select(F.col("node").alias("doc_id"), "component")
 
 
 def near_groups(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id and kept for each row of docs (doc_id, text)."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    rows = materialize(docs.mapInArrow(lambda it: _features(it, size), "doc_id long, n long, s long, t long, bands array<long>, sig binary"))
+    rows = materialize(docs.mapInArrow(lambda it: _features(it, size), "doc_id long, n long, s long, t long, bands array<long>"))
     known = rows.where("n > 0 AND doc_id IS NOT NULL")
     same = materialize(known.groupBy("n", "s", "t").agg(F.min("doc_id").alias("rep")))
     reps = known.join(same.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
     keys = reps.select("doc_id", F.posexplode("bands").alias("band", "key"))
-    shared = materialize(keys.groupBy("band", "key").agg(F.min("doc_id").alias("lead"), F.max("doc_id").alias("last"), F.count(F.lit(1)).alias("members")).where("lead < last"))
-    members = materialize(keys.join(shared.select("band", "key", "lead", "members"), ["band", "key"]).distinct())
+    shared = keys.groupBy("band", "key").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("last"), F.count(F.lit(1)).alias("members"))
+    shared = materialize(shared.where("least < last").drop("least", "last"))
+    members = materialize(keys.join(shared, ["band", "key"]).distinct())
+    degrees = materialize(members.groupBy("doc_id").agg(F.sum("members").alias("degree")))
+    leads = members.join(degrees, "doc_id").groupBy("band", "key").agg(F.max_by("doc_id", F.struct("degree", -F.col("doc_id"))).alias("lead"))
+    members = materialize(members.join(materialize(leads), ["band", "key"]))
     stars = members.where("doc_id <> lead").select(F.col("lead").alias("a"), F.col("doc_id").alias("b")).distinct()
     links = materialize(confirmed(docs, stars, size, percent))
-    found = materialize(_components_with(reps, links))
+    found = materialize(_labelled(links))
 
     placed = members.join(found, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     placed = materialize(placed)
     mixed = materialize(placed.groupBy("band", "key").agg(F.min("component").alias("least"), F.max("component").alias("most")).where("least < most").select("band", "key"))
-    open_ = placed.join(mixed, ["band", "key"]).join(reps.select("doc_id", "n", "sig"), "doc_id")
-    blocks = F.ceil(F.col("members") / BLOCK).cast("int")
-    own = F.when(blocks > 1, F.pmod(F.xxhash64("doc_id"), blocks)).otherwise(F.lit(0)).cast("int")
-    other = F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other")
-    cells = open_.withColumn("own", own).select("*", other)
-    cells = cells.withColumn("cell", F.xxhash64("band", "key", F.least("own", "other"), F.greatest("own", "other")))
-    t = percent / 100
-    agree = math.floor(BANDS * ROWS * t - 6 * math.sqrt(BANDS * ROWS * t * (1 - t)))
-    cells = cells.select("cell", "doc_id", "component", "n", "sig").repartition("cell").sortWithinPartitions("cell")
-    across = cells.mapInArrow(lambda it: _across(it, agree, percent), "a long, b long").distinct()
-    across = materialize(confirmed(docs, across, size, percent))
-    if not across.isEmpty():
-        found = materialize(_components_with(reps, links.unionByName(across)))
+    more = materialize(across(docs, materialize(placed.join(mixed, ["band", "key"])), size, percent))
+    if not more.isEmpty():
+        found = materialize(_labelled(links.unionByName(more)))
 
     final = same.join(found, same["rep"] == found["doc_id"], "left").select("n", "s", "t", F.coalesce("component", "rep").alias("class"))
     final = materialize(final)
