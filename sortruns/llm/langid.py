@@ -11,6 +11,7 @@ with no labelled row at all, every document is `und`. Repeated rows are judged a
 from __future__ import annotations
 
 import hashlib
+from array import array
 from collections import Counter
 
 import numpy as np
@@ -59,41 +60,42 @@ def automaton(symbols: list[int], width: int) -> np.ndarray:
     An entry holds the next state times width. Where the current phrase ends, it holds the state that
     the next phrase is in after this symbol, plus a flag; state 1 stands for a symbol never seen.
     """
-    link, length, step = [-1], [0], [{}]
+    n = 2 * len(symbols) + 2
+    step = array("i", [-1]) * (n * width)
+    link, length = [-1], [0]
     last = 0
     for c in symbols:
         new = len(link)
         link.append(0)
         length.append(length[last] + 1)
-        step.append({})
         p = last
-        while p >= 0 and c not in step[p]:
-            step[p][c] = new
+        while p >= 0 and step[p * width + c] < 0:
+            step[p * width + c] = new
             p = link[p]
         if p >= 0:
-            q = step[p][c]
+            q = step[p * width + c]
             if length[p] + 1 == length[q]:
                 link[new] = q
             else:
                 twin = len(link)
                 link.append(link[q])
                 length.append(length[p] + 1)
-                step.append(dict(step[q]))
-                while p >= 0 and step[p].get(c) == q:
-                    step[p][c] = twin
+                step[twin * width : (twin + 1) * width] = step[q * width : (q + 1) * width]
+                while p >= 0 and step[p * width + c] == q:
+                    step[p * width + c] = twin
                     p = link[p]
                 link[q] = link[new] = twin
         last = new
-    shift = lambda s: s + (s > 0)  # noqa: E731  state 1 is free for unseen symbols
-    table = np.full((len(link) + 1, width), -1, np.int32)
-    for s, out in enumerate(step):
-        for c, to in out.items():
-            table[shift(s), c] = shift(to)
+    states = len(link)
+    to = np.frombuffer(step, np.int32)[: states * width].reshape(states, width)
+    table = np.full((states + 1, width), -1, np.int32)  # state 1 is free for unseen symbols
+    table[0], table[2:] = to[0], to[1:]
+    table[table > 0] += 1
     fresh = np.where(table[0] >= 0, table[0], 1)
     broken = table < 0
     table *= width
     table[broken] = np.broadcast_to(fresh * width + _FLAG, table.shape)[broken]
-    table[0][broken[0]] = width + 0  # a phrase of one unseen symbol starts here
+    table[0][broken[0]] = width  # a phrase of one unseen symbol starts here
     return table.ravel()
 
 
