@@ -38,7 +38,8 @@ def segment_profile(runs: DataFrame) -> DataFrame:
 def order_profile(df: DataFrame) -> DataFrame:
     """Disorder of streams (sorter_id, arrival, key): natural runs, rises, falls, ties, correlation."""
     w = Window.partitionBy("sorter_id").orderBy("arrival")
-    step = F.col("key") - F.lag("key").over(w)
+    before = F.lag("key").over(w)
+    step = F.when(F.col("key") > before, 1).when(F.col("key") < before, -1).when(F.col("key") == before, 0)
     d = df.withColumn("step", step)
     return d.groupBy("sorter_id").agg(
         F.count(F.lit(1)).alias("n"), (F.count_if(F.col("step") < 0) + 1).alias("natural_runs"), F.count_if(F.col("step") > 0).alias("ups"),

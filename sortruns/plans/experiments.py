@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..config import PLACEMENTS, RELEASES, RunConfig, named
-from ..functions.arrival import IDS5, digest, digest_int, noisy, of_rank, scaled
+from ..functions.arrival import IDS5, digest, of_rank, scaled
 from ..functions.keys import cents
 from ..operators.generate import generate_runs
 from ..operators.measures import n_runs, timed
@@ -41,10 +41,11 @@ def named_cells(memory: int) -> list[Cell]:
     return out
 
 
-def observe(lineitem: DataFrame, memory: int, sections: int, cells: list[Cell], amplitude: int = 1000) -> DataFrame:
+def observe(lineitem: DataFrame, memory: int, sections: int, cells: list[Cell], noise_ranks: float | None = None) -> DataFrame:
     """OBS rows: runs and average relative run length of each cell over lineitem's price ranks, with noise.
 
-    The noise amplitude follows the paper's, so it displaces records by a share of the range.
+    Noise displaces keys by up to `noise_ranks` neighbours, a hundredth of the memory if not given. On
+    few records a fixed amplitude would be less than the step between keys, and disturb nothing.
     """
     spark = lineitem.sparkSession
     rows = lineitem.select(*IDS5, cents("l_extendedprice").alias("price"))
@@ -57,8 +58,10 @@ def observe(lineitem: DataFrame, memory: int, sections: int, cells: list[Cell],
     for shape in INPUTS:
         if shape != "random":
             arrival = arrival.when(F.col("input") == shape, of_rank(shape, F.col("r"), F.col("n"), sections))
-    step = F.greatest(F.lit(1), (F.lit(10**9) / F.col("n")).cast("long"))
-    key = noisy(F.col("r"), F.col("n"), digest("d", "rep"), amplitude) if amplitude else (F.col("r") * step)
+    ranks = memory / 100 if noise_ranks is None else noise_ranks
+    spread = F.greatest(F.lit(1), (F.lit(ranks * 10**9) / F.col("n")).cast("long"))
+    noise = F.conv(F.substring(digest("d", "rep"), 1, 8), 16, 10).cast("long") % spread
+    key = (1 + F.floor(F.col("r") * (10**9 - 1) / F.col("n")) + noise + 1).cast("long")
     runs = generate_runs(each.select("sorter_id", arrival.cast("long").alias("arrival"), key.alias("key")), cells[0][1], configs={i: (c[1], c[2]) for i, c in enumerate(cells)})
     got = n_runs(runs).join(F.broadcast(grid), "sorter_id")
     one = F.col("n_runs") == 1

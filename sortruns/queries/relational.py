@@ -5,6 +5,7 @@ from __future__ import annotations
 import shutil
 import tempfile
 from collections.abc import Iterator
+from uuid import uuid4
 
 import numpy as np
 import pandas as pd
@@ -97,9 +98,13 @@ def _(spark, d):
 
 @op("R_bucketed_table", "SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1", "orders")
 def _(o):
-    spark = o.sparkSession
-    o.select("o_custkey", "o_orderkey").write.mode("overwrite").bucketBy(8, "o_custkey").sortBy("o_custkey").saveAsTable("sortruns_bucketed_orders")
-    return spark.table("sortruns_bucketed_orders").groupBy("o_custkey").agg(count())
+    spark, name = o.sparkSession, f"bucketed_{uuid4().hex}"
+    try:
+        o.select("o_custkey", "o_orderkey").write.bucketBy(8, "o_custkey").sortBy("o_custkey").saveAsTable(name)
+        out = spark.table(name).groupBy("o_custkey").agg(count())  # no exchange: buckets are co-located
+        return spark.createDataFrame(out.collect(), out.schema)
+    finally:
+        spark.sql(f"DROP TABLE IF EXISTS {name}")
 
 
 @op("R_partitioned_sink", "SELECT o_orderstatus, count(*) AS n, CAST(sum(o_orderkey) AS BIGINT) AS keys FROM orders GROUP BY 1", "orders")
