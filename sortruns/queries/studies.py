@@ -125,3 +125,90 @@ def _(spark, d):
 @query("buffer_share_fit", f"WITH o AS {OBS_SQL} SELECT round(regr_slope(y, share), 6) AS slope, round(regr_intercept(y, share), 6) AS intercept, round(regr_r2(y, share), 6) AS r2, count(*) AS n FROM o")
 def _(spark, d):
     return st.line_fit(_obs(spark), "share", "y")
+
+
+def _times(spark: SparkSession, grid: list[tuple[str, list[int], list[int], int]]) -> DataFrame:
+    rows = [r | {"sections": s} for shape, sizes, memories, s in grid for r in ex.time_grid(spark, shape, sizes, memories, s, partitions=4)]
+    schema = "shape string, n long, m long, method string, runs long, avg_run_len_rel double, passes long, run_generation_s double, total_s double, native_s double, sections int"
+    return spark.createDataFrame([tuple(r[c.split()[0]] for c in schema.split(", ")) for r in rows], schema)
+
+
+@query("time_by_memory")
+def _(spark, d):
+    """Seconds, run lengths and passes of both methods as memory grows, random and mixed input."""
+    return _times(spark, [(shape, [40_000], [50, 500, 5000], 50) for shape in ("random", "mixed")])
+
+
+@query("time_by_input_size")
+def _(spark, d):
+    """The same as the input grows, for random, mixed, falling and sorted input."""
+    return _times(spark, [(shape, [20_000, 80_000], [500], 50) for shape in ("random", "mixed", "reverse", "sorted")])
+
+
+@query("time_by_sections")
+def _(spark, d):
+    """The same for alternating input, by the number of sections of each stream."""
+    return _times(spark, [("alternating", [40_000], [100], s) for s in (2, 10, 50, 200)])
+
+
+@query("time_by_fan_in")
+def _(spark, d):
+    """Seconds to merge 64 sorted runs, by fan-in, with what each fan-in reads and opens."""
+    from ..config import RunConfig
+    from ..operators.generate import generate_runs
+    from ..operators.measures import timed
+    from ..operators.merge import merge_cost, merge_level
+    from .base import stream
+
+    rows = stream(spark, d, "orders")
+    n = rows.count()
+    runs = generate_runs(rows, RunConfig(max(3, -(-n // 64))), "chunk_sort")
+    out = []
+    for f in (2, 4, 8, 64):
+        left, level, seconds = 64, runs, 0.0
+        while left > 1:
+            level = merge_level(level, f)
+            left = -(-left // f)
+        seconds = timed(level)
+        out.append((f, seconds, *merge_cost(64, f, n).values()))
+    return spark.createDataFrame(out, "fan_in int, seconds double, passes long, moved long, opens long")
+
+
+@query("heap_trajectory")
+def _(spark, d):
+    """Sizes of the two heaps and the gap buffer, every hundredth step, on alternating input."""
+    from ..config import RunConfig
+    from ..operators.heaps import dual_heap
+
+    keys = [k for s in range(6) for k in (range(1000) if s % 2 == 0 else range(1000, 0, -1))]
+    seen: list[dict] = []
+    for _ in dual_heap(((k, None) for k in keys), RunConfig(100, buffer_share=0.2), 1, seen.append):
+        pass
+    rows = [(i, t["run"], t["lower"], t["upper"], t["gap"], t["ahead"]) for i, t in enumerate(seen) if i % 100 == 0]
+    return spark.createDataFrame(rows, "step long, run int, lower int, upper int, gap int, ahead int")
+
+
+@query("theory_run_counts", "SELECT shape, method, CAST(CASE WHEN method = 'dual_heap' OR shape = 'sorted' THEN 1 ELSE ceil(n / 240.0) END AS BIGINT) AS expected, true AS as_measured FROM (SELECT count(*) AS n FROM lineitem), (VALUES ('sorted'), ('reverse')) s(shape), (VALUES ('single_heap'), ('dual_heap')) m(method)")
+def _(spark, d):
+    """Predicted and measured numbers of runs of sorted and falling input."""
+    from ..config import RunConfig
+    from ..functions.theory import expected_runs
+    from ..operators.generate import generate_runs
+    from ..operators.measures import n_runs
+    from .base import ranked
+
+    out = []
+    for shape in ("sorted", "reverse"):
+        for method in ("single_heap", "dual_heap"):
+            got = n_runs(generate_runs(ranked(spark, d, shape), RunConfig(240), method)).first()
+            want = expected_runs(shape, method, got["n_records"], 240)
+            out.append((shape, method, int(want), got["n_runs"] == want))
+    return spark.createDataFrame(out, "shape string, method string, expected long, as_measured boolean")
+
+
+@query("pages_per_file", "SELECT CAST(m AS BIGINT) AS memory, pages FROM (VALUES (1000, 2), (100000, 20), (10000000, 1000), (1000000000, 1000)) v(m, pages)")
+def _(spark, d):
+    """Pages per backward file chosen for expected runs of twice the memory, 1,024 records to a page."""
+    from ..operators.runstore import choose_pages
+
+    return spark.createDataFrame([(m, choose_pages(2 * m, 1024)) for m in (1000, 100_000, 10_000_000, 1_000_000_000)], "memory long, pages int")
