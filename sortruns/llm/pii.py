@@ -23,7 +23,7 @@ ROUNDS = 8
 #: The forms of the kinds, most specific first.
 EMAIL = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9][A-Za-z0-9._%+-]*+@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){1,8}"
 PHONE = r"\+\d{1,3}[ .-]?\(?\d{2,4}\)?[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\d)"
-NUMBER = r"(?<![0-9A-Za-z.])(?:\d{4}-\d{2}-\d{2}|\d{2}[./]\d{2}[./]\d{4}|\d{3}-\d{2}-\d{4}|\d{1,3}(?:\.\d{1,3}){3}|\d{4}(?:[ -]\d{4}){2}[ -]\d{1,7}|[A-Z]{2}\d{2}[A-Z0-9]{11,30}|[0-9a-fA-F]{32,64}|\d{13,19})(?![0-9A-Za-z]|\.\d)"
+NUMBER = r"(?<![0-9A-Za-z])(?:\d{4}-\d{2}-\d{2}|(?<!\d\.)\d{2}[./]\d{2}[./]\d{4}|\d{3}-\d{2}-\d{4}|(?<!\d\.)\d{1,3}(?:\.\d{1,3}){3}|\d{4}(?:[ -]\d{4}){2}[ -]\d{1,7}|[A-Z]{2}\d{2}[A-Z0-9]{11,30}|[0-9a-fA-F]{32,64}|\d{13,19})(?![0-9A-Za-z]|\.\d)"
 PATTERN = f"{EMAIL}|{PHONE}|{NUMBER}"
 #: 400 years from 1800-01-01 have 146097 = 189 * 773 days.
 FIRST_DAY, DAYS_A, DAYS_B = "1800-01-01", 189, 773

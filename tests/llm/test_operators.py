@@ -391,7 +391,7 @@ def luhn(d):
 
 
 def test_pseudonyms(spark, empty):
-    rows = [(i, f"$$$ {t}### {t}.") for i, t in enumerate(PRIVATE)] + [(100 + i, f"x {t} y") for i, t in enumerate(PLAIN)] + [(200, None)]
+    rows = [(i, f"$$$ {t}### {t}.") for i, t in enumerate(PRIVATE)] + [(300, "end.4111111111111111 and.152.143.123.131 x")] + [(100 + i, f"x {t} y") for i, t in enumerate(PLAIN)] + [(200, None)]
     out = pii.anonymise(spark.createDataFrame(rows, "doc_id long, text string"))
     new = {r["doc_id"]: r["text"] for r in out.collect()}
     form = lambda t: re.sub("[a-z]", "a", re.sub("[A-Z]", "A", re.sub(r"\d", "0", t)))
@@ -402,6 +402,7 @@ def test_pseudonyms(spark, empty):
             assert form(first) == form(t)
         if re.fullmatch(r"[\d ]{16,19}", t):
             assert luhn(first.replace(" ", "")) == luhn(t.replace(" ", ""))
+    assert "4111111111111111" not in new[300] and "152.143.123.131" not in new[300]
     assert new[0].count("@mail7.example.com") == 2
     assert new[3].split()[1].rstrip("#") == new[5][4 : new[5].index("#")].replace(" ", "")  # equal numbers in other spelling
     year, month, day = new[6][4 : new[6].index("#")].split("-")
