@@ -124,25 +124,28 @@ def interleave(a: Transform, b: Transform, depth: int) -> tuple[Transform, np.nd
     bucket, in order. Places where symbol or former block change begin a block: the common prefix there is h - 1.
     """
     n, ends = len(a.symbols) + len(b.symbols), a.strings + b.strings
+    # rows of each side in the order of their symbols, without the ends: two rising sequences of (symbol, place)
+    own = [np.argsort(t.symbols, kind="stable")[t.strings :] for t in (a, b)]
+    symbol = np.concatenate([a.symbols[own[0]], b.symbols[own[1]]])
+    major = symbol * n
     from_b = np.repeat([False, True], [len(a.symbols), len(b.symbols)])
     head = np.repeat([False, True], [a.strings, b.strings])
-    block = np.zeros(n, np.int64)
+    block = np.zeros(n, np.int32)
     prefix = np.full(n, depth, np.int32)
-    symbols = np.empty(n, np.int64)
     blocks = 0
     for h in range(1, depth + 1):
-        symbols[~from_b], symbols[from_b] = a.symbols, b.symbols
-        inner = np.flatnonzero(symbols)
-        order = inner[np.argsort(symbols[inner], kind="stable")]
+        at = np.concatenate([np.flatnonzero(~from_b)[own[0]], np.flatnonzero(from_b)[own[1]]])
+        order = np.argsort(major + at, kind="stable")  # merges the two sequences
         begins = np.ones(n, bool)
-        s, k = symbols[order], block[order]
+        s, k = symbol[order], block[at[order]]
         begins[ends + 1 :] = (s[1:] != s[:-1]) | (k[1:] != k[:-1])
-        from_b = np.concatenate([head, from_b[order]])
+        from_b = np.concatenate([head, order >= len(own[0])])
         prefix[begins & (prefix == depth)] = h - 1
-        block = np.cumsum(begins)
+        block = np.cumsum(begins, dtype=np.int32)
         if block[-1] == blocks:
             break
         blocks = block[-1]
+    symbols = np.empty(n, np.int64)
     places = np.empty(n, np.int64)
     places[~from_b], places[from_b] = a.places, b.places
     symbols[~from_b], symbols[from_b] = a.symbols, b.symbols
@@ -356,3 +359,19 @@ def substring_dedup(docs: DataFrame, contexts: int = CONTEXTS, with_text: bool =
 
 def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+OP3_SQL = """
+WITH b AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS t, octet_length(encode(coalesce(text, ''))) AS n FROM documents),
+w AS (SELECT doc_id, s, hash(substr(t, 2 * s + 1, 800)) AS x FROM b, range(n - 399) r(s) WHERE n >= 400),
+d AS (SELECT x FROM w GROUP BY x HAVING count(*) > 1),
+m AS (SELECT doc_id, s FROM w SEMI JOIN d USING (x)),
+i AS (SELECT doc_id, s, CASE WHEN lag(s) OVER o >= s - 400 THEN 0 ELSE 1 END AS new FROM m WINDOW o AS (PARTITION BY doc_id ORDER BY s)),
+g AS (SELECT *, sum(new) OVER (PARTITION BY doc_id ORDER BY s) AS k FROM i),
+p AS (SELECT doc_id, min(s) AS a, max(s) + 400 AS z FROM g GROUP BY doc_id, k),
+q AS (SELECT *, coalesce(lag(z) OVER (PARTITION BY doc_id ORDER BY a), 0) AS before FROM p),
+e AS (SELECT doc_id, CAST(sum(z - a) AS BIGINT) AS removed, count(*) AS spans, max(z) AS last, list([before, a] ORDER BY a) AS kept FROM q GROUP BY doc_id)
+SELECT doc_id, CAST(n AS BIGINT) AS n_bytes, coalesce(removed, 0) AS n_removed, coalesce(spans, 0) AS n_spans,
+  sha256(unhex(CASE WHEN kept IS NULL THEN t ELSE array_to_string(list_transform(kept, lambda c: substr(t, 2 * c[1] + 1, 2 * (c[2] - c[1]))), '') || substr(t, 2 * last + 1) END)) AS kept_sha256
+FROM b LEFT JOIN e USING (doc_id)
+"""
