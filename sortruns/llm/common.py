@@ -5,6 +5,7 @@ Every helper takes only the columns it needs, so tables may hold further columns
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 from collections.abc import Iterator
 
@@ -14,6 +15,11 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+try:
+    _trim = ctypes.CDLL(None).malloc_trim
+except (OSError, AttributeError):  # not glibc
+    _trim = None
+
 #: Ids that a size-checked semi or anti join broadcasts at most (8 bytes each).
 BROADCAST_IDS = 1_000_000
 
@@ -71,6 +77,13 @@ def slices(arr: pa.Array, most: int = 1 << 21) -> Iterator[tuple[int, int]]:
         at = to
 
 
+def tidy() -> None:
+    """Give freed memory back to the system; a worker lives on through stages that need none of it."""
+    pa.default_memory_pool().release_unused()
+    if _trim:
+        _trim(0)
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective scrambling of 64-bit integers (the finaliser of splitmix64)."""
     x = x.astype(np.uint64, copy=True)

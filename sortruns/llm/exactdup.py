@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import by_ids, materialize, slices, utf8
+from .common import by_ids, materialize, slices, tidy, utf8
 
 #: Primes below 2 ** 31 and a base for each.
 PRIMES = (2147483647, 2147483629, 2147483587, 2147483579)
@@ -79,11 +79,12 @@ def fingerprint(text: Column | str, primes=PRIMES, bases=BASES) -> Column:
     @F.arrow_udf("n long, a long, b long")
     def polynomial(text: pa.Array) -> pa.Array:
         sizes, found = [], []
-        for x, y in slices(text):
+        for x, y in slices(text, 1 << 20):
             data, off = utf8(text[x:y])
             f = fingerprints(data, off, primes, bases)
             sizes.append(np.diff(off))
             found.append(np.stack([f[:, 0] << 31 | f[:, 1], f[:, 2] << 31 | f[:, 3]], 1))
+        tidy()
         f = np.concatenate(found) if found else np.empty((0, 2), np.int64)
         return pa.StructArray.from_arrays([pa.array(np.concatenate(sizes) if sizes else np.empty(0, np.int64)), pa.array(f[:, 0]), pa.array(f[:, 1])], ["n", "a", "b"])
 

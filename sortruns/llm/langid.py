@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import held_out, slices
+from .common import held_out, slices, tidy
 
 #: Labelled letters that a language's automaton is built from at most; documented bound of the fit.
 REFERENCE_CHARS = 40_000
@@ -194,10 +194,11 @@ def language(text: Column | str, references: dict[str, str]) -> Column:
     def parse(text: pa.Array) -> pa.Array:
         model = loaded(references)
         lang, score = [], []
-        for a, b in slices(text, 1 << 20):
+        for a, b in slices(text, 1 << 19):
             x, y = model.classify(text[a:b].to_pylist())
             lang += x
             score += y.tolist()
+        tidy()
         return pa.StructArray.from_arrays([pa.array(lang, pa.string()), pa.array(score, pa.float64())], ["lang", "score"])
 
     return parse(text)

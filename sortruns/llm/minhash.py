@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BLANK, LOWER, by_ids, materialize, mix64, slices, utf8, words
+from .common import BLANK, LOWER, by_ids, materialize, mix64, slices, tidy, utf8, words
 from .links import components
 
 #: 25 bands of 5: a pair at 0.85 is missed with probability 4e-7, at 0.8 with 5e-5.
@@ -93,6 +93,7 @@ def _features(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.Recor
                 "doc_id": batch["doc_id"][a:b], "n": pa.array([len(s) for s in sets], pa.int64()), "s": pa.array(total(0)), "t": pa.array(total(0x5BD1E995)),
                 "bands": pa.ListArray.from_arrays(pa.array(np.arange(0, len(sets) * BANDS + 1, BANDS, np.int32)), pa.array(key.view(np.int64).ravel())),
             })
+        tidy()
 
 
 def _sets(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.RecordBatch]:
@@ -102,6 +103,7 @@ def _sets(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.RecordBat
             at = np.cumsum([0, *map(len, sets)]).astype(np.int32)
             lists = pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(sets).view(np.int64)))
             yield pa.RecordBatch.from_arrays([batch["doc_id"][a:b], lists], ["doc_id", "shingles"])
+        tidy()
 
 
 def full_sets(docs: DataFrame, ids: DataFrame, size: int) -> DataFrame:

@@ -22,7 +22,7 @@ import tiktoken
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import by_ids, materialize, slices
+from .common import by_ids, materialize, slices, tidy
 
 #: The same vocabulary, merges and pre-tokeniser as byte_bpe_50k.json; a test compares the ids.
 VOCABULARY = "byte_bpe_50k.tiktoken"
@@ -153,6 +153,7 @@ def _pieces(batches: Iterator[pa.RecordBatch], path: str, with_ids: bool) -> Ite
             ids = batch["doc_id"][a:b].take(pa.array(out.pop("row"), pa.int64()))
             arrays = [ids, *(pa.array(v, pa.binary() if k == "ids" else pa.int64()) for k, v in out.items())]
             yield pa.RecordBatch.from_arrays(arrays, ["doc_id", *out])
+        tidy()
 
 
 def tokenised(docs: DataFrame, path: str, with_ids: bool = False) -> DataFrame:
