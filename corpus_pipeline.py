@@ -27,9 +27,18 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def _staying(docs: DataFrame, judged: DataFrame) -> DataFrame:
-    """docs without the ids that judged doesn't keep; one row of each id."""
-    gone = materialize(judged.where(~F.col("kept")).select("doc_id"))
-    return by_ids(docs, gone, keep=False)
+    """docs without the ids that judged doesn't keep, and one row of each id that repeats.
+
+    Rows without an id can't be told apart by it, so they stay.
+    """
+    judged = materialize(judged.select("doc_id", "kept"))
+    gone = materialize(judged.where(~F.col("kept") & F.col("doc_id").isNotNull()).select("doc_id").distinct())
+    twice = judged.where("kept AND doc_id IS NOT NULL").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
+    twice = materialize(twice.where("n > 1").select("doc_id"))
+    rest = by_ids(docs, gone, keep=False)
+    if twice.isEmpty():
+        return rest
+    return by_ids(rest, twice, keep=False).unionByName(by_ids(rest, twice).dropDuplicates(["doc_id"]))
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -56,4 +56,7 @@ def test_stage_on_no_rows_and_odd_rows(spark, name):
     stage = dict(cp.STAGES)[name]
     assert stage(spark, docs.limit(0), D).count() == 0
     odd = spark.createDataFrame([(1, None, None, None, None), (2, "", "en", "s", 0), (3, "word", None, "s", 4), (3, "word", None, "s", 4), (None, "word two", "en", "s", 8)], docs.schema)
-    assert stage(spark, odd, D).count() >= 0
+    kept = stage(spark, odd, D)
+    if name in ("exact_dedup", "minhash_dedup"):
+        assert kept.where("doc_id = 3").count() == 1 and kept.where("doc_id IS NULL").count() == 1
+    assert kept.count() > 0
