@@ -9,7 +9,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-IDS5 = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
+#: With the price in cents these tell all rows of lineitem apart.
+IDS = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
 SHAPES = ("sorted", "reverse", "alternating", "random", "mixed", "mixed_crossing", "mixed_diverging")
 
 

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..config import PLACEMENTS, RELEASES, RunConfig, named
-from ..functions.arrival import IDS5, digest, of_rank, scaled
+from ..functions.arrival import IDS, digest, of_rank, scaled
 from ..functions.keys import cents
 from ..operators.generate import generate_runs
 from ..operators.measures import n_runs, timed
@@ -48,10 +48,10 @@ def observe(lineitem: DataFrame, memory: int, sections: int, cells: list[Cell],
     few records a fixed amplitude would be less than the step between keys, and disturb nothing.
     """
     spark = lineitem.sparkSession
-    rows = lineitem.select(*IDS5, cents("l_extendedprice").alias("price"))
-    rows = rows.withColumn("r", (F.row_number().over(Window.orderBy("price", *IDS5)) - 1).cast("long"))
-    rows = rows.withColumn("shuffled", (F.row_number().over(Window.orderBy(digest(*IDS5), *IDS5)) - 1).cast("long"))
-    rows = rows.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy())).withColumn("d", digest(*IDS5))
+    rows = lineitem.select(*IDS, cents("l_extendedprice").alias("price"))
+    rows = rows.withColumn("r", (F.row_number().over(Window.orderBy("price", *IDS)) - 1).cast("long"))
+    rows = rows.withColumn("shuffled", (F.row_number().over(Window.orderBy(digest(*IDS, "price"), *IDS, "price")) - 1).cast("long"))
+    rows = rows.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy())).withColumn("d", digest(*IDS))
     grid = spark.createDataFrame([(i, *c[0].values()) for i, c in enumerate(cells)], "sorter_id int, setup string, share double, placement string, release string, input string, rep int")
     each = rows.select("r", "shuffled", "n", "d").crossJoin(F.broadcast(grid.select("sorter_id", "input", "rep")))
     arrival = F.when(F.col("input") == "random", F.when(F.col("rep") == 0, F.col("shuffled")).otherwise(F.pmod(F.xxhash64("shuffled", "rep"), F.lit(1 << 40))))

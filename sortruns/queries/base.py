@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.arrival import IDS5, shaped
+from ..functions.arrival import IDS, shaped
 from ..functions.keys import cents, micros
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -53,13 +53,14 @@ def stream_sql(name: str) -> str:
 
 def ranked(spark: SparkSession, d: str, shape: str, sections: int = 50) -> DataFrame:
     """lineitem's price ranks as distinct keys in an input shape."""
-    rows = table(spark, d, "lineitem").select(*IDS5, cents("l_extendedprice").alias("price"))
-    return shaped(rows, "price", [*IDS5], shape, sections).select("arrival", F.col("r").alias("key"))
+    rows = table(spark, d, "lineitem").select(*IDS, cents("l_extendedprice").alias("price"))
+    return shaped(rows, "price", [*IDS, "price"], shape, sections).select("arrival", F.col("r").alias("key"))
 
 
 def ranked_sql(shape: str, sections: int = 50) -> str:
-    ids = ", ".join(IDS5)
-    r = f"""SELECT row_number() OVER (ORDER BY CAST(round(l_extendedprice * 100) AS BIGINT), {ids}) - 1 AS r, count(*) OVER () AS n,
+    price = "CAST(round(l_extendedprice * 100) AS BIGINT)"
+    ids = ", ".join([*IDS, price])
+    r = f"""SELECT row_number() OVER (ORDER BY {price}, {ids}) - 1 AS r, count(*) OVER () AS n,
       row_number() OVER (ORDER BY md5(concat_ws('|', {ids})), {ids}) - 1 AS rnd FROM lineitem"""
     a = {
         "sorted": "r", "reverse": "n - 1 - r", "random": "rnd",

@@ -5,18 +5,21 @@ from __future__ import annotations
 import shutil
 import tempfile
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..config import PLACEMENTS, RELEASES, RunConfig, named
 from ..functions import theory
-from ..functions.arrival import IDS5, SHAPES, digest, noisy, scaled, worked15
+from ..functions.arrival import IDS, SHAPES, digest, noisy, scaled, worked15
+from ..functions.keys import cents
 from ..operators import measures as q
 from ..operators import merge as mg
 from ..operators import runstore as rs
 from ..operators.generate import exact_sort, generate_runs, with_out_pos
+from ..operators.heaps import dual_heap
 from ..plans.planner import adaptive_sort, pointer_sort
-from .base import QUERIES, query, ranked, ranked_sql, stream, stream_sql
+from .base import QUERIES, query, ranked, ranked_sql, stream, stream_sql, table
 
 ORDERS = stream_sql("orders")
 
@@ -259,8 +262,6 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 
 @query("runs_string_keys", "SELECT count(*) AS n, count(DISTINCT c_name) AS keys, true AS in_order FROM customer")
 def _(spark: SparkSession, d: str) -> DataFrame:
-    from .base import table
-
     rows = table(spark, d, "customer").select(F.col("c_custkey").alias("arrival"), F.col("c_name").alias("key"))
     rows = with_out_pos(generate_runs(rows, RunConfig(100, placement="median")))
     before = F.lag("key").over(Window.partitionBy("run_id").orderBy("out_pos"))
@@ -270,10 +271,6 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 @query("heap_budget", "SELECT count(*) AS n, CAST(240 AS BIGINT) AS memory, true AS within FROM lineitem")
 def _(spark: SparkSession, d: str) -> DataFrame:
     """The most records that heaps, look-ahead and gap buffer ever hold together."""
-    import pyarrow as pa
-
-    from ..operators.heaps import dual_heap
-
     cfg = RunConfig(240, buffer_share=0.2)
 
     def peak(batches):
@@ -352,9 +349,6 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 
 @query("pointer_sort_orders", "SELECT row_number() OVER (ORDER BY CAST(round(o_totalprice * 100) AS BIGINT), o_orderkey) - 1 AS pos, o_orderkey, o_orderstatus, CAST(round(o_totalprice * 100) AS BIGINT) AS cents FROM orders")
 def _(spark: SparkSession, d: str) -> DataFrame:
-    from ..functions.keys import cents
-    from .base import table
-
     rows = table(spark, d, "orders").withColumn("cents", cents("o_totalprice"))
     return pointer_sort(rows, RunConfig(100), "cents", "o_orderkey", ["o_orderkey", "o_orderstatus", "cents"]).select("pos", "o_orderkey", "o_orderstatus", "cents")
 
@@ -446,17 +440,14 @@ def _shape(shape: str) -> None:
 for _s in SHAPES:
     _shape(_s)
 
-NOISE = f"SELECT r, CAST(1 + floor(r * 999999999 / n) + (CAST('0x' || substr(md5(concat_ws('|', {', '.join(IDS5)})), 1, 8) AS BIGINT) % 1000) + 1 AS BIGINT) AS key FROM (SELECT *, row_number() OVER (ORDER BY CAST(round(l_extendedprice * 100) AS BIGINT), {', '.join(IDS5)}) - 1 AS r, count(*) OVER () AS n FROM lineitem)"
+NOISE = f"SELECT r, CAST(1 + floor(r * 999999999 / n) + (CAST('0x' || substr(md5(concat_ws('|', {', '.join(IDS)})), 1, 8) AS BIGINT) % 1000) + 1 AS BIGINT) AS key FROM (SELECT *, row_number() OVER (ORDER BY CAST(round(l_extendedprice * 100) AS BIGINT), {', '.join(IDS)}) - 1 AS r, count(*) OVER () AS n FROM lineitem)"
 
 
 @query("shape_noisy", NOISE)
 def _(spark: SparkSession, d: str) -> DataFrame:
-    from ..functions.keys import cents
-    from .base import table
-
-    rows = table(spark, d, "lineitem").select(*IDS5, cents("l_extendedprice").alias("price"))
-    rows = rows.withColumn("r", (F.row_number().over(Window.orderBy("price", *IDS5)) - 1).cast("long")).withColumn("n", F.count(F.lit(1)).over(Window.partitionBy()))
-    return rows.select("r", noisy(F.col("r"), F.col("n"), digest(*IDS5)).alias("key"))
+    rows = table(spark, d, "lineitem").select(*IDS, cents("l_extendedprice").alias("price"))
+    rows = rows.withColumn("r", (F.row_number().over(Window.orderBy("price", *IDS)) - 1).cast("long")).withColumn("n", F.count(F.lit(1)).over(Window.partitionBy()))
+    return rows.select("r", noisy(F.col("r"), F.col("n"), digest(*IDS)).alias("key"))
 
 
 def _profile(name: str) -> None:

@@ -5,6 +5,7 @@ from __future__ import annotations
 import shutil
 import tempfile
 from collections.abc import Iterator
+from heapq import heapify, heappop, heapreplace
 from uuid import uuid4
 
 import numpy as np
@@ -13,8 +14,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.keys import cents
+from ..functions.keys import cents, encode
 from ..functions.theory import widest_gap
+from ..operators.merge import plan_merge, with_pos
+from ..sources.shapes import ShapeSource
 from .base import query, table
 
 CENTS = "CAST(round({} * 100) AS BIGINT)"
@@ -89,8 +92,6 @@ for _kind in ("csv", "json", "orc", "parquet", "text"):
 
 @query("R_data_source", "SELECT CAST(part AS INTEGER) AS sorter_id, CAST(250 AS BIGINT) AS n, CAST(250 * 249 / 2 AS BIGINT) AS keys FROM range(4) t(part)")
 def _(spark, d):
-    from ..sources.shapes import ShapeSource
-
     spark.dataSource.register(ShapeSource)
     rows = spark.read.format("sort_shape").option("shape", "mixed").option("records", 1000).option("streams", 4).load()
     return rows.groupBy("sorter_id").agg(count(), F.sum("key").alias("keys"))
@@ -371,8 +372,6 @@ def _(e):
 
 @op("L_multi_key", f"SELECT row_number() OVER (ORDER BY o_orderpriority ASC NULLS LAST, o_orderstatus DESC, {PRICE}, o_orderkey) - 1 AS pos, o_orderkey FROM orders", "orders")
 def _(o):
-    from ..operators.merge import with_pos
-
     key = F.struct("o_orderpriority", (-F.ascii("o_orderstatus")).alias("s"), cents("o_totalprice").alias("c"))
     return with_pos(o.select(key.alias("key"), F.col("o_orderkey").alias("arrival")), 8).select("pos", F.col("arrival").alias("o_orderkey"))
 
@@ -395,9 +394,6 @@ def _(o):
 @op("L_stable_sort", "SELECT row_number() OVER (ORDER BY o_orderdate, o_orderkey) - 1 AS pos, o_orderkey FROM orders", "orders")
 def _(o):
     """Equal dates keep their order of arrival."""
-    from ..functions.keys import encode
-    from ..operators.merge import with_pos
-
     return with_pos(o.select(encode(o, "o_orderdate").alias("key"), F.col("o_orderkey").alias("arrival")), 8).select("pos", F.col("arrival").alias("o_orderkey"))
 
 
@@ -487,8 +483,6 @@ def _(o):
 @op("UD_key_encoding", f"SELECT row_number() OVER (ORDER BY {PRICE}, o_orderkey) - 1 AS pos, o_orderkey FROM orders", "orders")
 def _(o):
     """An order-preserving binary key made by an Arrow function sorts like the columns it encodes."""
-    from ..operators.merge import with_pos
-
     @F.arrow_udf("binary")
     def encoded(a: pa.Array, b: pa.Array) -> pa.Array:
         flip = np.uint64(1 << 63)
@@ -517,8 +511,6 @@ PLAN_SQL = "SELECT CAST(level AS INTEGER) AS level, CAST(grp AS INTEGER) AS grp,
 @query("UD_merge_plan", PLAN_SQL)
 def _(spark, d):
     """Levels and groups of a merge as a table function."""
-    from ..operators.merge import plan_merge
-
     @F.udtf(returnType="level int, grp int, inputs int")
     class MergePlan:
         def eval(self, runs: int, fan_in: int):
@@ -533,8 +525,6 @@ def _(spark, d):
 @query("UD_sorted_runs_sql", f"SELECT o_orderkey % 4 AS stream, CAST(count(*) AS BIGINT) AS n FROM orders GROUP BY 1")
 def _(spark, d):
     """Run generation from SQL: a table argument, partitioned by stream and ordered by arrival."""
-    from heapq import heapify, heapreplace, heappop
-
     @F.udtf(returnType="stream long, run_id int, key long")
     class SortedRuns:
         def __init__(self):

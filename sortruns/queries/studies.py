@@ -5,10 +5,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..config import RunConfig
 from ..functions import statistics as st
+from ..functions.theory import expected_runs
+from ..operators.generate import generate_runs
+from ..operators.heaps import dual_heap
+from ..operators.measures import n_runs, timed
+from ..operators.merge import merge_cost, merge_level
+from ..operators.runstore import choose_pages
 from ..plans import experiments as ex
 from ..plans import scenarios as sc
-from .base import query, table
+from .base import query, ranked, stream, table
 
 
 @query("scenario_anticorrelated", "SELECT row_number() OVER (ORDER BY (SELECT max(epoch_us(ts)) FROM events) - epoch_us(ts), event_id) - 1 AS pos, event_id AS arrival FROM events")
@@ -154,11 +161,6 @@ def _(spark, d):
 @query("time_by_fan_in")
 def _(spark, d):
     """Seconds to merge 64 sorted runs, by fan-in, with what each fan-in reads and opens."""
-    from ..config import RunConfig
-    from ..operators.generate import generate_runs
-    from ..operators.measures import timed
-    from ..operators.merge import merge_cost, merge_level
-    from .base import stream
 
     rows = stream(spark, d, "orders")
     n = rows.count()
@@ -177,8 +179,6 @@ def _(spark, d):
 @query("heap_trajectory")
 def _(spark, d):
     """Sizes of the two heaps and the gap buffer, every hundredth step, on alternating input."""
-    from ..config import RunConfig
-    from ..operators.heaps import dual_heap
 
     keys = [k for s in range(6) for k in (range(1000) if s % 2 == 0 else range(1000, 0, -1))]
     seen: list[dict] = []
@@ -191,11 +191,6 @@ def _(spark, d):
 @query("theory_run_counts", "SELECT shape, method, CAST(CASE WHEN method = 'dual_heap' OR shape = 'sorted' THEN 1 ELSE ceil(n / 240.0) END AS BIGINT) AS expected, true AS as_measured FROM (SELECT count(*) AS n FROM lineitem), (VALUES ('sorted'), ('reverse')) s(shape), (VALUES ('single_heap'), ('dual_heap')) m(method)")
 def _(spark, d):
     """Predicted and measured numbers of runs of sorted and falling input."""
-    from ..config import RunConfig
-    from ..functions.theory import expected_runs
-    from ..operators.generate import generate_runs
-    from ..operators.measures import n_runs
-    from .base import ranked
 
     out = []
     for shape in ("sorted", "reverse"):
@@ -209,6 +204,5 @@ def _(spark, d):
 @query("pages_per_file", "SELECT CAST(m AS BIGINT) AS memory, pages FROM (VALUES (1000, 2), (100000, 20), (10000000, 1000), (1000000000, 1000)) v(m, pages)")
 def _(spark, d):
     """Pages per backward file chosen for expected runs of twice the memory, 1,024 records to a page."""
-    from ..operators.runstore import choose_pages
 
     return spark.createDataFrame([(m, choose_pages(2 * m, 1024)) for m in (1000, 100_000, 10_000_000, 1_000_000_000)], "memory long, pages int")
