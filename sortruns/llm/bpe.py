@@ -22,7 +22,6 @@ import regex
 import tiktoken
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from .common import prefix_hash, range_hash, slices, utf8
 
