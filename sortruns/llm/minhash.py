@@ -193,6 +193,9 @@ def across(docs: DataFrame, open_: DataFrame, size: int, percent: int) -> DataFr
     """
     home = F.max_by("lead", F.struct("members", "band", "key")).alias("home")
     homes = materialize(open_.groupBy("doc_id", "component").agg(home))
+    for _ in range(2):  # leaders of one group move in with the one that leads them
+        lead = homes.select(F.col("doc_id").alias("home"), F.col("home").alias("above"))
+        homes = materialize(homes.join(lead, "home", "left").select("doc_id", "component", F.coalesce("above", "home").alias("home")))
     sizes = materialize(homes.groupBy("home").agg(F.count(F.lit(1)).alias("size")))
     share = F.pmod(F.xxhash64("doc_id"), F.ceil(F.col("size") / BLOCK))
     homes = materialize(homes.join(sizes, "home").select("doc_id", "component", F.xxhash64("home", share).alias("block")))
