@@ -23,7 +23,7 @@ from sortruns.queries import QUERIES  # noqa: E402
 
 D = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "4")
-HEADLINE = ("flagship_sort", "exact_sort_orders", "range_merge", "merge_tree_F10", "concat_merge", "runs_valid_dual_mixed", "runs_valid_single_random", "scenario_union_of_joins", "scenario_anticorrelated", "J_sort_merge", "A_hash_aggregate")
+HEADLINE = ("flagship_sort", "exact_sort_orders", "range_merge", "merge_tree_F10", "concat_merge", "scenario_union_of_joins", "scenario_anticorrelated", "J_sort_merge", "A_hash_aggregate")
 
 
 def once(spark: SparkSession, f) -> float:
@@ -44,11 +44,11 @@ def main() -> None:
     lengths = observe(lineitem, m, 20, named_cells(m), noise_ranks=m // 100).collect()
     table = {f"{r['setup']}/{r['input']}": r["avg_run_len_rel"] if not r["unbounded"] else "one run" for r in lengths}
     grid = []
-    n = 2_000_000
+    n = 600_000
     for shape in ("random", "mixed", "alternating", "reverse"):
-        grid += time_grid(spark, shape, [n], [10_000], partitions=int(CPUS))
-    grid += time_grid(spark, "mixed", [n], [1_000, 100_000], partitions=int(CPUS))
-    grid += [g | {"batched": True} for g in time_grid(spark, "random", [n], [10_000], partitions=int(CPUS), batch=1000)]
+        grid += time_grid(spark, shape, [n], [3_000], partitions=int(CPUS))
+    grid += time_grid(spark, "mixed", [n], [300, 30_000], partitions=int(CPUS))
+    grid += [g | {"batched": True} for g in time_grid(spark, "random", [n], [3_000], partitions=int(CPUS), batch=300)]
     for g in grid:
         for k in ("avg_run_len_rel", "run_generation_s", "total_s", "native_s"):
             g[k] = round(g[k], 3)

@@ -86,7 +86,9 @@ def time_grid(spark: SparkSession, shape: str, sizes: list[int], memories: list[
             began = time.perf_counter()
             count = n_runs(runs).agg(F.sum("n_runs").alias("r")).first()["r"]
             generation = time.perf_counter() - began
-            total = timed(range_merge(runs, partitions))
+            began = time.perf_counter()
+            timed(range_merge(runs, partitions))  # may checkpoint while it is planned, so both count
+            total = time.perf_counter() - began
             per_stream = -(-count // partitions)
             out.append({"shape": shape, "n": n, "m": m, "method": method, "runs": count, "avg_run_len_rel": n / count / m, "passes": merge_cost(per_stream, fan_in, n)["passes"], "run_generation_s": generation, "total_s": total, "native_s": native})
     return out
