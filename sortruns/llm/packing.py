@@ -12,6 +12,7 @@ Defined results: null text is as empty text, the end id alone; repeated rows are
 from __future__ import annotations
 
 import base64
+import json
 import zlib
 from collections.abc import Iterator
 
@@ -24,7 +25,8 @@ from pyspark.sql import functions as F
 
 from .common import by_ids, materialize, slices, tidy
 
-#: The same vocabulary, merges and pre-tokeniser as byte_bpe_50k.json; a test compares the ids.
+#: The same vocabulary, merges and pre-tokeniser as byte_bpe_50k.json, whose added tokens are matched as
+#: well; tests compare the ids.
 VOCABULARY = "byte_bpe_50k.tiktoken"
 LENGTH, END = 1024, 0
 #: Gaps of up to LENGTH // SLACK tokens stay, so that no document is cut for a sliver.
@@ -34,11 +36,22 @@ CELLS = 256
 _loaded: dict[str, tiktoken.Encoding] = {}
 
 
+def added_tokens(path: str) -> dict[str, int]:
+    """The added tokens of a tokenizer file; a text is split at them before anything else."""
+    with open(path, encoding="utf-8") as f:
+        added = json.load(f)["added_tokens"]
+    if any(t[k] for t in added for k in ("single_word", "lstrip", "rstrip", "normalized")):
+        raise ValueError("added tokens are matched as they are written only")
+    return {t["content"]: t["id"] for t in added}
+
+
 def encoder(path: str) -> tiktoken.Encoding:
+    """The encoding of a rank file and of the added tokens in the tokenizer file beside it."""
     if path not in _loaded:
         with open(path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-        _loaded[path] = tiktoken.Encoding("packing", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        added = added_tokens(path.removesuffix(".tiktoken") + ".json")
+        _loaded[path] = tiktoken.Encoding("packing", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=added)
     return _loaded[path]
 
 
@@ -144,7 +157,7 @@ def _pieces(batches: Iterator[pa.RecordBatch], path: str, with_ids: bool) -> Ite
         for a, b in slices(batch["text"]):
             out: dict[str, list] = {k: [] for k in ("row", "start", "length", "crc", "tokens", "all", *["ids"] * with_ids)}
             for i, t in enumerate(batch["text"][a:b].to_pylist()):
-                raw = np.array([*(enc.encode_ordinary(t) if t else ()), END], "<u4").tobytes()
+                raw = np.array([*(enc.encode(t, allowed_special="all") if t else ()), END], "<u4").tobytes()
                 n, whole = len(raw) // 4, zlib.crc32(raw)
                 for s in range(0, n, LENGTH) if not with_ids else (0,):
                     piece = raw if with_ids else raw[4 * s : 4 * (s + LENGTH)]

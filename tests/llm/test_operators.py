@@ -463,3 +463,20 @@ def test_packing(spark, docs, empty):
     for _, part in got.sort_values("offset").groupby("sequence_id"):
         assert part.offset.tolist() == np.r_[0, np.cumsum(part.length)[:-1]].tolist() and part.length.sum() <= 1024
     assert packing.pack(empty).count() == 0
+
+
+def test_packing_matches_added_tokens(spark):
+    """The ids of the tokenizer file as it is: an added token is one id wherever a text holds it."""
+    from sortruns import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    tokens = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    end = "<|endoftext|>"
+    texts = [f"hello {end} world", end, f"{end}{end}", f"a  {end}  b\n{end}", f"<|endoftext{end}|>", "<|endoftext|", f"é {end}漢", f"{'word ' * 1500}{end}{' word' * 700}"]
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = packing.pack(rows).toPandas()
+    assert set(got.doc_id) == set(range(len(texts)))
+    ids = [np.array([*tokens.encode(t, add_special_tokens=False).ids, 0], "<u4") for t in texts]
+    assert 50256 in ids[0]
+    for r in got.itertuples():
+        assert r.doc_tokens == len(ids[r.doc_id]) and r.ids_crc32 == zlib.crc32(ids[r.doc_id][r.start : r.start + r.length].tobytes())
