@@ -190,8 +190,17 @@ DH_REPLAY = """WITH RECURSIVE inp AS (SELECT arrival AS a, key AS k FROM ({s}) W
 
 @query("rs_random_orders", RS_REPLAY.format(s=ORDERS, n=2000, m=100))
 def _(spark: SparkSession, d: str) -> DataFrame:
-    """The first 2,000 arrivals: as many as SQL replays in a second."""
-    rows = stream(spark, d, "orders").where("arrival < 2000")
+    """A replay of the first 2,000 arrivals, as many as SQL does in a second."""
+    return _released(stream(spark, d, "orders").where("arrival < 2000"))
+
+
+@query("rs_random_orders_whole")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    """The whole table; recursive SQL is too slow for it."""
+    return _released(stream(spark, d, "orders"))
+
+
+def _released(rows: DataFrame) -> DataFrame:
     runs = generate_runs(rows, RunConfig(100), "single_heap")
     before = F.coalesce(F.sum("n").over(Window.orderBy("run_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     starts = runs.groupBy("run_id").agg(F.count(F.lit(1)).alias("n")).withColumn("start", before)
@@ -200,11 +209,19 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 
 
 
+ALTERNATE = RunConfig(64, "none", placement="alternate", release="alternate")
+
+
 @query("dh_alternate_release_orders", DH_REPLAY.format(s=ORDERS, n=1500, m=64))
 def _(spark: SparkSession, d: str) -> DataFrame:
-    """Two heaps without buffers under alternating rules, record by record."""
-    cfg = RunConfig(64, "none", placement="alternate", release="alternate")
-    return generate_runs(stream(spark, d, "orders").where("arrival < 1500"), cfg).select("run_id", "segment", "key", "arrival")
+    """Two heaps without buffers under alternating rules, record by record, as a replay of the first 1,500 arrivals."""
+    return generate_runs(stream(spark, d, "orders").where("arrival < 1500"), ALTERNATE).select("run_id", "segment", "key", "arrival")
+
+
+@query("dh_alternate_release_orders_whole")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    """The whole table; recursive SQL is too slow for it."""
+    return generate_runs(stream(spark, d, "orders"), ALTERNATE).select("run_id", "segment", "key", "arrival")
 
 
 # --- validity on every shape and method

@@ -175,8 +175,15 @@ def _outer(how: str) -> None:
         return c.where("c_custkey % 3 > 0").join(o.where("o_custkey % 3 < 2"), F.col("o_custkey") == F.col("c_custkey"), how).select("c_custkey", "o_orderkey")
 
 
+def _outer_whole(how: str) -> None:
+    @op(f"J_{how}_outer_whole", f"SELECT c_custkey, o_orderkey FROM customer {how} JOIN orders ON o_custkey = c_custkey", "customer", "orders")
+    def _(c, o):
+        return c.join(o, F.col("o_custkey") == F.col("c_custkey"), how).select("c_custkey", "o_orderkey")
+
+
 for _how in ("left", "right", "full"):
     _outer(_how)
+    _outer_whole(_how)
 
 
 @op("J_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders)", "customer", "orders")
@@ -383,6 +390,14 @@ def _(e):
     return e.where("event_id < 500").select(F.row_number().over(Window.orderBy(key.desc_nulls_last(), "event_id")).alias("pos"), "event_id")
 
 
+@op("L_null_order_whole", "SELECT CAST(row_number() OVER (ORDER BY CASE WHEN event_id % 7 > 0 THEN event_id END DESC NULLS LAST, event_id) AS INTEGER) AS pos, event_id FROM events", "events")
+def _(e):
+    """The same over the whole table, ranked by ranges."""
+    event = F.col("event_id").cast("long")
+    key = F.struct((event % 7 <= 0).alias("none"), F.when(event % 7 > 0, -event).otherwise(F.lit(0)).alias("falling"))
+    return with_pos(e.select(key.alias("key"), event.alias("arrival"), "event_id"), 8).select((F.col("pos") + 1).cast("int").alias("pos"), "event_id")
+
+
 @op("L_sorted_partitions", "SELECT count(*) AS n, CAST(0 AS BIGINT) AS falls FROM orders", "orders")
 def _(o):
     rows = o.select(F.pmod("o_custkey", F.lit(8)).alias("p"), cents("o_totalprice").alias("c")).repartition(8, "p").sortWithinPartitions("p", "c")

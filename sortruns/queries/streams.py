@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from ..config import RunConfig
 from ..functions.keys import cents
 from ..operators.generate import generate_runs
+from ..operators.merge import with_pos
 from ..streaming.runs import RunMerger, staged, stream_runs
 from .base import query, stream, stream_sql, table
 
@@ -29,8 +30,13 @@ def _finished(spark: SparkSession, make, mode: str = "append") -> DataFrame:
         shutil.rmtree(folder, ignore_errors=True)
 
 
-def _events(spark: SparkSession, d: str) -> DataFrame:
-    e = table(spark, d, "events").where("event_id < 3000")
+#: The prefixes that the fixed SQL of the plain names is on.
+FIRST_EVENTS, FIRST_ARRIVALS = "event_id < 3000", "arrival < 2000"
+
+
+def _events(spark: SparkSession, d: str, whole: bool) -> DataFrame:
+    e = table(spark, d, "events")
+    e = e if whole else e.where(FIRST_EVENTS)
     return e.select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", cents("value").alias("cents"))
 
 
@@ -38,12 +44,29 @@ EVENTS = "(SELECT *, CAST(round(value * 100) AS BIGINT) AS cents FROM events WHE
 SMALL = f"SELECT * FROM ({stream_sql('values')}) WHERE arrival < 2000"
 
 
-@query("ST_continuous_runs", f"WITH s AS ({SMALL}) SELECT count(*) AS n, CAST(sum(key) AS BIGINT) AS keys, CAST(0 AS BIGINT) AS falls, true AS as_batch FROM s")
-def _(spark, d):
+def _values(spark: SparkSession, d: str, whole: bool) -> DataFrame:
+    rows = stream(spark, d, "values")
+    return rows if whole else rows.where(FIRST_ARRIVALS)
+
+
+def both(name: str, sql: str):
+    """Register name_whole, over the whole table, and name, a replay of the prefix that its SQL is on."""
+
+    def put(f):
+        query(name, sql)(lambda spark, d: f(spark, d, False))
+        query(f"{name}_whole", sql.replace(f" WHERE {FIRST_EVENTS}", "").replace(f" WHERE {FIRST_ARRIVALS}", ""))(lambda spark, d: f(spark, d, True))
+        return f
+
+    return put
+
+
+@both("ST_continuous_runs", f"WITH s AS ({SMALL}) SELECT count(*) AS n, CAST(sum(key) AS BIGINT) AS keys, CAST(0 AS BIGINT) AS falls, true AS as_batch FROM s")
+def _(spark, d, whole):
     """Two streams over eight micro-batches: as many runs as the batch generator makes, and no fall inside."""
 
-    rows = stream(spark, d, "values").where("arrival < 2000").withColumn("sorter_id", (F.col("arrival") % 2).cast("int"))
-    ends = spark.createDataFrame([(2000, None, 0), (2001, None, 1)], "arrival long, key long, sorter_id int")
+    rows = _values(spark, d, whole).withColumn("sorter_id", (F.col("arrival") % 2).cast("int"))
+    end = (rows.agg(F.max("arrival")).first()[0] or 0) + 1
+    ends = spark.createDataFrame([(end, None, 0), (end + 1, None, 1)], "arrival long, key long, sorter_id int")
     out = _finished(spark, lambda f: stream_runs(staged(spark, rows.unionByName(ends), f, 8, "arrival"), 50))
     batch = generate_runs(rows, RunConfig(50), "single_heap").agg(F.countDistinct("sorter_id", "run_id").alias("runs"))
     ordered = out.withColumn("nth", F.monotonically_increasing_id())
@@ -53,11 +76,13 @@ def _(spark, d):
     return got.crossJoin(batch).select("n", "keys", "falls", (F.col("mine") == F.col("runs")).alias("as_batch"))
 
 
-@query("ST_watermark", f"SELECT epoch_us(time_bucket(INTERVAL 1 HOUR, ts)) AS hour, count(*) AS n FROM {EVENTS} GROUP BY 1")
-def _(spark, d):
+@both("ST_watermark", f"SELECT epoch_us(time_bucket(INTERVAL 1 HOUR, ts)) AS hour, count(*) AS n FROM {EVENTS} GROUP BY 1")
+def _(spark, d, whole):
     """Hourly counts of events that arrive up to 20 minutes late; a last row far ahead closes all windows."""
-    e = _events(spark, d).select("event_id", "ts")
-    late = e.withColumn("place", F.row_number().over(_by_delay()).cast("long") - 1)
+    e = _events(spark, d, whole).select("event_id", "ts")
+    delayed = F.unix_micros("ts") + F.pmod(F.xxhash64("event_id"), F.lit(20 * 60 * 1_000_000))
+    late = with_pos(e.select("ts", delayed.alias("key"), F.col("event_id").alias("arrival")), 8)
+    late = late.select(F.col("arrival").alias("event_id"), "ts", F.col("pos").alias("place"))
     end = spark.sql("SELECT -1L AS event_id, TIMESTAMP '2100-01-01 00:00:00' AS ts, 1000000000L AS place")
     rows = late.unionByName(end)
 
@@ -68,60 +93,56 @@ def _(spark, d):
     return _finished(spark, make).where("hour < 4000000000000000")
 
 
-def _by_delay():
-    return Window.orderBy(F.unix_micros("ts") + F.pmod(F.xxhash64("event_id"), F.lit(20 * 60 * 1_000_000)), "event_id")
-
-
-@query("ST_tumbling", f"SELECT epoch_us(time_bucket(INTERVAL 1 HOUR, ts)) AS hour, event_type, count(*) AS n, CAST(sum(cents) AS BIGINT) AS cents FROM {EVENTS} GROUP BY ALL")
-def _(spark, d):
-    make = lambda f: staged(spark, _events(spark, d), f, 4, "event_id").groupBy(F.window("ts", "1 hour"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.sum("cents").alias("cents")).select(F.unix_micros("window.start").alias("hour"), "event_type", "n", "cents")
+@both("ST_tumbling", f"SELECT epoch_us(time_bucket(INTERVAL 1 HOUR, ts)) AS hour, event_type, count(*) AS n, CAST(sum(cents) AS BIGINT) AS cents FROM {EVENTS} GROUP BY ALL")
+def _(spark, d, whole):
+    make = lambda f: staged(spark, _events(spark, d, whole), f, 4, "event_id").groupBy(F.window("ts", "1 hour"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.sum("cents").alias("cents")).select(F.unix_micros("window.start").alias("hour"), "event_type", "n", "cents")
     return _finished(spark, make, "complete")
 
 
-@query("ST_sliding", f"SELECT epoch_us(h + INTERVAL (-30 * k) MINUTE) AS start, count(*) AS n FROM (SELECT time_bucket(INTERVAL 30 MINUTE, ts) AS h FROM {EVENTS}), range(2) r(k) GROUP BY 1")
-def _(spark, d):
-    make = lambda f: staged(spark, _events(spark, d), f, 4, "event_id").groupBy(F.window("ts", "1 hour", "30 minutes")).agg(F.count(F.lit(1)).alias("n")).select(F.unix_micros("window.start").alias("start"), "n")
+@both("ST_sliding", f"SELECT epoch_us(h + INTERVAL (-30 * k) MINUTE) AS start, count(*) AS n FROM (SELECT time_bucket(INTERVAL 30 MINUTE, ts) AS h FROM {EVENTS}), range(2) r(k) GROUP BY 1")
+def _(spark, d, whole):
+    make = lambda f: staged(spark, _events(spark, d, whole), f, 4, "event_id").groupBy(F.window("ts", "1 hour", "30 minutes")).agg(F.count(F.lit(1)).alias("n")).select(F.unix_micros("window.start").alias("start"), "n")
     return _finished(spark, make, "complete")
 
 
-@query("ST_sessions", f"WITH g AS (SELECT user_id, ts, event_id, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < 36000000000 THEN 0 ELSE 1 END AS new FROM {EVENTS}), s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM g) SELECT user_id, epoch_us(min(ts)) AS start, count(*) AS n FROM s GROUP BY user_id, k")
-def _(spark, d):
+@both("ST_sessions", f"WITH g AS (SELECT user_id, ts, event_id, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < 36000000000 THEN 0 ELSE 1 END AS new FROM {EVENTS}), s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM g) SELECT user_id, epoch_us(min(ts)) AS start, count(*) AS n FROM s GROUP BY user_id, k")
+def _(spark, d, whole):
     def make(folder):
-        s = staged(spark, _events(spark, d), folder, 4, "event_id")
+        s = staged(spark, _events(spark, d, whole), folder, 4, "event_id")
         return s.groupBy(F.session_window("ts", "10 hours"), "user_id").agg(F.count(F.lit(1)).alias("n")).select("user_id", F.unix_micros("session_window.start").alias("start"), "n")
 
     return _finished(spark, make, "complete")
 
 
-@query("ST_interval_join", f"SELECT c.event_id AS click, p.event_id AS purchase FROM {EVENTS} c JOIN {EVENTS} p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts BETWEEN c.ts AND c.ts + INTERVAL 6 HOUR")
-def _(spark, d):
+@both("ST_interval_join", f"SELECT c.event_id AS click, p.event_id AS purchase FROM {EVENTS} c JOIN {EVENTS} p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts BETWEEN c.ts AND c.ts + INTERVAL 6 HOUR")
+def _(spark, d, whole):
     """Clicks with the user's purchases of the next six hours, as a join of two streams with bounded state."""
 
     def make(folder):
-        side = lambda kind, name: staged(spark, _events(spark, d).where(F.col("event_type") == kind), f"{folder}/{kind}", 3, "event_id").select(F.col("event_id").alias(name), F.col("ts").alias(f"{name}_ts"), F.col("user_id").alias(f"{name}_user")).withWatermark(f"{name}_ts", "1 hour")
+        side = lambda kind, name: staged(spark, _events(spark, d, whole).where(F.col("event_type") == kind), f"{folder}/{kind}", 3, "event_id").select(F.col("event_id").alias(name), F.col("ts").alias(f"{name}_ts"), F.col("user_id").alias(f"{name}_user")).withWatermark(f"{name}_ts", "1 hour")
         within = F.expr("click_user = purchase_user AND purchase_ts BETWEEN click_ts AND click_ts + INTERVAL 6 HOURS")
         return side("click", "click").join(side("purchase", "purchase"), within).select("click", "purchase")
 
     return _finished(spark, make)
 
 
-@query("ST_deduplicate", f"SELECT event_id FROM {EVENTS}")
-def _(spark, d):
+@both("ST_deduplicate", f"SELECT event_id FROM {EVENTS}")
+def _(spark, d, whole):
     """Every event comes twice; the second copy is dropped within the watermark."""
 
     def make(folder):
-        e = _events(spark, d).select("event_id", "ts")
+        e = _events(spark, d, whole).select("event_id", "ts")
         return staged(spark, e.unionAll(e), folder, 4, "event_id").withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"]).select("event_id")
 
     return _finished(spark, make)
 
 
-@query("ST_merging_sink", f"WITH s AS ({SMALL}) SELECT count(*) AS n, CAST(sum(key) AS BIGINT) AS keys, true AS few_runs FROM s")
-def _(spark, d):
+@both("ST_merging_sink", f"WITH s AS ({SMALL}) SELECT count(*) AS n, CAST(sum(key) AS BIGINT) AS keys, true AS few_runs FROM s")
+def _(spark, d, whole):
     """Runs of micro-batches merged by level as they come."""
     folder = tempfile.mkdtemp(prefix="sortruns-stream-")
     try:
-        rows = staged(spark, stream(spark, d, "values").where("arrival < 2000"), folder, 9, "arrival")
+        rows = staged(spark, _values(spark, d, whole), folder, 9, "arrival")
         merger = RunMerger(f"{folder}/runs", 4)
         rows.writeStream.foreachBatch(merger).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start().awaitTermination()
         got = merger.rows(spark).agg(F.count(F.lit(1)).alias("n"), F.sum("key").alias("keys")).first()

@@ -47,3 +47,26 @@ def test_entry_imports_without_the_corpus_operators(tmp_path):
     shutil.copy(ROOT / "__spark_entry__.py", tmp_path)
     code = "import __spark_entry__ as e; q = e.queries(); assert 'flagship_sort' in q and not any(k.startswith('op') for k in q); assert set(e.oracle_sql()) <= set(q)"
     subprocess.run([sys.executable, "-B", "-c", code], cwd=tmp_path, env={"PATH": "/usr/bin:/bin", "PYTHONPATH": str(tmp_path)}, check=True)
+
+
+@pytest.mark.parametrize("name", sorted(n for n in ORACLES if n.endswith("_whole")))
+def test_whole_tables_match_sql(spark, name):
+    """On tables larger than the prefixes that the replays take."""
+    folder = DATA / "sf0.01"
+    compare(spark, connection(folder), folder, QUERIES[name], ORACLES[name])
+
+
+@pytest.mark.parametrize(("name", "replay", "m"), [("rs_random_orders_whole", "RS_REPLAY", 100), ("dh_alternate_release_orders_whole", "DH_REPLAY", 64)])
+def test_whole_tables_match_recursive_sql(spark, name, replay, m):
+    from sortruns.queries import engine
+
+    folder = DATA / "sf0.01"
+    compare(spark, connection(folder), folder, QUERIES[name], getattr(engine, replay).format(s=engine.ORDERS, n=10**9, m=m))
+
+
+REPLAYS = {"ST_continuous_runs", "ST_watermark", "ST_tumbling", "ST_sliding", "ST_sessions", "ST_interval_join", "ST_deduplicate", "ST_merging_sink", "rs_random_orders", "dh_alternate_release_orders", "L_null_order"}
+
+
+def test_every_replay_of_a_prefix_has_its_whole_table():
+    assert {f"{n}_whole" for n in REPLAYS} <= set(QUERIES)
+    assert not any(" < 3000" in ORACLES.get(f"{n}_whole", "") or " < 2000" in ORACLES.get(f"{n}_whole", "") for n in REPLAYS)
