@@ -6,6 +6,8 @@ All cells of a run-length grid run as one job, a stream per cell.
 from __future__ import annotations
 
 import itertools
+import shutil
+import tempfile
 import time
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -16,7 +18,7 @@ from ..functions.arrival import IDS, digest, of_rank, scaled
 from ..functions.keys import cents
 from ..operators.generate import generate_runs
 from ..operators.measures import n_runs, timed
-from ..operators.merge import merge_cost, range_merge
+from ..operators.merge import merge_level, numbered
 
 INPUTS = ("sorted", "reverse", "alternating", "random", "mixed")
 Cell = tuple[dict, RunConfig, str, str]  # labels, configuration, method, input
@@ -74,21 +76,41 @@ def heuristics(lineitem: DataFrame, memory: int, reps: int = 3) -> DataFrame:
     return observe(lineitem, memory, 10, cells_of(memory, ("both",), (0.02,), PLACEMENTS, RELEASES, ("random", "mixed"), reps))
 
 
-def time_grid(spark: SparkSession, shape: str, sizes: list[int], memories: list[int], sections: int = 50, fan_in: int = 10, partitions: int = 8, batch: int = 1) -> list[dict]:
-    """Seconds of run generation and of the whole sort for both methods, next to Spark's own sort."""
-    out = []
-    for n, m in itertools.product(sizes, memories):
-        rows = scaled(spark, shape, n, partitions, sections)
-        native = timed(rows.orderBy("key"))
-        for method in ("single_heap", "dual_heap"):
-            cfg = named("cfg3", m, release_batch=batch)
-            runs = generate_runs(rows, cfg, method, presplit=True)
+def merge_passes(runs: DataFrame, fan_in: int, folder: str) -> tuple[DataFrame, int, int]:
+    """All runs merged to one with bounded fan-in, the number of runs, and the passes that were executed.
+
+    Every pass reads the files of the one before and writes its own into the folder.
+    """
+    count = left = runs.select("sorter_id", "run_id").distinct().count()
+    rows, passes = numbered(runs), 0
+    while left > 1:
+        left, passes = -(-left // fan_in), passes + 1
+        merge_level(rows, fan_in).write.parquet(f"{folder}/pass-{passes}")
+        rows = runs.sparkSession.read.parquet(f"{folder}/pass-{passes}")
+    return rows, count, passes
+
+
+def time_sorts(rows: DataFrame, labels: dict, n: int, memories: list[int], fan_in: int = 10, batch: int = 1, presplit: bool = False) -> list[dict]:
+    """Seconds of run generation and of the whole sort for both methods, next to Spark's own sort.
+
+    Runs are written once; the whole sort is that and the passes of the merge tree over files.
+    """
+    out, native = [], timed(rows.orderBy("key"))
+    for m, method in itertools.product(memories, ("single_heap", "dual_heap")):
+        runs = generate_runs(rows, named("cfg3", m, release_batch=batch), method, presplit=presplit)
+        folder = tempfile.mkdtemp(prefix="sortruns-time-")
+        try:
             began = time.perf_counter()
-            count = n_runs(runs).agg(F.sum("n_runs").alias("r")).first()["r"]
+            runs.write.parquet(f"{folder}/runs")
             generation = time.perf_counter() - began
-            began = time.perf_counter()
-            timed(range_merge(runs, partitions))  # may checkpoint while it is planned, so both count
+            _, count, passes = merge_passes(rows.sparkSession.read.parquet(f"{folder}/runs"), fan_in, folder)
             total = time.perf_counter() - began
-            per_stream = -(-count // partitions)
-            out.append({"shape": shape, "n": n, "m": m, "method": method, "runs": count, "avg_run_len_rel": n / count / m, "passes": merge_cost(per_stream, fan_in, n)["passes"], "run_generation_s": generation, "total_s": total, "native_s": native})
+        finally:
+            shutil.rmtree(folder, ignore_errors=True)
+        out.append(labels | {"n": n, "m": m, "method": method, "runs": count, "avg_run_len_rel": n / count / m, "passes": passes, "run_generation_s": generation, "total_s": total, "native_s": native})
     return out
+
+
+def time_grid(spark: SparkSession, shape: str, sizes: list[int], memories: list[int], sections: int = 50, fan_in: int = 10, partitions: int = 8, batch: int = 1) -> list[dict]:
+    """time_sorts over synthetic streams of a shape."""
+    return [r for n in sizes for r in time_sorts(scaled(spark, shape, n, partitions, sections), {"shape": shape}, n, memories, fan_in, batch, presplit=True)]

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import shutil
+import tempfile
+import time
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -10,12 +14,12 @@ from ..functions import statistics as st
 from ..functions.theory import expected_runs
 from ..operators.generate import generate_runs
 from ..operators.heaps import dual_heap
-from ..operators.measures import n_runs, timed
-from ..operators.merge import merge_cost, merge_level
+from ..operators.measures import n_runs
+from ..operators.merge import merge_cost
 from ..operators.runstore import choose_pages
 from ..plans import experiments as ex
 from ..plans import scenarios as sc
-from .base import query, ranked, stream, table
+from .base import query, ranked, table
 
 
 @query("scenario_anticorrelated", "SELECT row_number() OVER (ORDER BY (SELECT max(epoch_us(ts)) FROM events) - epoch_us(ts), event_id) - 1 AS pos, event_id AS arrival FROM events")
@@ -134,45 +138,57 @@ def _(spark, d):
     return st.line_fit(_obs(spark), "share", "y")
 
 
-def _times(spark: SparkSession, grid: list[tuple[str, list[int], list[int], int]]) -> DataFrame:
-    rows = [r | {"sections": s} for shape, sizes, memories, s in grid for r in ex.time_grid(spark, shape, sizes, memories, s, partitions=4)]
+def _times(spark: SparkSession, d: str, grid: list[tuple[str, list[float], list[int], int]]) -> DataFrame:
+    """Sorts of lineitem's price ranks in a shape, of these shares of the table in order of arrival."""
+    rows, folder = [], tempfile.mkdtemp(prefix="sortruns-time-")
+    try:
+        for i, (shape, shares, memories, s) in enumerate(grid):
+            ranked(spark, d, shape, s).write.parquet(f"{folder}/{i}")
+            whole = spark.read.parquet(f"{folder}/{i}")
+            n = whole.count()
+            for size in (round(n * x) for x in shares):
+                rows += ex.time_sorts(whole.where(F.col("arrival") < size), {"shape": shape, "sections": s}, size, memories)
+    finally:
+        shutil.rmtree(folder, ignore_errors=True)
     schema = "shape string, n long, m long, method string, runs long, avg_run_len_rel double, passes long, run_generation_s double, total_s double, native_s double, sections int"
     return spark.createDataFrame([tuple(r[c.split()[0]] for c in schema.split(", ")) for r in rows], schema)
 
 
 @query("time_by_memory")
 def _(spark, d):
-    """Seconds, run lengths and passes of both methods as memory grows, random and mixed input."""
-    return _times(spark, [(shape, [40_000], [50, 500, 5000], 50) for shape in ("random", "mixed")])
+    """Seconds, run lengths and executed passes of both methods as memory grows, random and mixed input."""
+    return _times(spark, d, [(shape, [1.0], [100, 1000, 10_000, 100_000], 50) for shape in ("random", "mixed")])
 
 
 @query("time_by_input_size")
 def _(spark, d):
-    """The same as the input grows, for random, mixed, falling and sorted input."""
-    return _times(spark, [(shape, [20_000, 80_000], [500], 50) for shape in ("random", "mixed", "reverse", "sorted")])
+    """The same as the input grows to the whole table, for random, mixed, falling and sorted input."""
+    return _times(spark, d, [(shape, [0.1, 0.5, 1.0], [1000], 50) for shape in ("random", "mixed", "reverse", "sorted")])
 
 
 @query("time_by_sections")
 def _(spark, d):
-    """The same for alternating input, by the number of sections of each stream."""
-    return _times(spark, [("alternating", [40_000], [100], s) for s in (2, 10, 50, 200)])
+    """The same for alternating input, by its number of sections."""
+    return _times(spark, d, [("alternating", [1.0], [1000], s) for s in (2, 10, 50, 200, 600)])
 
 
 @query("time_by_fan_in")
 def _(spark, d):
-    """Seconds to merge 64 sorted runs, by fan-in, with what each fan-in reads and opens."""
-
-    rows = stream(spark, d, "orders")
-    n = rows.count()
-    runs = generate_runs(rows, RunConfig(max(3, -(-n // 64))), "chunk_sort")
-    out = []
-    for f in (2, 4, 8, 64):
-        left, level, seconds = 64, runs, 0.0
-        while left > 1:
-            level = merge_level(level, f)
-            left = -(-left // f)
-        seconds = timed(level)
-        out.append((f, seconds, *merge_cost(64, f, n).values()))
+    """Seconds to merge 400 sorted runs, by fan-in, with what each fan-in reads and opens."""
+
+    folder, out = tempfile.mkdtemp(prefix="sortruns-time-"), []
+    try:
+        rows = ranked(spark, d, "random")
+        n = rows.count()
+        generate_runs(rows, RunConfig(max(3, -(-n // 400))), "chunk_sort").write.parquet(f"{folder}/runs")
+        runs = spark.read.parquet(f"{folder}/runs")
+        for f in (2, 4, 8, 10, 16, 20, 50, 400):
+            began = time.perf_counter()
+            _, count, passes = ex.merge_passes(runs, f, f"{folder}/{f}")
+            seconds = time.perf_counter() - began
+            out.append((f, seconds, passes, n * passes, merge_cost(count, f, n)["opens"]))
+    finally:
+        shutil.rmtree(folder, ignore_errors=True)
     return spark.createDataFrame(out, "fan_in int, seconds double, passes long, moved long, opens long")
 
 

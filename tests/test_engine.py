@@ -141,3 +141,31 @@ def test_plan_has_one_exchange_and_a_local_sort(spark):
     assert plan.count("Exchange") == 1 and plan.count("Sort [") == 1
     free = generate_runs(arrival.scaled(spark, "mixed", 1000, 4), named("cfg3", 100), presplit=True)
     assert "Exchange" not in free._jdf.queryExecution().executedPlan().toString()
+
+
+def test_timed_sorts_execute_their_merge_passes(spark, tmp_path):
+    from sortruns.config import RunConfig
+    from sortruns.functions.arrival import scaled
+    from sortruns.operators.generate import generate_runs
+    from sortruns.operators.merge import merge_cost
+    from sortruns.plans.experiments import merge_passes, time_grid
+
+    runs = generate_runs(scaled(spark, "reverse", 2400, 2), RunConfig(100), "chunk_sort")
+    rows, count, passes = merge_passes(runs, 3, str(tmp_path))
+    assert count == 24 and passes == 3 and len(list(tmp_path.glob("pass-*"))) == 3
+    got = [r["key"] for r in rows.coalesce(1).collect()]
+    assert len(got) == 2400 and got == sorted(got) and rows.select("run_id").distinct().count() == 1
+    for r in time_grid(spark, "mixed", [2000], [50], partitions=2):
+        assert r["passes"] == merge_cost(r["runs"], 10, 2000)["passes"] and r["total_s"] > r["run_generation_s"]
+
+
+def test_timed_sorts_follow_the_tables(spark):
+    from conftest import DATA
+
+    from sortruns.queries import QUERIES
+
+    rows = QUERIES["time_by_sections"](spark, str(DATA / "sf0.001")).collect()
+    assert {r["n"] for r in rows} == {spark.read.parquet(str(DATA / "sf0.001/lineitem.parquet")).count()}
+    assert {r["sections"] for r in rows} == {2, 10, 50, 200, 600}
+    fans = {r["fan_in"]: r for r in QUERIES["time_by_fan_in"](spark, str(DATA / "sf0.001")).collect()}
+    assert fans[10]["passes"] == 3 and fans[400]["passes"] == 1 and fans[10]["opens"] == 400 + 40 + 4
