@@ -5,9 +5,9 @@ number ranges) and mapped by a keyed Feistel permutation of its own format: digi
 valid check digit stays valid, a date becomes a date. Equal values get equal pseudonyms in every
 document, and different values of one format different ones. What fails validation stays as it is.
 
-Kinds: e-mail local parts, ISO, dotted and slashed dates from 1800 to 2199, IPv4 addresses,
-telephone numbers with country code, social security numbers, IBANs, account and card numbers of
-13 to 19 digits (a number that satisfies the Luhn check goes to one that does, another to one that
+Kinds: e-mail local parts, dates from 1800 to 2199 (year first or last, also with single digits, before
+a time, or with an English month), IPv4 addresses, telephone numbers with country code or of ten national
+digits, social security numbers, IBANs with or without groups, account and card numbers of 13 to 19 digits (a number that satisfies the Luhn check goes to one that does, another to one that
 doesn't), and secrets of 32 to 64 hexadecimal digits.
 
 Defined results: null stays null, text without a candidate is returned as it is, repeated rows alike.
@@ -22,8 +22,19 @@ KEY = "pseudonym-key"
 ROUNDS = 8
 #: The forms of the kinds, most specific first.
 EMAIL = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9][A-Za-z0-9._%+-]*+@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){1,8}"
-PHONE = r"\+\d{1,3}[ .-]?\(?\d{2,4}\)?[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\d)"
-NUMBER = r"(?<![0-9A-Za-z])(?:\d{4}-\d{2}-\d{2}|(?<!\d\.)\d{2}[./]\d{2}[./]\d{4}|\d{3}-\d{2}-\d{4}|(?<!\d\.)\d{1,3}(?:\.\d{1,3}){3}|\d{4}(?:[ -]\d{4}){2}[ -]\d{1,7}|[A-Z]{2}\d{2}[A-Z0-9]{11,30}|[0-9a-fA-F]{32,64}|\d{13,19})(?![0-9A-Za-z]|\.\d)"
+PHONE = r"\+\d{1,3}[ .-]?\(?\d{2,4}\)?[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\d)|\+\d{1,3}[ .-]?(?:\(0\))?\d{1,2}(?:[ .-]\d{2}){3,4}(?!\d)"
+NATIONAL = r"\(\d{3}\) ?\d{3}[ .-]\d{4}|\d{3}-\d{3}-\d{4}|\d{3}\.\d{3}\.\d{4}|0\d(?:[ .-]\d{2}){4}"
+YEAR_FIRST = r"\d{4}-\d{1,2}-\d{1,2}|\d{4}/\d{1,2}/\d{1,2}"
+YEAR_LAST = r"\d{1,2}\.\d{1,2}\.\d{4}|\d{1,2}/\d{1,2}/\d{4}"
+MONTH = "(?:Jan(?:uary)?|Feb(?:ruary)?|Mar(?:ch)?|Apr(?:il)?|May|June?|July?|Aug(?:ust)?|Sep(?:tember)?|Oct(?:ober)?|Nov(?:ember)?|Dec(?:ember)?)"
+WRITTEN = rf"\d{{1,2}} {MONTH} \d{{4}}|{MONTH} \d{{1,2}},? \d{{4}}"
+#: Length of an IBAN by country, so that a grouped one ends where it should.
+IBANS = {15: "NO", 16: "BE", 18: "DK|FI|FO|GL|NL", 19: "MK|SI", 20: "AT|BA|EE|KZ|LT|LU|XK", 21: "CH|HR|LI|LV", 22: "BG|BH|CR|DE|GB|GE|IE|ME|RS|VA", 23: "AE|GI|IL|IQ|TL", 24: "AD|CZ|ES|MD|PK|RO|SA|SE|SK|TN|VG", 25: "LY|PT|ST", 26: "IS|TR", 27: "FR|GR|IT|MC|MR|SM", 28: "AL|AZ|BY|CY|DO|GT|HU|LB|PL|SV", 29: "BR|EG|PS|QA|UA", 30: "JO|KW|MU", 31: "MT|SC", 32: "LC"}
+GROUPED = r"(?=[A-Z]{2}\d{2} )(?:" + "|".join(rf"(?:{c})\d{{2}}(?: [A-Z0-9]{{4}}){{{n // 4 - 1}}}" + rf" [A-Z0-9]{{{n % 4}}}" * (n % 4 > 0) for n, c in IBANS.items()) + ")"
+NUMBER = (
+    rf"(?<![0-9A-Za-z])(?:\d{{4}}-\d{{2}}-\d{{2}}(?=T\d)|(?:{YEAR_FIRST}|(?<!\d\.)(?:{YEAR_LAST})|{WRITTEN}|{NATIONAL}|{GROUPED}"
+    r"|\d{3}-\d{2}-\d{4}|(?<!\d\.)\d{1,3}(?:\.\d{1,3}){3}|\d{4}[ -]\d{6}[ -]\d{5}|\d{4}(?:[ -]\d{4}){2}[ -]\d{1,7}|[A-Z]{2}\d{2}[A-Z0-9]{11,30}|[0-9a-fA-F]{32,64}|\d{13,19})(?![0-9A-Za-z]|\.\d))"
+)
 PATTERN = f"{EMAIL}|{PHONE}|{NUMBER}"
 #: 400 years from 1800-01-01 have 146097 = 189 * 773 days.
 FIRST_DAY, DAYS_A, DAYS_B = "1800-01-01", 189, 773
@@ -125,18 +136,48 @@ def address(x: Column, key: str) -> Column:
     return F.when(sound, let(v, spelt)).otherwise(x)
 
 
-def date(x: Column, key: str) -> Column:
+def _moved(day: Column, key: str, spelt) -> Column:
+    """spelt(pseudonym of a day), null for no day or one outside the 400 years."""
     first = F.lit(FIRST_DAY).cast("date")
-    us = F.try_to_date(x, "MM/dd/yyyy").isNotNull()
-    form = F.when(x.rlike("^.{4}-"), "yyyy-MM-dd").when(x.rlike(r"\."), "dd.MM.yyyy").when(us, "MM/dd/yyyy").otherwise("dd/MM/yyyy")
-    day = F.coalesce(F.try_to_date(x, "yyyy-MM-dd"), F.try_to_date(x, "dd.MM.yyyy"), F.try_to_date(x, "MM/dd/yyyy"), F.try_to_date(x, "dd/MM/yyyy"))
-    n = F.datediff(day, first)
 
     def moved(n: Column) -> Column:
         return F.date_add(first, permute(_long(n), F.lit(DAYS_A).cast("long"), F.lit(DAYS_B).cast("long"), F.lit("date"), key).cast("int"))
 
-    spelt = lambda d: F.when(form == "yyyy-MM-dd", F.date_format(d, "yyyy-MM-dd")).when(form == "dd.MM.yyyy", F.date_format(d, "dd.MM.yyyy")).when(form == "MM/dd/yyyy", F.date_format(d, "MM/dd/yyyy")).otherwise(F.date_format(d, "dd/MM/yyyy"))
-    return F.when((n >= 0) & (n < DAYS_A * DAYS_B), let(let(n, moved), spelt)).otherwise(x)
+    return let(F.datediff(day, first), lambda n: F.when((n >= 0) & (n < DAYS_A * DAYS_B), let(moved(n), spelt)))
+
+
+def _day(year: Column, month: Column, day: Column) -> Column:
+    return F.try_to_date(F.concat_ws("-", year, F.lpad(month, 2, "0"), F.lpad(day, 2, "0")), "yyyy-MM-dd")
+
+
+def date(x: Column, key: str) -> Column:
+    """Year first, or last with the month first where slashes allow it; two digits stay two."""
+    part = [F.element_at(F.split(x, "[-/.]"), i) for i in (1, 2, 3)]
+    mark = F.regexp_extract(x, "[-/.]", 0)
+    first, us = x.rlike(r"^\d{4}"), (mark == "/") & _day(part[2], part[0], part[1]).isNotNull()
+    day = F.when(first, _day(*part)).when(us, _day(part[2], part[0], part[1])).otherwise(_day(part[2], part[1], part[0]))
+
+    def spelt(d: Column) -> Column:
+        short = x.rlike(r"(^|[-/.])\d([-/.]|$)")
+        year, m, n = F.date_format(d, "yyyy"), F.when(short, F.date_format(d, "M")).otherwise(F.date_format(d, "MM")), F.when(short, F.date_format(d, "d")).otherwise(F.date_format(d, "dd"))
+        return F.when(first, F.concat(year, mark, m, mark, n)).when(us, F.concat(m, mark, n, mark, year)).otherwise(F.concat(n, mark, m, mark, year))
+
+    return F.coalesce(_moved(day, key, spelt), x)
+
+
+def written_date(x: Column, key: str) -> Column:
+    """A day with the name of its month in English, whole or of three letters, before or after it."""
+    name, year = F.regexp_extract(x, "[A-Za-z]+", 0), F.substr(x, F.length(x) - 3, F.lit(4))
+    month = (F.instr(F.lit("JanFebMarAprMayJunJulAugSepOctNovDec"), F.substr(name, F.lit(1), F.lit(3))) + 2) / 3
+    day = _day(year, month.cast("int").cast("string"), F.regexp_extract(x, r"\b(\d{1,2})\b", 1))
+
+    def spelt(d: Column) -> Column:
+        new = F.when(F.length(name) > 3, F.date_format(d, "MMMM")).otherwise(F.date_format(d, "MMM"))
+        n, year = F.date_format(d, "d"), F.date_format(d, "yyyy")
+        after = F.concat(new, F.lit(" "), n, F.when(x.contains(","), ", ").otherwise(" "), year)
+        return F.when(x.rlike(r"^\d"), F.concat_ws(" ", n, new, year)).otherwise(after)
+
+    return F.coalesce(_moved(day, key, spelt), x)
 
 
 def security_number(x: Column, key: str) -> Column:
@@ -166,6 +207,11 @@ def secret(x: Column, key: str) -> Column:
 
 
 def iban(x: Column, key: str) -> Column:
+    """An IBAN, in groups or not: both spellings get the same pseudonym."""
+    return F.when(x.contains(" "), fill(x, "A-Z0-9", let(F.regexp_replace(x, " ", ""), lambda c: _iban(c, key)))).otherwise(_iban(x, key))
+
+
+def _iban(x: Column, key: str) -> Column:
     """Digits of the account permuted, letters kept, check digits made anew."""
 
     def rest97(text: Column) -> Column:
@@ -196,11 +242,12 @@ def pseudonym(x: Column, key: str = KEY) -> Column:
     """The pseudonym of one match of PATTERN, or the match itself if it isn't valid."""
     return (
         F.when(x.contains("@"), email(x, key))
-        .when(x.startswith("+"), telephone(x, key))
-        .when(x.rlike(r"^(\d{4}-\d{2}-\d{2}|\d{2}[./]\d{2}[./]\d{4})$"), date(x, key))
+        .when(x.startswith("+") | x.rlike(f"^(?:{NATIONAL})$"), telephone(x, key))
+        .when(x.rlike(f"^(?:{YEAR_FIRST}|{YEAR_LAST})$"), date(x, key))
+        .when(x.rlike(f"^(?:{WRITTEN})$"), written_date(x, key))
         .when(x.rlike(r"^\d{3}-\d{2}-\d{4}$"), security_number(x, key))
         .when(x.rlike(r"^\d{1,3}(\.\d{1,3}){3}$"), address(x, key))
-        .when(x.rlike("^[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}$"), iban(x, key))
+        .when(x.rlike("^[A-Z]{2}[0-9]{2}([A-Z0-9]{11,30}|( [A-Z0-9]{1,4})+)$"), iban(x, key))
         .when(x.rlike("^[0-9a-fA-F]{32,64}$"), secret(x, key))
         .otherwise(F.when(F.length(digits(x)).between(13, 19), account(x, key)).otherwise(x))
     )

@@ -411,6 +411,30 @@ def test_pseudonyms(spark, empty):
     assert pii.anonymise(empty).count() == 0
 
 
+def test_other_written_forms(spark):
+    forms = ["2024/01/02", "2024-1-2", "1/2/2024", "3.4.2021", "12 March 2021", "Mar 12, 2021", "(212) 555-1234", "555-123-4567", "+33 1 23 45 67 89", "01 23 45 67 89", "3782 822463 10005", "DE89 3704 0044 0532 0130 00", "NO93 8601 1117 947"]
+    pairs = [("DE89 3704 0044 0532 0130 00", "DE89370400440532013000"), ("3782 822463 10005", "378282246310005"), ("(212) 555-1234", "212-555-1234"), ("2024/01/02", "2024-01-02")]
+    plain = ["2024/13/02", "31 February 2021", "30.2.2021", "DE89 3704 0044 0532 0130 01", "1.2.3", "12 Marching 2021"]
+    texts = [*(f"a {t}, {t} b" for t in forms), *(f"{a} | {b}" for a, b in pairs), *(f"x {t} y" for t in plain), "at 2024-01-02T10:00:00Z", "2024-01-02", "BE68 5390 0754 7034 USA"]
+    out = pii.anonymise(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"))
+    new = [r["text"] for r in out.orderBy("doc_id").collect()]
+    for t, got in zip(forms, new, strict=False):
+        first, second = re.fullmatch(r"a (.*), (\1) b", got).groups()
+        assert t not in got and first == second, t
+    bare = lambda t: re.sub("[^0-9A-Z]", "", t)
+    linked = new[len(forms) :]
+    for (a, b), got in zip(pairs, linked, strict=False):
+        x, y = got.split(" | ")
+        assert bare(x) == bare(y) and x != a and y != b
+        assert re.sub("[0-9]", "0", x) == re.sub("[0-9]", "0", a)
+    x = bare(linked[0].split(" | ")[0])
+    assert int("".join(str(int(c, 36)) for c in x[4:] + x[:4])) % 97 == 1
+    assert luhn(bare(linked[1].split(" | ")[0]))
+    assert linked[len(pairs) : len(pairs) + len(plain)] == [f"x {t} y" for t in plain]
+    assert new[-3] == f"at {new[-2]}T10:00:00Z" and new[-2] != "2024-01-02"
+    assert new[-1].endswith(" USA") and not new[-1].startswith("BE68 5390 0754 7034")
+
+
 @pytest.mark.parametrize(("a", "b"), [(1, 10), (10, 10), (27, 31), (16, 16)])
 def test_permute_is_a_bijection(spark, a, b):
     v = spark.range(a * b).select(pii.permute(F.col("id"), F.lit(a).cast("long"), F.lit(b).cast("long"), F.lit("t")).alias("v"))
