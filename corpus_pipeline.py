@@ -17,6 +17,7 @@ from sortruns.llm.langid import language, learn
 from sortruns.llm.minhash import near_groups
 from sortruns.llm.packing import pack
 from sortruns.llm.pii import anonymise
+from sortruns.operators.merge import with_pos
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -26,29 +27,33 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return found.where("__lang <> 'und'").drop("__lang")
 
 
-def _staying(docs: DataFrame, judged: DataFrame) -> DataFrame:
-    """docs without the ids that judged doesn't keep, and one row of each id that repeats.
+def _staying(docs: DataFrame, judge, least: bool = False) -> DataFrame:
+    """The rows of docs that judge(docs) keeps, each by its own decision.
 
-    Rows without an id can't be told apart by it, so they stay.
+    Where an id is null or repeats, rows are judged by their position in the order of ids, texts breaking
+    ties; a row with an id stays before one without. `least` tells that judge keeps the least id of a group.
     """
-    judged = materialize(judged.select("doc_id", "kept"))
-    gone = materialize(judged.where(~F.col("kept") & F.col("doc_id").isNotNull()).select("doc_id").distinct())
-    twice = judged.where("kept AND doc_id IS NOT NULL").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
-    twice = materialize(twice.where("n > 1").select("doc_id"))
-    rest = by_ids(docs, gone, keep=False)
-    if twice.isEmpty():
-        return rest
-    return by_ids(rest, twice, keep=False).unionByName(by_ids(rest, twice).dropDuplicates(["doc_id"]))
+    ensure_checkpoint_dir(docs.sparkSession)
+    doubtful = docs.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1 OR doc_id IS NULL")
+    rows = docs.withColumn("__row", F.col("doc_id"))
+    if not doubtful.isEmpty():
+        named = F.col("doc_id").isNull() if least else F.col("doc_id").isNotNull()
+        order = F.struct(named.alias("named"), F.col("doc_id").alias("doc_id"))
+        whole = docs.select(F.struct(*docs.columns).alias("__doc"), order.alias("key"), F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("arrival"))
+        rows = materialize(with_pos(whole).select("__doc.*", F.col("pos").cast("long").alias("__row")))
+    judged = judge(rows.select(F.col("__row").alias("doc_id"), "text"))
+    gone = materialize(judged.where(~F.col("kept")).select(F.col("doc_id").alias("__row")))
+    return by_ids(rows, gone, key="__row", keep=False).select(docs.columns)
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of equal texts the row with the largest doc_id stays."""
-    return _staying(docs, exact_groups(docs))
+    return _staying(docs, exact_groups)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of documents linked by a similarity of 0.8 over five-word shingles the least doc_id stays."""
-    return _staying(docs, near_groups(docs, size=5, percent=80))
+    return _staying(docs, lambda rows: near_groups(rows, size=5, percent=80), least=True)
 
 
 def pii(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

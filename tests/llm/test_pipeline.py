@@ -60,3 +60,14 @@ def test_stage_on_no_rows_and_odd_rows(spark, name):
     if name in ("exact_dedup", "minhash_dedup"):
         assert kept.where("doc_id = 3").count() == 1 and kept.where("doc_id IS NULL").count() == 1
     assert kept.count() > 0
+
+
+@pytest.mark.parametrize("name", ["exact_dedup", "minhash_dedup"])
+def test_rows_with_null_or_repeated_ids_have_their_own_decision(spark, name):
+    a, b, c, d = (" ".join(f"{x}{i}" for i in range(30)) for x in "abcd")
+    rows = [(1, a), (1, b), (2, a), (3, c), (3, d), (None, c), (None, "x y z"), (None, "x y z"), (4, b), (4, b)]
+    schema = spark.read.parquet(f"{D}/documents.parquet").schema
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], schema)
+    kept = [(r["doc_id"], r["text"]) for r in dict(cp.STAGES)[name](spark, docs, D).collect()]
+    want = [(2, a), (4, b)] if name == "exact_dedup" else [(1, a), (1, b)]
+    assert sorted(kept, key=repr) == sorted([*want, (3, c), (3, d), (None, "x y z")], key=repr)
