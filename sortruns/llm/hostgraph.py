@@ -19,7 +19,9 @@ from .common import materialize
 
 #: (rule, verdict): host and path.
 RULES = (("net/", "block"), ("example.net/en/", "allow"), ("example.com/de/", "block"), ("org/fr/", "allow"))
-DAMPING, ROUNDS, ENOUGH, THRESHOLD = 0.85, 15, 1e-6, 0.5
+DAMPING, ENOUGH, THRESHOLD = 0.85, 1e-6, 0.5
+#: Ranks that still move after this many rounds are an error.
+MOST = 1000
 LINK = r"""(?i)(?:href|src)\s*=\s*["']?\s*((?:[a-z][a-z0-9+.-]*:)?//[^"'\s>]+)"""
 
 
@@ -51,11 +53,12 @@ def edges(pages: DataFrame) -> DataFrame:
     return links.where("src <> dst AND src <> '' AND dst <> ''").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("weight"))
 
 
-def propagate(hosts: DataFrame, links: DataFrame, damping: float = DAMPING, rounds: int = ROUNDS) -> DataFrame:
+def propagate(hosts: DataFrame, links: DataFrame, damping: float = DAMPING, rounds: int | None = None) -> DataFrame:
     """hosts with the ranks trust, distrust and mass, from the seeds allowed, blocked and pages.
 
     One aggregation a round serves all three: rows of both directions carry the ranks that flow their way.
-    A host without an edge in a direction keeps what would leave that way.
+    A host without an edge in a direction keeps what would leave that way. Rounds go on until no rank moves by
+    more than ENOUGH of its host's mass, or for a given number.
     """
     forth = links.select(F.col("src").alias("at"), F.col("dst").alias("to"), "weight", F.lit(True).alias("forth"))
     back = links.select(F.col("dst").alias("at"), F.col("src").alias("to"), "weight", F.lit(False).alias("forth"))
@@ -68,7 +71,7 @@ def propagate(hosts: DataFrame, links: DataFrame, damping: float = DAMPING, roun
     ranks = materialize(ranks)
     if both.isEmpty():
         return ranks
-    for _ in range(rounds):
+    for _ in range(MOST if rounds is None else rounds):
         flow = both.join(ranks, both["at"] == ranks["host"])
         sent = lambda c, way: F.sum(F.when(F.col("forth") == way, F.col(c) * F.col("share")).otherwise(0.0)).alias(f"new_{c}")
         got = flow.groupBy("to").agg(sent("trust", True), sent("distrust", False), sent("mass", True))
@@ -83,6 +86,9 @@ def propagate(hosts: DataFrame, links: DataFrame, damping: float = DAMPING, roun
         ranks = step.drop("moved")
         if step.where(F.col("moved") > ENOUGH * F.col("mass")).isEmpty():
             break
+    else:
+        if rounds is None:
+            raise RuntimeError(f"the ranks of hosts still move after {MOST} rounds")
     return ranks
 
 

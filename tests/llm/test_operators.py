@@ -379,6 +379,22 @@ def test_propagation_is_personalised_pagerank(spark):
         assert got[f"h{i}"] == pytest.approx(w, abs=1e-9)
 
 
+def test_ranks_converge(spark):
+    """Ranks of a ring of hosts with a short cut, against the solution of their equations."""
+    n, damping = 22, 0.6
+    links = [(f"h{i:02}", f"h{(i + 1) % n:02}", 1) for i in range(n)] + [("h00", "h05", 3)]
+    hosts = spark.createDataFrame([(f"h{i:02}", int(i == 0), int(i == n - 1), 1) for i in range(n)], "host string, allowed long, blocked long, pages long")
+    got = hostgraph.propagate(hosts, spark.createDataFrame(links, "src string, dst string, weight long"), damping).orderBy("host").toPandas()
+    w = np.zeros((n, n))
+    for a, b, k in links:
+        w[int(a[1:]), int(b[1:])] += k
+    forth, back = w / w.sum(1, keepdims=True), w.T / w.T.sum(1, keepdims=True)
+    solve = lambda share, seed: np.linalg.solve(np.eye(n) - damping * share.T, (1 - damping) * seed)
+    assert np.allclose(got.trust, solve(forth, np.eye(n)[0]), rtol=0, atol=5e-6)
+    assert np.allclose(got.distrust, solve(back, np.eye(n)[n - 1]), rtol=0, atol=5e-6)
+    assert np.allclose(got.mass, solve(forth, np.ones(n)), rtol=0, atol=5e-6)
+
+
 # --- PII
 
 
