@@ -123,6 +123,12 @@ def range_hash(c: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
     return mix64((c[end] - c[start]) * back[start] + (end - start).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 
 
+def sliding_hash(c: np.ndarray, width: int) -> np.ndarray:
+    """range_hash of every range of this width."""
+    back = powers(pow(_BASE, -1, 1 << 64), len(c))
+    return mix64((c[width:] - c[:-width]) * back[: len(c) - width] + np.uint64(width * 0xD6E8FEB86659FD93 % (1 << 64)))
+
+
 def words(data: np.ndarray, off: np.ndarray, separator: np.ndarray, fold: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hash of each word (maximal run without separator bytes, inside a row) and word offsets by row."""
     if not len(data):

@@ -142,6 +142,20 @@ def covered(rows, length):
     return sorted(out)
 
 
+def passages(rows, length=50):
+    """Maximal passages of `length` words and more in strings that another document holds too, by row."""
+    words = [(i, [w for w in re.split(r"[ \t-\r]+", t or "") if w]) for i, t in rows]
+    holders = {}
+    for i, w in words:
+        for s in range(len(w) - length + 1):
+            holders.setdefault(tuple(w[s : s + length]), set()).add(i)
+    out = []
+    for i, w in words:
+        starts = [s for s in range(len(w) - length + 1) if len(holders[tuple(w[s : s + length])]) > 1]
+        out.append((str(i), sum(1 for a, b in zip([None, *starts], starts, strict=False) if a is None or b > a + length)))
+    return sorted(out)
+
+
 @pytest.mark.parametrize("contexts", [8192, 1])
 def test_substring_dedup(spark, docs, empty, contexts):
     rng = np.random.default_rng(4)
@@ -149,10 +163,15 @@ def test_substring_dedup(spark, docs, empty, contexts):
     rows = edge_rows()
     rows += [(20 + k, f"{prose(rng, 40)} {passage[k * 7 :]} {prose(rng, 60)}") for k in range(12)]
     rows += [(40 + k, f"{prose(rng, 20)}é{passage2}{'' if k % 2 else passage2} {prose(rng, 5)}") for k in range(5)]
+    short = " ".join(f"{w}" for w in rng.integers(0, 1000, 70))  # over 50 words, under 400 bytes
+    rows += [(80 + k, f"{prose(rng, 20)} {short[4 * k :]} {prose(rng, 9)} {short if k == 2 else ''}") for k in range(4)]
+    rows += [(90, f"{short[::-1]} {short[::-1]}")]  # repeats inside one document only
     rows += [(60, "ab" * 700), (61, "ab" * 450 + "c"), (62, "y" * 399), (63, "y" * 399), (64, "z" * 401)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    got = sorted((str(r["doc_id"]), r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in bwtdup.substring_dedup(df, contexts).collect())
+    found = bwtdup.substring_dedup(df, contexts).collect()
+    got = sorted((str(r["doc_id"]), r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in found)
     assert got == covered(rows, 400)
+    assert sorted((str(r["doc_id"]), r["n_passages"]) for r in found) == passages(rows)
     assert bwtdup.substring_dedup(empty).count() == 0
 
 
