@@ -2,8 +2,9 @@
 
 A text's UTF-8 bytes are cut into chunks; the chunk hashes, all computed side by side, combine by
 H(AB) = H(A) * base ** len(B) + H(B) for each of four (prime, base) pairs. Equal fingerprints and
-byte counts only nominate: every nominee is compared chunk by chunk with the row that would stay, and
-groups with a false nominee are formed again from the texts themselves.
+byte counts only nominate: every nominee is compared chunk by chunk with the row that would stay, rows without an
+id or with the staying id by 120 bits of their digests, and groups with a false nominee are formed again from the
+texts themselves.
 
 Defined results: null text equals empty text. The largest doc_id of equal texts stays; rows that repeat
 that doc_id all count as staying. A null doc_id never stays beside another row of its group.
@@ -27,6 +28,8 @@ CHUNK = 1024
 COMPARED = 1 << 16
 #: Members of a group that share one copy of the staying text when they are verified.
 SHARE = 256
+#: Groups of equal texts that are broadcast at most (about 48 bytes each); beyond that rows are shuffled to them.
+BROADCAST_GROUPS = 200_000
 
 
 def chunk_hashes(data: np.ndarray, off: np.ndarray, primes=PRIMES, bases=BASES) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -116,14 +119,21 @@ def exact_groups(docs: DataFrame, primes=PRIMES, bases=BASES) -> DataFrame:
     """For each row of docs: doc_id, keep_id, group_size, kept, text_sha256."""
     rows = docs.select("doc_id", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("text_sha256"), fingerprint("text", primes, bases).alias("f"))
     rows = materialize(rows.select("doc_id", "text_sha256", "f.n", "f.a", "f.b"))
-    groups = rows.groupBy("n", "a", "b").agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
-    groups = materialize(groups.where("group_size > 1"))
-    members = materialize(rows.select("doc_id", "n", "a", "b").join(groups, ["n", "a", "b"]))
-    wrong = materialize(false_groups(docs, members))
-    found = rows.join(groups.join(wrong, ["n", "a", "b"], "left_anti"), ["n", "a", "b"], "left")
+    part = lambda at: F.conv(F.substring("text_sha256", at, 15), 16, 10).cast("long")
+    groups = rows.groupBy("n", "a", "b").agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"), *(f(part(at)).alias(f"{n}{at}") for at in (1, 16) for n, f in (("x", F.min), ("y", F.max))))
+    groups = groups.where("group_size > 1").select("n", "a", "b", "keep_id", "group_size", F.expr("x1 <> y1 OR x16 <> y16").alias("mixed"))
+    groups = materialize(groups)
+    mixed = groups.where("mixed").select("n", "a", "b")
+    small = groups.limit(BROADCAST_GROUPS + 1).count() <= BROADCAST_GROUPS
+    groups = groups.drop("mixed")
+    members = materialize(rows.select("doc_id", "n", "a", "b").join(F.broadcast(groups) if small else groups, ["n", "a", "b"]))
+    wrong = materialize(false_groups(docs, members).union(mixed).distinct())
+    right = groups.join(wrong, ["n", "a", "b"], "left_anti")
+    found = rows.join(F.broadcast(right) if small else right, ["n", "a", "b"], "left")
     if not wrong.isEmpty():
-        doubtful = rows.join(wrong, ["n", "a", "b"], "left_semi").select("doc_id", "text_sha256").distinct()
-        texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(doubtful, "doc_id")
+        doubtful = materialize(rows.join(wrong, ["n", "a", "b"], "left_semi").select("text_sha256").distinct())
+        texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("text_sha256", F.sha2(F.col("text").cast("binary"), 256))
+        texts = by_ids(texts, doubtful, "text_sha256")
         right = texts.groupBy("text").agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
         again = texts.join(right, "text").select("doc_id", "text_sha256", "keep_id", "group_size")
         sure = found.join(wrong, ["n", "a", "b"], "left_anti").select("doc_id", "text_sha256", "keep_id", "group_size")
