@@ -9,7 +9,8 @@ side has to fit one task and nothing is broadcast.
 
 Defined results: vectors null or with null or non-finite components take no part; shorter vectors
 count as padded with zeros; a query's own vec_id is no candidate for it; ties go to the smaller vec_id;
-scores beyond 64 bits stop at the largest or smallest 64-bit value.
+scores beyond 64 bits stop at the largest or smallest 64-bit value. Where a vec_id repeats, its least vector is
+the query, and each of its rows is a candidate, so it may be found more than once.
 """
 
 from __future__ import annotations
@@ -22,8 +23,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-#: Rows of a query block and of a candidate block.
-QUERIES, CANDIDATES = 1024, 4096
+#: Rows of a query block and of a candidate block: every candidate travels once per query block.
+QUERIES, CANDIDATES = 16384, 1024
+#: Queries of a block that meet a candidate block at a time.
+TILE = 1024
 #: Segments per vector, coarse to fine.
 LEVELS = (1, 4, 16)
 _SCHEMA = "block string, ids binary, vectors binary, dims int"
@@ -117,33 +120,34 @@ class Best:
 
 def _search(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
     """Rows come group by group, the query block (no candidate block name) first."""
-    best = None
+    best: list[Best] = []
     for batch in batches:
         for candidates, ids, raw, dims in zip(*(batch[c].to_pylist() for c in ("block", "ids", "vectors", "dims")), strict=True):
             ids = np.frombuffer(ids, np.int64)
             m = np.frombuffer(raw, np.float64).reshape(len(ids), dims)
             if candidates is None:
-                if best:
-                    yield best.rows()
-                best = Best(ids, m, k)
-            elif best:
-                best.offer(ids, m)
-    if best:
-        yield best.rows()
+                for b in best:
+                    yield b.rows()
+                best = [Best(ids[a : a + TILE], m[a : a + TILE], k) for a in range(0, len(ids), TILE)]
+            else:
+                for b in best:
+                    b.offer(ids, m)
+    for b in best:
+        yield b.rows()
 
 
 def top_k(queries: DataFrame, candidates: DataFrame, k: int = 5) -> DataFrame:
     """query_id, rank, vec_id, score of each query's k best candidates; both sides have (vec_id, embedding)."""
     spark = candidates.sparkSession
     v = F.col("embedding").cast("array<double>").alias("v")
-    queries = queries.where(sound("embedding")).select("vec_id", v).dropDuplicates(["vec_id"])
+    queries = queries.where(sound("embedding") & F.col("vec_id").isNotNull()).groupBy("vec_id").agg(F.min(v).alias("v"))
     groups = max(1, math.ceil(queries.count() / QUERIES))
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    shares = max(1, math.ceil(tasks / groups))
+    shares = max(1, math.ceil(4 * tasks / groups))
     dealt = queries.withColumn("g", F.pmod(F.xxhash64("vec_id"), F.lit(groups)).cast("int"))
     packed = dealt.repartition(groups, "g").sortWithinPartitions("g").mapInArrow(_pack, _SCHEMA)
     q = packed.select(F.col("block").cast("int").alias("q"), F.explode(F.sequence(F.lit(0), F.lit(shares - 1))).alias("share"), F.lit(None).cast("string").alias("block"), "ids", "vectors", "dims")
-    c = candidates.where(sound("embedding")).select("vec_id", v, F.lit(-1).alias("g")).mapInArrow(_pack, _SCHEMA)
+    c = candidates.where(sound("embedding") & F.col("vec_id").isNotNull()).select("vec_id", v, F.lit(-1).alias("g")).mapInArrow(_pack, _SCHEMA)
     c = c.withColumn("share", F.pmod(F.xxhash64("block"), F.lit(shares)).cast("int"))
     c = c.withColumn("q", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))))
     met = q.unionByName(c).repartition(groups * shares, "q", "share").sortWithinPartitions("q", "share", F.col("block").asc_nulls_first())
