@@ -11,7 +11,8 @@ to components, and only buckets that still hold several components are searched
 block, exactly. Links inside a component cannot change the result, so none is lost.
 
 Defined results: texts without words have the empty set and are linked with nothing. Null doc_ids are
-linked with nothing and stay, with a null component. Rows that repeat a doc_id belong together.
+linked with nothing and stay, with a null component. Rows that repeat a doc_id belong together, and a link of any
+of their texts is a link of all of them.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import BLANK, LOWER, by_ids, materialize, mix64, slices, tidy, utf8, words
@@ -108,7 +109,7 @@ def _sets(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.RecordBat
 
 def full_sets(docs: DataFrame, ids: DataFrame, size: int) -> DataFrame:
     """(doc_id, shingles) of the documents whose ids are given, as arrays of hashes."""
-    rows = by_ids(docs, ids).dropDuplicates(["doc_id"])
+    rows = by_ids(docs, ids).withColumn("h", F.xxhash64("text")).dropDuplicates(["doc_id", "h"]).drop("h")
     return rows.mapInArrow(lambda it: _sets(it, size), "doc_id long, shingles array<long>")
 
 
@@ -120,7 +121,7 @@ def confirmed(docs: DataFrame, pairs: DataFrame, size: int, percent: int) -> Dat
     x = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x"))
     y = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y"))
     rows = pairs.join(x, "a").join(y, "b").withColumn("both", F.size(F.array_intersect("x", "y")))
-    return rows.where(100 * F.col("both") >= percent * (F.size("x") + F.size("y") - F.col("both"))).select("a", "b")
+    return rows.where(100 * F.col("both") >= percent * (F.size("x") + F.size("y") - F.col("both"))).select("a", "b").distinct()
 
 
 def settled(doc: np.ndarray, component: np.ndarray, side: np.ndarray, sets: list[np.ndarray], percent: int) -> tuple[list[int], list[int]]:
@@ -188,23 +189,25 @@ def across(docs: DataFrame, open_: DataFrame, size: int, percent: int) -> DataFr
     """Links between components that meet in a bucket; open_ has band, key, lead, members, doc_id, component.
 
     Every document has its home with the leader of its largest open bucket, cut into blocks by hash: the buckets
-    of one large group mostly have one leader. Blocks that meet in a bucket, and hold more than one component, are compared pair by pair: sets travel once per partner
-    block and only links that join components leave a task, never candidate pairs.
+    of one large group mostly have one leader. Blocks that meet in a bucket, and hold more than one component, are
+    compared pair by pair: sets travel once per partner block and only links that join components leave a task,
+    never candidate pairs. Blocks within one component never meet, so a large group costs what lies beside it.
     """
     home = F.max_by("lead", F.struct("members", "band", "key")).alias("home")
     homes = materialize(open_.groupBy("doc_id", "component").agg(home))
     for _ in range(2):  # leaders of one group move in with the one that leads them
         lead = homes.select(F.col("doc_id").alias("home"), F.col("home").alias("above"))
         homes = materialize(homes.join(lead, "home", "left").select("doc_id", "component", F.coalesce("above", "home").alias("home")))
-    sizes = materialize(homes.groupBy("home").agg(F.count(F.lit(1)).alias("size")))
+    # components that fill blocks have blocks of their own, which needn't meet each other; the others share blocks
+    own = homes.groupBy("home", "component").agg(F.count(F.lit(1)).alias("size")).withColumn("apart", F.when(F.col("size") >= BLOCK, F.col("component")))
+    sizes = materialize(own.withColumn("size", F.sum("size").over(Window.partitionBy("home", "apart"))))
     share = F.pmod(F.xxhash64("doc_id"), F.ceil(F.col("size") / BLOCK))
-    homes = materialize(homes.join(sizes, "home").select("doc_id", "component", F.xxhash64("home", share).alias("block")))
+    homes = materialize(homes.join(sizes, ["home", "component"]).select("doc_id", "component", F.xxhash64("home", "apart", share).alias("block")))
     spans = homes.groupBy("block").agg(F.min("component").alias("least"), F.max("component").alias("most"))
-    met = materialize(open_.select("band", "key", "doc_id").join(homes, "doc_id").select("band", "key", "block").distinct())
-    pairs = met.select("band", "key", F.col("block").alias("first")).join(met.select("band", "key", F.col("block").alias("second")), ["band", "key"])
-    pairs = pairs.where("first <= second").select("first", "second").distinct()
-    x, y = (spans.select(F.col("block").alias(n), F.col("least").alias(f"{n}_least"), F.col("most").alias(f"{n}_most")) for n in ("first", "second"))
-    pairs = pairs.join(x, "first").join(y, "second").where("least(first_least, second_least) < greatest(first_most, second_most)")
+    met = open_.select("band", "key", "doc_id").join(homes, "doc_id").select("band", "key", "block").distinct()
+    met = materialize(met.join(spans, "block"))
+    x, y = (met.select("band", "key", F.col("block").alias(n), F.col("least").alias(f"{n}_least"), F.col("most").alias(f"{n}_most")) for n in ("first", "second"))
+    pairs = x.join(y, ["band", "key"]).where("first <= second AND least(first_least, second_least) < greatest(first_most, second_most)").select("first", "second").distinct()
     pairs = materialize(pairs.select("first", "second"))
     ends = pairs.select("first", "second", F.col("first").alias("block"), F.lit(0).alias("side"))
     ends = ends.unionByName(pairs.where("first <> second").select("first", "second", F.col("second").alias("block"), F.lit(1).alias("side")))
