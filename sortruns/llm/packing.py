@@ -31,8 +31,10 @@ VOCABULARY = "byte_bpe_50k.tiktoken"
 LENGTH, END = 1024, 0
 #: Gaps of up to LENGTH // SLACK tokens stay, so that no document is cut for a sliver.
 SLACK = 128
-#: Cells that the pieces of a length are ranked in; offsets have at most LENGTH * CELLS rows.
-CELLS = 256
+#: Pieces of one length that are ranked in one cell, about; ranks in a stretch that slots are looked up by.
+CELL, STRETCH = 1 << 16, 1 << 16
+#: Slots that are broadcast at most; beyond that both sides are shuffled.
+BROADCAST_SLOTS = 200_000
 _loaded: dict[str, tiktoken.Encoding] = {}
 
 
@@ -190,10 +192,8 @@ def part_crc(ids: str, start: str, length: str) -> Column:
 def pack(docs: DataFrame, path: str | None = None) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
     spark, path = docs.sparkSession, path or _tokenizer_assets.path(VOCABULARY)
-    pieces = tokenised(docs, path).withColumn("cell", F.pmod(F.xxhash64("doc_id", "start"), F.lit(CELLS)).cast("int"))
-    pieces = materialize(pieces)
-    counts = materialize(pieces.groupBy("length", "cell").agg(F.count(F.lit(1)).alias("n")))
-    histogram = {r["length"]: r["n"] for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}
+    pieces = materialize(tokenised(docs, path))
+    histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}
     slots, sequence = [], 0
     for p in plan(histogram):
         offset = 0
@@ -202,11 +202,19 @@ def pack(docs: DataFrame, path: str | None = None) -> DataFrame:
             offset += n
         sequence += p.count
     slots = spark.createDataFrame(slots, "length long, first long, last long, part_start long, part long, base long, offset long")
+    stretch = lambda c: F.floor(c / STRETCH).cast("long")
+    slots = materialize(slots.withColumn("stretch", F.explode(F.sequence(stretch(F.col("first")), stretch(F.col("last") - 1)))))
+    slots = F.broadcast(slots) if slots.count() <= BROADCAST_SLOTS else slots
+
+    # ranks without a sort of all pieces of a length: by cell, after the cells before
+    cells = spark.createDataFrame([(k, -(-n // CELL)) for k, n in histogram.items()], "length long, cells long")
+    pieces = pieces.join(F.broadcast(cells), "length").withColumn("cell", F.pmod(F.xxhash64("doc_id", "start"), "cells")).drop("cells")
+    counts = pieces.groupBy("length", "cell").agg(F.count(F.lit(1)).alias("n"))
     before = Window.partitionBy("length").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)
-    counts = counts.select("length", "cell", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before"))
+    counts = materialize(counts.select("length", "cell", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before")))
     nth = F.row_number().over(Window.partitionBy("length", "cell").orderBy("doc_id", "start", "all")) - 1
-    ranked = pieces.withColumn("nth", nth).join(F.broadcast(counts), ["length", "cell"]).withColumn("rank", F.col("before") + F.col("nth"))
-    placed = ranked.join(F.broadcast(slots), "length").where("rank >= first AND rank < last")
+    ranked = pieces.withColumn("nth", nth).join(counts, ["length", "cell"]).withColumn("rank", F.col("before") + F.col("nth"))
+    placed = ranked.withColumn("stretch", stretch(F.col("rank"))).join(slots, ["length", "stretch"]).where("rank >= first AND rank < last")
     placed = placed.select("doc_id", (F.col("start") + F.col("part_start")).alias("start"), F.col("part").alias("length"), (F.col("part") == F.col("length")).alias("whole"), "crc", "tokens", "all", (F.col("base") + F.col("rank")).alias("sequence_id"), "offset")
     placed = materialize(placed)
     cut = placed.where(~F.col("whole"))
