@@ -5,7 +5,10 @@ chunk of texts, and each chunk sends each distinct word once, to the bucket of i
 encodes each of its words once for the whole corpus and answers every chunk with the ids of its words.
 Chunks join the answers back, put ids in the order of the positions, and decode by the token-byte table.
 
-Texts cross the network once, as packed word numbers; a frequent word crosses once per chunk.
+Texts cross the network once, as packed word numbers; a frequent word crosses once per chunk. The explode and
+the joins of the method are thus done on packed chunks, whose rows are opaque to Spark: one row per word would
+move some ten times the input. Both passes have to see the same chunks, so input that isn't a plain scan is
+checkpointed first.
 Defined results: null text is as empty text, with no ids; repeated rows are encoded alike.
 """
 
@@ -23,7 +26,7 @@ import tiktoken
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import prefix_hash, range_hash, slices, utf8
+from .common import materialize, prefix_hash, range_hash, slices, utf8
 
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 #: Bytes of text in a chunk; a chunk's words, numbers and ids are in memory together.
@@ -171,6 +174,7 @@ def _reassemble(batches: Iterator[pa.RecordBatch], path: str, with_ids: bool) ->
 def encode(docs: DataFrame, input_bytes: int, path: str | None = None, with_ids: bool = True) -> DataFrame:
     """doc_id, n_tokens, digests of ids and of the decoded bytes, and the ids themselves if wanted."""
     path = path or _tokenizer_assets.path(VOCABULARY)
+    docs = docs if plain_scan(docs) else materialize(docs.select("doc_id", "text"))
     buckets = max(8, -(-input_bytes // BUCKET_INPUT))
     kind = docs.schema["doc_id"].dataType.simpleString()
     schema = "chunk string, bucket int, payload binary"
@@ -183,6 +187,15 @@ def encode(docs: DataFrame, input_bytes: int, path: str | None = None, with_ids:
     return back.mapInArrow(lambda it: _reassemble(it, path, with_ids), out)
 
 
+def plain_scan(df: DataFrame) -> bool:
+    """Whether df reads files or a checkpoint with nothing but filters and projections above, so that it comes in the
+    same batches every time."""
+    plan = df._jdf.queryExecution().optimizedPlan()
+    while plan.children().size() == 1 and plan.nodeName() in ("Project", "Filter", "SubqueryAlias"):
+        plan = plan.children().head()
+    return plan.children().isEmpty() and (plan.nodeName().startswith("Relation") or plan.nodeName() in ("LogicalRelation", "LogicalRDD", "LocalRelation"))
+
+
 def input_size(df: DataFrame) -> int:
     """Bytes of the files below df, as the optimiser knows them; 64 MB if it has no idea."""
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
