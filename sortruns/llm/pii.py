@@ -15,10 +15,15 @@ Defined results: null stays null, text without a candidate is returned as it is,
 
 from __future__ import annotations
 
+import warnings
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-KEY = "pseudonym-key"
+#: Setting of the session that holds the secret key. Whoever knows the key can undo the pseudonyms.
+KEY_SETTING = "spark.sortruns.pseudonym.key"
+#: Stands in for the key in queries over made data, where none is set.
+TEST_KEY = "pseudonym-key"
 ROUNDS = 8
 #: The forms of the kinds, most specific first.
 EMAIL = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9][A-Za-z0-9._%+-]*+@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){1,8}"
@@ -55,7 +60,7 @@ def _power(base: int, n: Column) -> Column:
     return F.element_at(table, (n + 1).cast("int"))
 
 
-def permute(value: Column, a: Column, b: Column, tweak: Column, key: str = KEY) -> Column:
+def permute(value: Column, a: Column, b: Column, tweak: Column, key: str) -> Column:
     """A keyed bijection of 0 .. a * b - 1: an alternating Feistel network on (value div b, value mod b)."""
 
     def noise(x: Column, i: Column) -> Column:
@@ -72,7 +77,7 @@ def permute(value: Column, a: Column, b: Column, tweak: Column, key: str = KEY)
     return F.aggregate(rounds, let(value, halves), step, lambda s: s["l"] * b + s["r"])
 
 
-def permute_text(text: Column, base: int, tweak: Column, key: str = KEY) -> Column:
+def permute_text(text: Column, base: int, tweak: Column, key: str) -> Column:
     """Digits of a base up to 36, of any number, permuted in pieces of ten; a piece depends on those before it."""
 
     def whole(t: Column) -> Column:
@@ -231,14 +236,26 @@ def _iban(x: Column, key: str) -> Column:
 
 
 def email(x: Column, key: str) -> Column:
+    """Letters of the local part go to letters of the same case, digits to digits."""
+    letters, base26 = "abcdefghijklmnopqrstuvwxyz", "0123456789abcdefghijklmnop"
+
+    def replaced(local: Column) -> Column:
+        plain = F.lower(F.regexp_replace(local, "[^A-Za-z]", ""))
+        form = F.regexp_replace(F.regexp_replace(F.lower(local), "[a-z]", "a"), "[0-9]", "0")
+        word = F.translate(F.lower(permute_text(F.translate(plain, letters, base26), 26, F.concat(F.lit("email"), form), key)), base26, letters)
+        number = permute_text(digits(local), 10, F.concat(F.lit("email"), form, plain), key)
+        return let(fill(fill(F.lower(local), "a-z", word), "0-9", number), lambda new: cased(new, local))
+
+    def cased(new: Column, local: Column) -> Column:
+        at = lambda c, i: F.substr(c, i, F.lit(1))
+        put = lambda i: F.when(at(local, i).rlike("[A-Z]"), F.upper(at(new, i))).otherwise(at(new, i))
+        return F.when(local.rlike("[A-Z]"), F.array_join(F.transform(F.sequence(F.lit(1), F.length(new)), put), "")).otherwise(new)
+
     local = F.substring_index(x, "@", 1)
-    plain = F.lower(F.regexp_replace(local, "[^A-Za-z0-9]", ""))
-    new = fill(local, "A-Za-z0-9", F.lower(permute_text(plain, 36, F.lit("email"), key)))
-    cased = let(new, lambda n: F.when(local == F.upper(local), F.upper(n)).otherwise(n))
-    return F.concat(cased, F.substr(x, F.length(local) + 1, F.length(x)))
+    return F.concat(let(local, replaced), F.substr(x, F.length(local) + 1, F.length(x)))
 
 
-def pseudonym(x: Column, key: str = KEY) -> Column:
+def pseudonym(x: Column, key: str) -> Column:
     """The pseudonym of one match of PATTERN, or the match itself if it isn't valid."""
     return (
         F.when(x.contains("@"), email(x, key))
@@ -253,17 +270,33 @@ def pseudonym(x: Column, key: str = KEY) -> Column:
     )
 
 
-def anonymise(df: DataFrame, column: str = "text", key: str = KEY, found: str = "n_found") -> DataFrame:
-    """df with the column's valid matches of PATTERN replaced by pseudonyms, and the number of matches."""
+def anonymise(df: DataFrame, column: str = "text", *, key: str, found: str = "n_found") -> DataFrame:
+    """df with the column's valid matches of PATTERN replaced by pseudonyms, and the number of these."""
     text = F.col(column)
-    matches = F.when(text.rlike("[0-9@]"), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0)))
-    df = df.withColumn("__matches", matches)
-    new = F.transform("__matches", lambda x: pseudonym(x, key))
-    whole = F.array_join(F.zip_with(F.split(text, PATTERN, -1), new, lambda a, b: F.concat(a, F.coalesce(b, F.lit("")))), "")
-    n = F.coalesce(F.size("__matches"), F.lit(0))
-    return df.withColumn(column, F.when(n > 0, whole).otherwise(text)).withColumn(found, F.greatest(n, F.lit(0))).drop("__matches")
+    matches, new_ones = _free("__matches", df), _free("__new", df)
+    df = df.withColumn(matches, F.when(text.rlike("[0-9@]"), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))))
+    df = df.withColumn(new_ones, F.transform(matches, lambda x: pseudonym(x, key)))
+    whole = F.array_join(F.zip_with(F.split(text, PATTERN, -1), new_ones, lambda a, b: F.concat(a, F.coalesce(b, F.lit("")))), "")
+    n = F.coalesce(F.size(F.filter(F.zip_with(matches, new_ones, lambda a, b: a != b), lambda x: x)), F.lit(0))
+    n = F.greatest(n, F.lit(0))
+    return df.withColumn(found, n).withColumn(column, F.when(F.col(found) > 0, whole).otherwise(text)).drop(matches, new_ones)
+
+
+def _free(name: str, df: DataFrame) -> str:
+    """The name, lengthened until df has no such column."""
+    while name.lower() in map(str.lower, df.columns):
+        name += "_"
+    return name
+
+
+def session_key(spark: SparkSession) -> str:
+    """The key from the session's setting; without one, a warning and TEST_KEY."""
+    key = spark.conf.get(KEY_SETTING, None)
+    if not key:
+        warnings.warn(f"{KEY_SETTING} isn't set: pseudonyms are made with a public key and protect nobody", stacklevel=2)
+    return key or TEST_KEY
 
 
 def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return anonymise(docs.select("doc_id", "text")).select("doc_id", "n_found", "text")
+    return anonymise(docs.select("doc_id", "text"), key=session_key(spark)).select("doc_id", "n_found", "text")
