@@ -75,6 +75,68 @@ def test_phrases_are_greedy_longest_matches():
     assert count[0].tolist() == [2, 9] and count[1].tolist() == [1, 1] and letters.tolist() == [9, 1, 0]
 
 
+def plain_phrases(reference, text):
+    """Greedy longest matches of a whole text in the reference, letter by letter."""
+    at = n = 0
+    while at < len(text):
+        k = 1
+        while at + k < len(text) and text[at : at + k + 1] in reference:
+            k += 1
+        at, n = at + k, n + 1
+    return n
+
+
+@pytest.mark.parametrize("block", [7, 512])
+def test_phrases_run_on_across_blocks(monkeypatch, block):
+    monkeypatch.setattr(langid, "BLOCK", block)
+    rng = np.random.default_rng(8)
+    make = lambda n: "".join(rng.choice(list("aaabbc "), n))
+    references = {k: re.sub(" +", " ", make(400)) for k in ("p", "q")}
+    texts = [re.sub(" +", " ", make(int(n))) for n in (0, 1, 6, 7, 8, 200, 3000, 511, 512, 513)] + ["a" * 2000, references["p"] * 4]
+    count, _, n = langid.Models(references).phrases(texts)
+    assert n.tolist() == [len(t) for t in texts]
+    for i, t in enumerate(texts):
+        want = [plain_phrases(references[k], t) for k in ("p", "q")]
+        assert count[i].tolist() == (want if t else [0, 0])
+
+
+def test_letters_of_large_alphabets_stay_apart():
+    han, hangul = [[chr(a + i) for i in range(3000)] for a in (0x4E00, 0xAC00)]
+    rng = np.random.default_rng(9)
+    references = {"x": "".join(han[i] for i in rng.permutation(3000)), "y": "".join(hangul[i] for i in rng.permutation(3000))}
+    model = langid.Models(references)
+    assert model.width <= 256
+    texts = [references["x"][1500:1600], references["y"][10:200], "𠀀𠀁"]
+    assert model.classify(texts)[0][:2] == ["x", "y"]
+    count, letters, n = model.phrases(texts)
+    assert count[0, 0] == 1 and count[1, 1] == 1 and letters.tolist() == [100, 190, 2] and n[2] == 8 and (n[:2] <= [300, 570]).all()
+    assert model.spelling(np.array([ord("é")], np.uint32), np.array([0, 1]))[0].tolist() == model.byte[list("é".encode())].tolist()
+
+
+def test_language_query_as_a_plain_parse(spark):
+    """The query's answers, from texts parsed letter by letter."""
+    table = spark.read.parquet(str(SMALL / "documents.parquet"))
+    references = langid.learn(table, 3000, 8)
+    rows = table.select("doc_id", "text", langid.language("text", references).alias("f")).select("doc_id", "text", "f.*").collect()
+    plain = lambda t: re.sub(r"[\W\d_]+", " ", (t or "").lower())
+    known = {k: plain(v) for k, v in sorted(references.items())}
+    for r in sorted(rows, key=lambda r: len(r["text"] or ""))[:60]:
+        t = plain(r["text"])
+        cost = [plain_phrases(v, t) * np.log2(len(v)) for v in known.values()]
+        assert r["lang"] == (list(known)[int(np.argmin(cost))] if t.strip() else "und")
+
+
+def test_learning_takes_whole_texts(spark):
+    rows = [(i, "word " * (i + 1), "en") for i in range(40)] + [(100, "z" * 5000, "xx"), (101, "y" * 6000, "xx"), (102, "v" * 7000, "en")]
+    table = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    got = langid.learn(table, 200, 16)
+    whole = {t for _, t, _ in rows}
+    assert set(got["en"].split("\n")) - {""} <= whole and 200 <= len(got["en"]) < 400 and "v" not in got["en"]
+    assert got["xx"].rstrip("\n") in whole and len(got["xx"]) == (5001 if not zlib.crc32(b"100") % 4 == 2 else 6001)
+    again = langid.learn(table.union(table), 200, 16)
+    assert set(again) == set(got)
+
+
 def test_language_of_held_out_text(spark):
     out = QUERIES["op1_language_id"](spark, str(DATA / "sf0.01")).join(spark.read.parquet(str(DATA / "sf0.01" / "documents.parquet")).select("doc_id", "lang"), "doc_id")
     good = out.where("held_out").agg(F.avg((F.col("lang") == F.col("lang_pred")).cast("double"))).first()[0]
@@ -122,6 +184,15 @@ def test_exact_groups(docs, empty, weak):
     assert exactdup.exact_groups(empty).count() == 0
 
 
+def test_false_nominees_without_an_id_or_with_the_staying_id(spark):
+    """Collisions among rows that are compared with no staying row."""
+    rows = [(None, "ab"), (None, "ba"), (3, "ba"), (3, "ab"), (4, "cd"), (4, "dc"), (None, "")]
+    got = exactdup.exact_groups(spark.createDataFrame(rows, "doc_id long, text string"), primes=(3, 2, 2, 2), bases=(1, 1, 1, 1)).collect()
+    digest = {hashlib.sha256(t.encode()).hexdigest(): t for _, t in rows}
+    want = [(None, 3, 2, False, "ab"), (None, 3, 2, False, "ba"), (3, 3, 2, True, "ba"), (3, 3, 2, True, "ab"), (4, 4, 1, True, "cd"), (4, 4, 1, True, "dc"), (None, None, 1, True, "")]
+    assert sorted(((r["doc_id"], r["keep_id"], r["group_size"], r["kept"], digest[r["text_sha256"]]) for r in got), key=repr) == sorted(want, key=repr)
+
+
 # --- substring dedup
 
 
@@ -219,6 +290,42 @@ def test_nnpu_finds_the_words_that_mark_positives():
     assert 1 in weight and model["bias"] < -0.8 and model["bias"] + weight[1] > 0
 
 
+def plain_nnpu(positive, unlabelled, prior, chosen, rounds, rate, decay):
+    """The same risk and steps over dense arrays, one document at a time."""
+    x = lambda docs: np.array([[float(w in d) for w in chosen] + [1.0] for d in docs])
+    xp, xu = x(positive), x(unlabelled)
+    w, m, v = np.zeros(len(chosen) + 1), 0.0, 0.0
+    w[-1] = np.log(prior / (1 - prior))
+    slope = lambda z: 1 / (1 + np.exp(-z))
+    for t in range(1, rounds + 1):
+        negative = np.mean([np.log1p(np.exp(z)) for z in xu @ w]) - prior * np.mean([np.log1p(np.exp(z)) for z in xp @ w])
+        as_positive = sum(prior * (slope(z) - 1) / len(xp) * a for z, a in zip(xp @ w, xp, strict=True))
+        as_negative = sum(slope(z) / len(xu) * a for z, a in zip(xu @ w, xu, strict=True)) - sum(prior * slope(z) / len(xp) * a for z, a in zip(xp @ w, xp, strict=True))
+        g = as_positive + as_negative if negative >= 0 else -as_negative
+        g = g + decay * np.r_[w[:-1], 0]
+        m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
+        w = w - rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
+    return w
+
+
+def test_nnpu_takes_the_steps_of_the_plain_risk():
+    rng = np.random.default_rng(7)
+    doc = lambda bad: np.unique(np.r_[rng.integers(10, 60, 12), [1] if bad else [9], [2] if bad and rng.random() < 0.6 else [9]]).astype(np.uint64)
+    positive, unlabelled = [doc(True) for _ in range(40)], [doc(rng.random() < 0.3) for _ in range(120)]
+    model = toxicity.fit(positive, unlabelled, 0.3, rounds=60)
+    want = plain_nnpu([set(d.tolist()) for d in positive], [set(d.tolist()) for d in unlabelled], 0.3, model["words"].tolist(), 60, 0.05, 1e-4)
+    assert np.allclose([*model["weights"], model["bias"]], want, atol=2e-3)
+
+
+def test_toxicity_where_rows_and_labels_repeat(spark):
+    rows = [(i, f"plain text number {i} {'vile' if i % 3 == 0 else 'kind'}") for i in range(200)]
+    labels = [(i, int(i % 3 == 0)) for i in range(200)] + [(0, 0), (None, 1), (5, None)]
+    schema = "doc_id long, text string", "doc_id long, toxic int"
+    model = toxicity.learn(spark.createDataFrame(rows + rows, schema[0]), spark.createDataFrame(labels + labels, schema[1]))
+    got = spark.createDataFrame([*rows, *rows, (None, None)], schema[0]).select("text", toxicity.toxicity("text", model).alias("s")).collect()
+    assert all((r["s"] > 0.5) == ("vile" in (r["text"] or "")) for r in got)
+
+
 def test_toxicity_of_held_out_documents(spark):
     d = str(DATA / "sf0.1")
     out = QUERIES["op4_toxicity"](spark, d).join(spark.read.parquet(f"{d}/labels.parquet"), "doc_id").where("held_out")
@@ -270,6 +377,28 @@ def test_top_k_edges(spark):
     assert topk.top_k(df.limit(0), df).count() == 0 and topk.top_k(df, df.limit(0)).count() == 0
 
 
+def test_top_k_where_ids_repeat(spark):
+    """The least vector of an id is its query; each of its rows is a candidate; rows without an id take no part."""
+    rows = [(0, [1.0, 0.0]), (0, [0.0, 1.0]), (1, [1.0, 0.0]), (2, [0.0, 3.0]), (2, [0.0, 2.0]), (None, [9.0, 9.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    got = topk.top_k(df.where("vec_id = 0 OR vec_id IS NULL"), df, 2).collect()
+    assert [tuple(r) for r in sorted(got)] == [(0, 1, 2, 3 << 16), (0, 2, 2, 2 << 16)]
+
+
+def test_top_k_over_many_tiles(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    rows = [(i, [float(x) for x in rng.normal(size=8)]) for i in range(900)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    m = np.floor(256 * np.array([v for _, v in rows]))
+    for tile, block in ((32, 100), (1024, 16384)):
+        monkeypatch.setattr(topk, "TILE", tile)
+        monkeypatch.setattr(topk, "QUERIES", block)
+        got = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in topk.top_k(df.where("vec_id % 2 = 0"), df, 3).collect()}
+        for q in range(0, 900, 2):
+            want = sorted((-int(x), i) for i, x in enumerate(m @ m[q]) if i != q)[:3]
+            assert [got[q, k + 1] for k in range(3)] == [(i, -x) for x, i in want]
+
+
 def test_segment_bounds_hold():
     rng = np.random.default_rng(0)
     a, b = np.floor(256 * rng.normal(size=(50, 37))), np.floor(256 * rng.normal(size=(60, 37)))
@@ -330,6 +459,23 @@ def test_near_groups(spark, empty, size, percent):
     assert minhash.near_groups(empty, size, percent).count() == 0
 
 
+def test_near_groups_where_ids_repeat(spark):
+    """Rows of one id belong together, whichever of their texts is linked."""
+    rng = np.random.default_rng(11)
+    a, b, c = (prose(rng, 60) for _ in range(3))
+    rows = [(1, a), (1, b), (2, a + " x"), (3, b + " y"), (4, c), (5, c), (5, c)]
+    for order in (rows, rows[::-1]):
+        got = minhash.near_groups(spark.createDataFrame(order, "doc_id long, text string"), 3, 80).collect()
+        assert {(r["doc_id"], r["component_id"]) for r in got} == {(1, 1), (2, 1), (3, 1), (4, 4), (5, 4)} and len(got) == len(rows)
+
+
+def test_large_components_have_blocks_of_their_own(spark, monkeypatch):
+    monkeypatch.setattr(minhash, "BLOCK", 4)
+    rows = near_rows(13)
+    got = minhash.near_groups(spark.createDataFrame(rows, "doc_id long, text string"), 5, 80).collect()
+    assert sorted((str(r["doc_id"]), r["n_shingles"], r["component_id"]) for r in got) == brute_groups(rows, 5, 80)
+
+
 def test_settled_blocks_join_what_brute_force_joins():
     rng = np.random.default_rng(5)
     base = rng.integers(0, 10**6, 100).astype(np.int64)
@@ -372,6 +518,13 @@ def test_host_graph(spark):
     assert hostgraph.judge(df.limit(0)).count() == 0
 
 
+def test_long_urls_and_pages_without_an_id(spark):
+    long = "https://a.org/fr/" + "x" * 200_000
+    rows = [(None, long, ""), (None, None, None), (1, long + "?q", "<a href=" * 5000), (1, "https://b.net/", None)]
+    got = sorted((r["page_id"] or 0, r["host"], len(r["path"]), r["verdict"]) for r in hostgraph.judge(spark.createDataFrame(rows, "page_id long, url string, html string")).collect())
+    assert got == [(0, "", 0, "allow"), (0, "a.org", 200_004, "allow"), (1, "a.org", 200_004, "allow"), (1, "b.net", 1, "block")]
+
+
 def test_propagation_is_personalised_pagerank(spark):
     rng = np.random.default_rng(1)
     n = 12
@@ -427,7 +580,7 @@ def luhn(d):
 
 def test_pseudonyms(spark, empty):
     rows = [(i, f"$$$ {t}### {t}.") for i, t in enumerate(PRIVATE)] + [(300, "end.4111111111111111 and.152.143.123.131 x")] + [(100 + i, f"x {t} y") for i, t in enumerate(PLAIN)] + [(200, None)]
-    out = pii.anonymise(spark.createDataFrame(rows, "doc_id long, text string"))
+    out = pii.anonymise(spark.createDataFrame(rows, "doc_id long, text string"), key="k")
     new = {r["doc_id"]: r["text"] for r in out.collect()}
     form = lambda t: re.sub("[a-z]", "a", re.sub("[A-Z]", "A", re.sub(r"\d", "0", t)))
     for i, t in enumerate(PRIVATE):
@@ -443,7 +596,43 @@ def test_pseudonyms(spark, empty):
     year, month, day = new[6][4 : new[6].index("#")].split("-")
     assert f"{day}.{month}.{year}" in new[7] and f"{month}/{day}/{year}" in new[8]
     assert all(new[100 + i] == f"x {t} y" for i, t in enumerate(PLAIN)) and new[200] is None
-    assert pii.anonymise(empty).count() == 0
+    assert pii.anonymise(empty, key="k").count() == 0
+
+
+def test_email_keeps_its_form(spark):
+    texts = ["Bob.Smith7+x@mail.org", "bob.smith7+x@mail.org", "BOB.SMITH7+X@mail.org", "user12@a.de", "user13@a.de", "usex12@a.de", "12@a.de"]
+    out = pii.anonymise(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), key="k")
+    new = [r["text"] for r in out.orderBy("doc_id").collect()]
+    form = lambda t: re.sub("[a-z]", "a", re.sub("[A-Z]", "A", re.sub(r"\d", "0", t)))
+    assert all(form(a.split("@")[0]) == form(b.split("@")[0]) and a != b for a, b in zip(texts, new, strict=True))
+    assert new[0].lower() == new[1] == new[2].lower() and len(set(new)) == len(texts)
+    other = pii.anonymise(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), key="another").orderBy("doc_id").collect()
+    assert all(r["text"] != t for r, t in zip(other, new, strict=True))
+
+
+def test_pii_of_long_texts_repeated_rows_and_clashing_columns(spark):
+    long = "plain words " * 30_000 + "4111111111111111 " + "more words " * 30_000
+    rows = [(1, long, 1, 2), (1, long, 1, 2), (None, "300.1.1.1 and 152.143.123.131", 3, 4)]
+    out = pii.anonymise(spark.createDataFrame(rows, "doc_id long, text string, __matches long, __new long"), key="k")
+    got = out.collect()
+    assert out.columns == ["doc_id", "text", "__matches", "__new", "n_found"] and [r["n_found"] for r in got] == [1, 1, 1]
+    assert got[0]["text"] == got[1]["text"] and len(got[0]["text"]) == len(long) and "4111111111111111" not in got[0]["text"]
+    assert got[2]["text"].startswith("300.1.1.1 and ") and got[2]["__matches"] == 3
+
+
+def test_pii_query_changes_matches_only(spark):
+    """The query's answers, against the matches of a plain regular expression."""
+    table = {r["doc_id"]: r["text"] for r in spark.read.parquet(str(SMALL / "documents.parquet")).collect()}
+    found = 0
+    for r in QUERIES["op9_pii"](spark, str(SMALL)).collect():
+        old, new = table[r["doc_id"]], r["text"]
+        spots = [m.span() for m in re.finditer(pii.PATTERN, old or "", re.ASCII)]
+        ends = [0, *(x for s in spots for x in s), len(old or "")]
+        rest = [re.escape((old or "")[a:b]) for a, b in zip(ends[::2], ends[1::2], strict=True)]
+        m = re.fullmatch("(.+?)".join(rest), new or "", re.S)
+        assert m and r["n_found"] == sum(a != old[x:y] for a, (x, y) in zip(m.groups(), spots, strict=True))
+        found += r["n_found"]
+    assert found > 20
 
 
 def test_other_written_forms(spark):
@@ -451,7 +640,7 @@ def test_other_written_forms(spark):
     pairs = [("DE89 3704 0044 0532 0130 00", "DE89370400440532013000"), ("3782 822463 10005", "378282246310005"), ("(212) 555-1234", "212-555-1234"), ("2024/01/02", "2024-01-02")]
     plain = ["2024/13/02", "31 February 2021", "30.2.2021", "DE89 3704 0044 0532 0130 01", "1.2.3", "12 Marching 2021"]
     texts = [*(f"a {t}, {t} b" for t in forms), *(f"{a} | {b}" for a, b in pairs), *(f"x {t} y" for t in plain), "at 2024-01-02T10:00:00Z", "2024-01-02", "BE68 5390 0754 7034 USA"]
-    out = pii.anonymise(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"))
+    out = pii.anonymise(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), key="k")
     new = [r["text"] for r in out.orderBy("doc_id").collect()]
     for t, got in zip(forms, new, strict=False):
         first, second = re.fullmatch(r"a (.*), (\1) b", got).groups()
@@ -472,12 +661,12 @@ def test_other_written_forms(spark):
 
 @pytest.mark.parametrize(("a", "b"), [(1, 10), (10, 10), (27, 31), (16, 16)])
 def test_permute_is_a_bijection(spark, a, b):
-    v = spark.range(a * b).select(pii.permute(F.col("id"), F.lit(a).cast("long"), F.lit(b).cast("long"), F.lit("t")).alias("v"))
+    v = spark.range(a * b).select(pii.permute(F.col("id"), F.lit(a).cast("long"), F.lit(b).cast("long"), F.lit("t"), "k").alias("v"))
     assert sorted(r["v"] for r in v.collect()) == list(range(a * b))
 
 
 def test_pii_plan_runs_no_python(docs):
-    plan = pii.anonymise(docs.select("doc_id", "text"))._jdf.queryExecution().executedPlan().toString()
+    plan = pii.anonymise(docs.select("doc_id", "text"), key="k")._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan)
 
 
@@ -502,9 +691,8 @@ def test_packing(spark, docs, empty):
     from tokenizers import Tokenizer
 
     tokens = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    tokens.encode_special_tokens = True
     rng = np.random.default_rng(6)
-    rows = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()] + [(100 + i, prose(rng, int(n))) for i, n in enumerate(rng.integers(1, 900, 60))]
+    rows = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()] + [(100 + i, prose(rng, int(n))) for i, n in enumerate(rng.integers(1, 900, 60))] + [(300, "x <|endoftext|> y")]
     got = packing.pack(spark.createDataFrame(rows, "doc_id long, text string")).toPandas()
     ids = {}
     for i, t in rows:
