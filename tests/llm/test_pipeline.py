@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import re
 from collections import defaultdict
+from pathlib import Path
 
 import pytest
 from conftest import DATA
@@ -71,3 +73,28 @@ def test_rows_with_null_or_repeated_ids_have_their_own_decision(spark, name):
     kept = [(r["doc_id"], r["text"]) for r in dict(cp.STAGES)[name](spark, docs, D).collect()]
     want = [(2, a), (4, b)] if name == "exact_dedup" else [(1, a), (1, b)]
     assert sorted(kept, key=repr) == sorted([*want, (3, c), (3, d), (None, "x y z")], key=repr)
+
+
+@pytest.mark.parametrize("name", [n for n, _ in cp.STAGES])
+def test_stage_on_long_texts_and_clashing_columns(spark, name):
+    words = " ".join(f"w{i % 977}" for i in range(40_000))
+    rows = [(1, words, "en", "s", len(words), 1, "x"), (2, "mail bob@mail.org to them", "en", "s", 25, 2, "y"), (3, words, "en", "s", len(words), 3, "z")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, __row long, __found string")
+    out = dict(cp.STAGES)[name](spark, docs, D)
+    if name == "packing":
+        assert {r["doc_id"] for r in out.collect()} == {1, 2, 3}
+        return
+    assert out.columns == docs.columns
+    got = {r["doc_id"]: r for r in out.collect()}
+    assert set(got) == {"exact_dedup": {2, 3}, "minhash_dedup": {1, 2}}.get(name, {1, 2, 3})
+    assert all(got[r[0]]["__row"] == r[5] and got[r[0]]["__found"] == r[6] for r in rows if r[0] in got)
+
+
+def test_run_leaves_the_last_stage_only(spark):
+    from sortruns.llm.common import ensure_checkpoint_dir
+
+    root = Path(re.sub("^file:/*", "/", ensure_checkpoint_dir(spark)))
+    before = set(root.glob("pipeline-*"))
+    cp.run(spark, D).count()
+    (folder,) = set(root.glob("pipeline-*")) - before
+    assert [f.name for f in folder.iterdir()] == [cp.STAGES[-1][0]]
