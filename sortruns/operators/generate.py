@@ -6,18 +6,23 @@ plan is exchange by stream, local sort, and one Arrow operator; filters and proj
 
 from __future__ import annotations
 
+import itertools
+import math
+import sys
 from collections.abc import Iterator
-from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
 from ..config import METHODS, SEGMENTS, RunConfig
-from .heaps import UP, dual_heap, dual_heap_batched, single_heap, single_heap_batched
+from ..functions.keys import MOST, distance_key
+from .arrays import generator
+from .heaps import UP, Edge, Falling, dual_heap, single_heap
 
 #: Records in an Arrow batch of output.
 OUT = 10_000
@@ -27,44 +32,200 @@ def _stream_seed(cfg: RunConfig, sorter: int) -> int:
     return cfg.seed * 1_000_003 + sorter
 
 
-def released(stream: Iterator, cfg: RunConfig, method: str, sorter: int) -> Iterator[tuple]:
-    """(run, segment rank, position, key, row) of one stream."""
-    if cfg.release_batch > 1:
-        rows = list(stream)  # the batch form works on arrays of keys
-        keys = np.array([k for k, _ in rows])
-        if method == "single_heap":
-            run, order = single_heap_batched(keys, cfg.memory, cfg.release_batch)
-            segment = np.full(len(run), UP)
-        else:
-            run, segment, order = dual_heap_batched(keys, cfg.memory, cfg.release_batch)
-        count: dict[tuple, int] = {}
-        for r, s, i in zip(run.tolist(), segment.tolist(), order.tolist(), strict=True):
-            position = count.get((r, s), 0)
-            count[r, s] = position + 1
-            yield r, s, position, *rows[i]
-    elif method == "single_heap":
-        yield from single_heap(stream, cfg.memory)
+#: Floats in order: the least, infinities, NaN after all numbers, and room for nulls at both ends.
+_NAN, _INF = sys.float_info.max, math.nextafter(sys.float_info.max, 0)
+
+
+def _nulls(cfg: RunConfig, kind: T.DataType):
+    """What a null key is in the wanted order, falling or not."""
+    sign = -1 if cfg.nulls == "first" else 1
+    if isinstance(kind, (T.FloatType, T.DoubleType)):
+        return sign * math.inf
+    return sign * MOST if isinstance(kind, T.NumericType) else Edge(sign)
+
+
+def _ordered(key, cfg: RunConfig, kind: T.DataType):
+    """A key as the heaps order it: falling keys reversed, nulls at their end, NaN after all numbers."""
+    if key is None:
+        return _nulls(cfg, kind)
+    if isinstance(kind, T.NumericType):
+        if isinstance(key, float) and not -_INF < key < _INF:
+            key = _NAN if key != key else math.copysign(_INF, key)
+        return key if cfg.ascending else -key
+    if isinstance(key, dict):
+        key = tuple(key.values())
+    return key if cfg.ascending else Falling(key)
+
+
+def _by_record(sorter: int, batches: Iterator[pa.RecordBatch], cfg: RunConfig, method: str, kind: T.DataType, schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    rows = itertools.chain.from_iterable(zip(*(c.to_pylist() for c in b.columns), strict=True) for b in batches)
+    plain = cfg.ascending and isinstance(kind, T.IntegralType)
+    stream = ((r[2] if plain and r[2] is not None else _ordered(r[2], cfg, kind), r) for r in rows)
+    made = single_heap(stream, cfg.memory) if method == "single_heap" else dual_heap(stream, cfg, _stream_seed(cfg, sorter))
+    while out := [(sorter, run, SEGMENTS[segment], segment, position, row[2], row[1], *row[3:]) for run, segment, position, _, row in itertools.islice(made, OUT)]:
+        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+
+
+def integers(key: pa.Array) -> pa.Array:
+    return (key.cast(pa.int32()) if pa.types.is_date32(key.type) else key).cast(pa.int64())
+
+
+def numeric(key: pa.Array, cfg: RunConfig) -> np.ndarray:
+    """Keys as integers or floats whose order is the wanted one."""
+    sign = 1 if cfg.ascending else -1
+    if pa.types.is_floating(key.type):
+        k = key.to_numpy(zero_copy_only=False).astype(float)
+        k = sign * np.where(np.isnan(k), _NAN, np.where(np.isinf(k), np.copysign(_INF, k), k))
     else:
-        yield from dual_heap(stream, cfg, _stream_seed(cfg, sorter))
+        k = sign * pc.fill_null(integers(key), 0).to_numpy()
+    if key.null_count:
+        k[pc.is_null(key).to_numpy(zero_copy_only=False)] = _nulls(cfg, T.DoubleType() if k.dtype == float else T.LongType())
+    return k
+
+
+def _by_batch(sorter: int, batches: Iterator[pa.RecordBatch], cfg: RunConfig, method: str, schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    """Rows that the generator holds stay in one table, which is rebuilt when most of it has left."""
+    made = generator(method, cfg, _stream_seed(cfg, sorter))
+    table, serials, count, left = None, np.empty(0, np.int64), 0, 0
+
+    def rows(pieces) -> Iterator[pa.RecordBatch]:
+        nonlocal left
+        for run, segment, position, _, ids in pieces:
+            got, n = table.take(pa.array(np.searchsorted(serials, ids))), len(ids)
+            fixed = [np.full(n, sorter, np.int32), np.full(n, run, np.int32), np.full(n, SEGMENTS[segment]), np.full(n, segment, np.int8), np.arange(position, position + n)]
+            columns = [*(pa.array(x, f.type) for x, f in zip(fixed, schema, strict=False)), *(got[c].combine_chunks() for c in (2, 1, *range(3, got.num_columns)))]
+            left += n
+            yield pa.RecordBatch.from_arrays([pa.concat_arrays(c.chunks) if isinstance(c, pa.ChunkedArray) else c for c in columns], schema=schema)
+
+    def packed(batches) -> Iterator[pa.RecordBatch]:
+        held, n = [], 0
+        for b in batches:
+            held.append(b)
+            n += b.num_rows
+            if n >= OUT:
+                yield from pa.Table.from_batches(held, schema).combine_chunks().to_batches()
+                held, n = [], 0
+        if held:
+            yield from pa.Table.from_batches(held, schema).combine_chunks().to_batches()
+
+    def all_rows() -> Iterator[pa.RecordBatch]:
+        nonlocal table, serials, count, left
+        for b in batches:
+            new = np.arange(count, count + b.num_rows)
+            count += b.num_rows
+            part = pa.Table.from_batches([b])
+            table = part if table is None else pa.concat_tables([table, part])
+            serials = np.concatenate([serials, new])
+            yield from rows(made.feed(numeric(b[2], cfg), new))
+            if left > len(serials) // 2:
+                serials, old = np.sort(made.live()), serials
+                table, left = table.take(pa.array(np.searchsorted(old, serials))).combine_chunks(), 0
+        yield from rows(made.finish())
+
+    yield from packed(all_rows())
+
+
+def order_of(key: pa.Array, arrival: np.ndarray, nulls: str = "first") -> np.ndarray:
+    """The order of keys, ties by arrival. Sorted pieces in a row are merged, not sorted anew: the sort looks for
+    them, so k pieces of n records cost n log k."""
+    if key.null_count and key.null_count < len(key):
+        none = pc.is_null(key).to_numpy(zero_copy_only=False)
+        ends = [np.flatnonzero(none)[np.argsort(arrival[none], kind="stable")], np.flatnonzero(~none)[order_of(key.drop_null(), arrival[~none])]]
+        return np.concatenate(ends if nulls == "first" else ends[::-1])
+    if key.null_count:
+        return np.argsort(arrival, kind="stable")
+    if pa.types.is_integer(key.type) or pa.types.is_temporal(key.type) or pa.types.is_floating(key.type):
+        k = key.to_numpy(zero_copy_only=False) if pa.types.is_floating(key.type) else integers(key).to_numpy()
+        order = np.argsort(k, kind="stable")
+        k, a = k[order], arrival[order]
+        tied = np.r_[False, k[1:] == k[:-1]]
+        if (tied[1:] & (a[1:] < a[:-1])).any():
+            group = np.cumsum(~tied)
+            some = np.flatnonzero(tied | np.r_[tied[1:], False])
+            order[some] = order[some][np.lexsort((a[some], group[some]))]
+        return order
+    keys = [tuple(k.values()) if isinstance(k, dict) else k for k in key.to_pylist()]
+    return np.array(sorted(range(len(keys)), key=list(zip(keys, arrival.tolist(), strict=True)).__getitem__), np.int64)
+
 
+def _as_run(b: pa.RecordBatch, run, position, schema: pa.Schema) -> pa.RecordBatch:
+    n = b.num_rows
+    fixed = [pa.array(np.broadcast_to(run, n).astype(np.int32)), pa.array([SEGMENTS[UP]] * n, pa.string()), pa.array(np.full(n, UP, np.int8)), pa.array(np.asarray(position, np.int64))]
+    return pa.RecordBatch.from_arrays([b[0], *fixed, b[2], b[1], *b.columns[3:]], schema=schema)
 
-def _task(batches: Iterator[pa.RecordBatch], cfg: RunConfig, method: str, schema: pa.Schema, configs: dict[int, tuple[RunConfig, str]] | None) -> Iterator[pa.RecordBatch]:
-    def rows() -> Iterator[tuple]:
-        for batch in batches:
-            yield from zip(*(c.to_pylist() for c in batch.columns), strict=True)
 
-    out: list[tuple] = []
-    for sorter, own in groupby(rows(), key=lambda r: r[0]):
+def _chunks(batches: Iterator[pa.RecordBatch], cfg: RunConfig, schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    """Load, sort, store: every run is one memory load, by arrival, which has to count from 0 in each stream."""
+
+    def finish(held: list[pa.RecordBatch], run: int) -> pa.RecordBatch:
+        b = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+        b = b.take(pa.array(order_of(b[2], b[1].to_numpy(), cfg.nulls)))
+        return _as_run(b, run, np.arange(b.num_rows), schema)
+
+    held, last = [], 0
+    for b in batches:
+        run = b[1].to_numpy() // cfg.memory
+        ends = [0, *(np.flatnonzero(run[1:] != run[:-1]) + 1).tolist(), b.num_rows]
+        for x, y in zip(ends, ends[1:], strict=False):
+            if held and run[x] != last:
+                yield finish(held, last)
+                held = []
+            last = int(run[x])
+            held.append(b.slice(x, y - x))
+    if held:
+        yield finish(held, last)
+
+
+def _natural(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    """Maximal rising pieces of the stream as it arrives; only the last key and position are held. Nulls are
+    before all keys."""
+    last, run, position = None, 0, -1
+    for b in batches:
+        key = b[2]
+        before = pa.concat_arrays([key.slice(0, 1) if last is None else last, key.slice(0, len(key) - 1)])
+        falls = _falls(before, key)
+        if last is None:
+            falls[0] = False
+        runs = run + np.cumsum(falls)
+        at = np.arange(len(key))
+        begin = np.maximum.accumulate(np.where(falls, at, -1))
+        places = np.where(begin < 0, position + 1 + at, at - begin)
+        yield _as_run(b, runs, places, schema)
+        last, run, position = key.slice(len(key) - 1, 1), int(runs[-1]), int(places[-1])
+
+
+def _falls(before: pa.Array, key: pa.Array) -> np.ndarray:
+    if pa.types.is_struct(key.type):
+        x, y = before.to_pylist(), key.to_pylist()
+        return np.array([a is not None and (b is None or tuple(a.values()) > tuple(b.values())) for a, b in zip(x, y, strict=True)], bool)
+    down = pc.fill_null(pc.greater(before, key), False).to_numpy(zero_copy_only=False).copy()
+    return down | (pc.is_null(key).to_numpy(zero_copy_only=False) & ~pc.is_null(before).to_numpy(zero_copy_only=False))
+
+
+def _streams(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, Iterator[pa.RecordBatch]]]:
+    """The rows of each stream, batch by batch; a stream has to be used up before the next."""
+
+    def pieces() -> Iterator[tuple[int, pa.RecordBatch]]:
+        for b in batches:
+            sorter = b[0].to_numpy()
+            ends = [0, *(np.flatnonzero(sorter[1:] != sorter[:-1]) + 1).tolist(), b.num_rows]
+            yield from ((int(sorter[x]), b.slice(x, y - x)) for x, y in zip(ends, ends[1:], strict=False) if y > x)
+
+    for sorter, own in itertools.groupby(pieces(), key=lambda p: p[0]):
+        yield sorter, (b for _, b in own)
+
+
+def _task(batches: Iterator[pa.RecordBatch], cfg: RunConfig, method: str, kind: T.DataType, schema: pa.Schema, configs: dict[int, tuple[RunConfig, str]] | None) -> Iterator[pa.RecordBatch]:
+    for sorter, own in _streams(batches):
         c, m = configs[sorter] if configs else (cfg, method)
-        turn = not c.ascending
-        stream = ((-r[2] if turn else r[2], (r[1], *r[3:])) for r in own)
-        for run, segment, position, key, row in released(stream, c, m, sorter):
-            out.append((sorter, run, SEGMENTS[segment], segment, position, -key if turn else key, *row))
-            if len(out) == OUT:
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
-                out = []
-    if out:
-        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+        if m == "chunk_sort":
+            yield from _chunks(own, c, schema)
+        elif m == "natural":
+            yield from _natural(own, schema)
+        elif c.release_batch > 1:
+            yield from _by_batch(sorter, own, c, m, schema)
+        else:
+            yield from _by_record(sorter, own, c, m, kind, schema)
 
 
 def generate_runs(df: DataFrame, cfg: RunConfig, method: str = "dual_heap", payload: list[str] | None = None, configs: dict[int, tuple[RunConfig, str]] | None = None, presplit: bool = False) -> DataFrame:
@@ -73,7 +234,8 @@ def generate_runs(df: DataFrame, cfg: RunConfig, method: str = "dual_heap", payl
     presplit says that each partition of df already holds whole streams in order of arrival, as a scan
     of ordered files or `scaled` does; then nothing is exchanged or sorted. configs may give each
     stream its own configuration and method. Output: sorter_id, run_id, segment, seg_rank, seg_pos, key,
-    arrival and payload.
+    arrival and payload. Null keys come first or last as the configuration says, NaN after all numbers. With
+    release_batch over 1 keys have to be numbers, dates or timestamps.
     """
     if method not in METHODS:
         raise ValueError(f"{method!r} is none of {METHODS}")
@@ -81,12 +243,17 @@ def generate_runs(df: DataFrame, cfg: RunConfig, method: str = "dual_heap", payl
     if "sorter_id" not in df.columns:
         df = df.withColumn("sorter_id", F.lit(0))
     df = df.select(F.col("sorter_id").cast("int").alias("sorter_id"), F.col("arrival").cast("long").alias("arrival"), "key", *payload)
-    if df.schema["key"].dataType == T.StringType() and (cfg.release == "min_distance" or not cfg.ascending):
-        raise TypeError("this configuration needs a numeric key")
-    if method == "chunk_sort":
-        return chunk_runs(df, cfg.memory, payload)
-    if method == "natural":
-        return natural_runs(df, payload)
+    kind = df.schema["key"].dataType
+    used = [(cfg, method)] if configs is None else list(configs.values())
+    for c, m in used:
+        if c.release == "min_distance" and m == "dual_heap":
+            distance_key(df, "key")
+        if m in ("chunk_sort", "natural") and not c.ascending:
+            raise ValueError(f"{m} makes rising runs only; give it the negated key")
+        if c.release_batch > 1 and not isinstance(kind, (T.IntegralType, T.FloatType, T.DoubleType, T.DateType, T.TimestampType, T.TimestampNTZType)):
+            raise TypeError("batches are released by arrays of numbers; text keys need release_batch 1")
+        if c.release_batch > 1 and m == "dual_heap" and not c.separation:
+            raise ValueError("separation can't be left out where batches are released")
     n = df.sparkSession.conf.get("spark.sql.shuffle.partitions")
     if not presplit:
         df = df.repartition(int(n), "sorter_id").sortWithinPartitions("sorter_id", "arrival")
@@ -94,25 +261,7 @@ def generate_runs(df: DataFrame, cfg: RunConfig, method: str = "dual_heap", payl
     fields += [df.schema["key"], df.schema["arrival"], *(df.schema[c] for c in payload)]
     out = T.StructType(fields)
     arrow = to_arrow_schema(out)
-    return df.mapInArrow(lambda it: _task(it, cfg, method, arrow, configs), out)
-
-
-def _as_runs(df: DataFrame, payload: list[str]) -> DataFrame:
-    w = Window.partitionBy("sorter_id", "run_id").orderBy("key", "arrival")
-    df = df.withColumn("seg_pos", (F.row_number().over(w) - 1).cast("long"))
-    return df.select("sorter_id", "run_id", F.lit("up").alias("segment"), F.lit(UP).cast("byte").alias("seg_rank"), "seg_pos", "key", "arrival", *payload)
-
-
-def chunk_runs(df: DataFrame, memory: int, payload: list[str]) -> DataFrame:
-    """Load, sort, store: every run is one memory load. arrival has to count from 0 in each stream."""
-    return _as_runs(df.withColumn("run_id", F.floor(F.col("arrival") / memory).cast("int")), payload)
-
-
-def natural_runs(df: DataFrame, payload: list[str]) -> DataFrame:
-    """Maximal rising pieces of the stream as it arrives."""
-    w = Window.partitionBy("sorter_id").orderBy("arrival")
-    falls = F.when(F.lag("key").over(w) > F.col("key"), 1).otherwise(0)
-    return _as_runs(df.withColumn("falls", falls).withColumn("run_id", F.sum("falls").over(w).cast("int")).drop("falls"), payload)
+    return df.mapInArrow(lambda it: _task(it, cfg, method, kind, arrow, configs), out)
 
 
 def with_out_pos(runs: DataFrame) -> DataFrame:

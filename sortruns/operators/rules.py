@@ -15,12 +15,15 @@ from typing import Any
 
 class LookAhead:
     """FIFO of the next records. `take` gives the oldest with the sample that the placement rules judge
-    it by: all records held at that moment, itself included."""
+    it by: all records held at that moment, itself included. Keys without a mean, such as texts, are judged by
+    the sample's lower median, in their own order."""
 
-    def __init__(self, stream: Iterator[tuple[Any, Any]], size: int, value: Callable[[Any], float], median: bool):
-        self.stream, self.value = stream, value
+    def __init__(self, stream: Iterator[tuple[Any, Any]], size: int, median: bool, is_number: Callable[[Any], bool]):
+        self.stream = stream
         self.held: deque = deque()
         self.sum, self.ordered = 0, [] if median else None
+        self.numbers: bool | None = None
+        self.is_number = is_number
         self.size = max(size, 1)
         for _ in range(self.size):
             self._read()
@@ -28,24 +31,33 @@ class LookAhead:
     def _read(self) -> None:
         record = next(self.stream, None)
         if record is not None:
-            v = self.value(record[0])
-            self.held.append((record, v))
-            self.sum += v
-            if self.ordered is not None:
+            v = record[0]
+            if self.numbers is None:
+                self.numbers = self.is_number(v)
+                if not self.numbers:
+                    self.ordered = []
+            self.held.append(record)
+            if self.ordered is None:
+                self.sum += v
+            else:
                 insort(self.ordered, v)
 
-    def take(self) -> tuple[Any, float, float] | None:
-        """Record, its value, and the sample's mean (or median); None at the end of the input."""
+    def take(self) -> tuple[Any, Any, Any] | None:
+        """Record, its key, and the sample's mean (or median); None at the end of the input."""
         if not self.held:
             return None
         n = len(self.held)
         if self.ordered is None:
             centre = self.sum / n
-        else:
+        elif self.numbers:
             centre = (self.ordered[(n - 1) // 2] + self.ordered[n // 2]) / 2
-        record, v = self.held.popleft()
-        self.sum -= v
-        if self.ordered is not None:
+        else:
+            centre = self.ordered[(n - 1) // 2]
+        record = self.held.popleft()
+        v = record[0]
+        if self.ordered is None:
+            self.sum -= v
+        else:
             self.ordered.pop(bisect_left(self.ordered, v))
         self._read()
         return record, v, centre
