@@ -1,11 +1,23 @@
-"""Merging runs: a tree with bounded fan-in, one shot, by concatenation, by key range, smallest first."""
+"""Merging runs: a tree with bounded fan-in, one shot, by concatenation, by key range, smallest first, and as a join.
+
+Runs are dealt out by ranges of keys, where each of them is a sorted piece, and every task merges the pieces of its
+slice in memory. What a merge costs depends on how many runs there are; nothing is sorted again.
+"""
 
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
+
+from .generate import order_of, with_out_pos
 
 
 def plan_merge(runs: int, fan_in: int | None = 10) -> list[list[list[int]]]:
@@ -48,14 +60,60 @@ def merge_cost(runs: int, fan_in: int | None, records: int) -> dict[str, int]:
     return {"passes": passes, "moved": records * passes, "opens": opens}
 
 
-def merge_level(runs: DataFrame, fan_in: int) -> DataFrame:
-    """One pass: runs r with equal r div fan_in become one. Rows come sorted inside their partition.
+def _collected(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
+    held = [b for b in batches if b.num_rows]
+    return pa.Table.from_batches(held).combine_chunks() if held else None
+
+
+def _emitted(table: pa.Table, extra: dict[str, pa.Array], schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    for name, column in extra.items():
+        table = table.append_column(name, column)
+    yield from table.select(schema.names).cast(schema).to_batches(max_chunksize=10_000)
 
-    The merge of a group is the local sort above the exchange; its input are sorted pieces.
+
+def _merge_groups(batches: Iterator[pa.RecordBatch], groups: list[str], nulls: str, into: pa.Schema, sliced: bool) -> Iterator[pa.RecordBatch]:
+    """Merge the sorted pieces of each group of a partition, whose records number `__nth` in order.
+
+    Pieces of a run come one after the other, so a sort that looks for sorted pieces merges all of a group
+    at once. Groups hold at most what their slice of the key range does.
+    """
+    table = _collected(batches)
+    if table is None:
+        return
+    column = lambda c: pa.concat_arrays(table[c].chunks)
+    number = [column(c).to_numpy() for c in groups]
+    by = np.lexsort(number[::-1]) if number else np.arange(table.num_rows)
+    new = np.zeros(len(by), bool)
+    for x in number:
+        new[1:] |= x[by][1:] != x[by][:-1]
+    ends = [0, *np.flatnonzero(new).tolist(), len(by)]
+    key, arrival = column("key"), column("arrival").to_numpy()
+    order, nth = [], []
+    for x, y in zip(ends, ends[1:], strict=False):
+        at = by[x:y]
+        order.append(at[order_of(key.take(pa.array(at)), arrival[at], nulls)])
+        nth.append(np.arange(y - x))
+    table = table.take(pa.array(np.concatenate(order)))
+    extra = {"__nth": pa.array(np.concatenate(nth))}
+    if sliced:
+        extra["slice"] = pa.array(np.full(table.num_rows, TaskContext.get().partitionId(), np.int32))
+    yield from _emitted(table, extra, into)
+
+
+def merge_level(runs: DataFrame, fan_in: int, partitions: int | None = None, nulls: str = "first") -> DataFrame:
+    """One pass: runs r with equal r div fan_in become one, in each slice of the key range by itself.
+
+    The first pass deals the runs out by ranges of (key, arrival) and names the slices; later ones send each
+    slice to a task whole. Records are moved once a pass and merged, not sorted: there is no sort in the plan.
     """
     rows = runs.withColumn("run_id", F.floor(F.col("run_id") / fan_in).cast("int"))
-    n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return rows.repartition(n, "sorter_id", "run_id").sortWithinPartitions("sorter_id", "run_id", "key", "arrival")
+    n = partitions or int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    first = "slice" not in rows.columns
+    rows = rows.repartitionByRange(n, "key", "arrival") if first else rows.drop("__nth").repartition(n, "slice")
+    out = T.StructType([*rows.schema.fields, T.StructField("__nth", T.LongType()), *([T.StructField("slice", T.IntegerType())] if first else [])])
+    into = to_arrow_schema(out)
+    groups = ["run_id"] if first else ["slice", "run_id"]
+    return rows.mapInArrow(lambda it: _merge_groups(it, groups, nulls, into, first), out)
 
 
 def numbered(runs: DataFrame) -> DataFrame:
@@ -70,22 +128,60 @@ def _few(ids: DataFrame, limit: int = 1_000_000) -> bool:
     return ids.limit(limit + 1).count() <= limit
 
 
-def merge_tree(runs: DataFrame, fan_in: int | None = 10, distinct: bool = False) -> tuple[DataFrame, int]:
+def merge_tree(runs: DataFrame, fan_in: int | None = 10, distinct: bool = False, partitions: int | None = None, nulls: str = "first") -> tuple[DataFrame, int]:
     """All runs merged to one, level by level, and the number of passes.
 
     Each level is cut off by a checkpoint in the session's shared folder if there is one. The result has the
-    global position `pos`. distinct keeps the first arrival of each key.
+    global position `pos`. A single run is only read, segment by segment. distinct keeps the first arrival of each key.
     """
     count = runs.select("sorter_id", "run_id").distinct().count()
-    rows = numbered(runs)
-    passes = 0
+    if count <= 1 and not distinct:
+        return with_out_pos(runs).withColumnRenamed("out_pos", "pos").withColumns({"sorter_id": F.lit(0), "run_id": F.lit(0)}), 0
+    rows, passes = numbered(runs), 0
     while count > 1:
         f = fan_in or count
-        rows = merge_level(rows, f)
-        if runs.sparkSession.sparkContext.getCheckpointDir() and -(-count // f) > 1:
-            rows = rows.checkpoint()
+        rows = kept(merge_level(rows, f, partitions, nulls))
         count, passes = -(-count // f), passes + 1
-    return with_pos(unique(rows) if distinct else rows), passes
+    if distinct:
+        return with_pos(unique(rows.drop("slice", "__nth"))), passes
+    return positioned(rows), passes
+
+
+def kept(rows: DataFrame) -> DataFrame:
+    return rows.checkpoint() if rows.sparkSession.sparkContext.getCheckpointDir() else rows
+
+
+def positioned(rows: DataFrame) -> DataFrame:
+    """Merged slices with the global position: counts of slices give each its first one."""
+    counts = rows.groupBy("slice").agg(F.count(F.lit(1)).alias("__n"))
+    before = Window.orderBy("slice").rowsBetween(Window.unboundedPreceding, -1)  # over one row per slice
+    counts = counts.select("slice", F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__start"))
+    return rows.join(F.broadcast(counts), "slice").withColumn("pos", F.col("__start") + F.col("__nth")).drop("slice", "__nth", "__start")
+
+
+def merge_by_plan(runs: DataFrame, steps: list[tuple[list[int], int]], partitions: int | None = None) -> DataFrame:
+    """Merges as planned by plan_smallest_first over numbered(runs): each step moves the records of its inputs only.
+
+    Steps of one depth run as one job; rows of runs that wait aren't touched.
+    """
+    if not steps:
+        return merge_tree(runs, 2, partitions=partitions)[0]
+    rows, depth = numbered(runs), {}
+    for inputs, out in steps:
+        depth[out] = 1 + max(depth.get(i, 0) for i in inputs)
+    n = partitions or int(runs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    fields = rows.schema
+    ranged = rows.repartitionByRange(n, "key", "arrival").withColumn("slice", F.spark_partition_id())
+    rows = kept(ranged.withColumn("__nth", F.monotonically_increasing_id()))
+    for level in range(1, max(depth.values(), default=0) + 1):
+        target = {i: out for inputs, out in steps if depth[out] == level for i in inputs}
+        names = runs.sparkSession.createDataFrame(list(target.items()), "run_id int, into int")
+        joined = rows.join(F.broadcast(names), "run_id").withColumn("run_id", F.col("into")).drop("into", "__nth").select(*fields.names, "slice")
+        schema = T.StructType([*joined.schema.fields, T.StructField("__nth", T.LongType())])
+        into = to_arrow_schema(schema)
+        done = joined.repartition(n, "slice").mapInArrow(lambda it, into=into: _merge_groups(it, ["slice", "run_id"], "first", into, False), schema)
+        rows = kept(rows.join(F.broadcast(names), "run_id", "left_anti").select(done.columns).unionByName(done))
+    return positioned(rows)
 
 
 def unique(rows: DataFrame) -> DataFrame:
@@ -109,9 +205,57 @@ def with_pos(rows: DataFrame, partitions: int | None = None) -> DataFrame:
     return ranged.join(F.broadcast(counts), "__part").withColumn("pos", F.col("__start") + F.col("__nth")).drop("__part", "__nth", "__n", "__start")
 
 
-def range_merge(runs: DataFrame, partitions: int) -> DataFrame:
-    """Every task merges its range of keys of all runs: one exchange, whatever the number of runs."""
-    return with_pos(runs, partitions)
+def range_merge(runs: DataFrame, partitions: int | None = None, nulls: str = "first") -> DataFrame:
+    """Every task merges its range of keys of all runs: one exchange, whatever the number of runs, and no sort.
+
+    A task holds one slice; choose so many partitions that a slice fits.
+    """
+    rows = runs.withColumn("run_id", F.lit(0)) if "run_id" in runs.columns else runs.withColumn("run_id", F.lit(0).cast("int"))
+    return positioned(kept(merge_level(rows, 1, partitions, nulls))).drop("run_id")
+
+
+def merge_join(left: DataFrame, right: DataFrame, partitions: int | None = None) -> DataFrame:
+    """Inner join of runs on their keys by one merge: slices of both sides meet, each side's pieces are merged, and
+    equal keys are paired. Columns of the sides other than key must differ; null keys pair with nothing.
+
+    Neither side is sorted after its runs. The rows of one key meet in one task, as in any merge join.
+    """
+    n = partitions or int(left.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    fixed = {"sorter_id", "run_id", "segment", "seg_rank", "seg_pos", "key", "arrival"}
+    a, b = ([c for c in d.columns if c not in fixed] for d in (left, right))
+    both = left.select("key", "arrival", F.lit(0).alias("side"), *a).unionByName(right.select("key", "arrival", F.lit(1).alias("side"), *b), allowMissingColumns=True)
+    both = both.where("key IS NOT NULL")
+    out = T.StructType([both.schema["key"], *(left.schema[c] for c in a), *(right.schema[c] for c in b)])
+    into = to_arrow_schema(out)
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = _collected(batches)
+        if table is None:
+            return
+        side = table["side"].to_numpy()
+        sides = []
+        for k in (0, 1):
+            t = table.filter(pa.array(side == k)).combine_chunks()
+            key = pa.concat_arrays(t["key"].chunks) if t.num_rows else t["key"].combine_chunks()
+            sides.append(t.take(pa.array(order_of(key, t["arrival"].to_numpy()))) if t.num_rows else t)
+        x, y = sides
+        if not x.num_rows or not y.num_rows:
+            return
+        code = pa.concat_arrays([*x["key"].chunks, *y["key"].chunks]).dictionary_encode()
+        kx, ky = code.indices.to_numpy()[: x.num_rows], code.indices.to_numpy()[x.num_rows :]
+        size = np.bincount(ky, minlength=len(code.dictionary))
+        begin = np.full(len(code.dictionary), 0)
+        first = np.flatnonzero(np.r_[True, ky[1:] != ky[:-1]])
+        begin[ky[first]] = first  # equal keys are neighbours
+        times = size[kx]
+        i = np.repeat(np.arange(len(kx)), times)
+        j = np.arange(len(i)) - np.repeat(np.cumsum(times) - times, times) + np.repeat(begin[kx], times)
+        for s in range(0, len(i), 100_000):
+            p, q = x.take(pa.array(i[s : s + 100_000])), y.take(pa.array(j[s : s + 100_000]))
+            columns = {"key": p["key"], **{c: p[c] for c in a}, **{c: q[c] for c in b}}
+            yield from pa.table(columns).cast(into).combine_chunks().to_batches()
+
+    return both.repartitionByRange(n, "key").mapInArrow(task, out)
 
 
 def directory_islands(runs: DataFrame) -> DataFrame:
@@ -123,12 +267,23 @@ def directory_islands(runs: DataFrame) -> DataFrame:
     return d.withColumn("island", F.sum("apart").over(w.rowsBetween(Window.unboundedPreceding, 0)).cast("int")).drop("apart")
 
 
-def concat_merge(runs: DataFrame) -> DataFrame:
-    """Islands are merged each by itself and appended; a run that overlaps no other is never compared."""
-    islands = directory_islands(runs)
-    starts = islands.groupBy("island").agg(F.sum("records").alias("n"))
-    w = Window.orderBy("island").rowsBetween(Window.unboundedPreceding, -1)
-    starts = starts.withColumn("start", F.coalesce(F.sum("n").over(w), F.lit(0))).drop("n")
-    place = islands.select("sorter_id", "run_id", "island").join(starts, "island")
-    nth = F.row_number().over(Window.partitionBy("island").orderBy("key", "arrival")) - 1
-    return runs.join(place, ["sorter_id", "run_id"]).withColumn("pos", F.col("start") + nth).drop("island", "start")
+def concat_merge(runs: DataFrame, partitions: int | None = None) -> DataFrame:
+    """Runs that overlap no other are appended without a comparison; the others are merged by ranges of keys, together.
+
+    Islands of overlapping runs lie apart, so a record's position is its place among all merged records and the
+    records of lone runs before its island, or the place in its own lone run after all records before it. Runs that
+    only touch count as overlapping; with null keys among the records all runs are merged.
+    """
+    runs = kept(runs)
+    if not runs.where("key IS NULL").isEmpty():
+        return range_merge(runs, partitions).withColumn("run_id", F.lit(0)).select(*runs.columns, "pos")
+    d = kept(directory_islands(runs)).withColumn("lone", F.count(F.lit(1)).over(Window.partitionBy("island")) == 1)
+    before = Window.orderBy("island").rowsBetween(Window.unboundedPreceding, -1)  # over islands only
+    sums = d.groupBy("island").agg(F.sum("records").alias("n"), F.sum(F.when(F.col("lone"), F.col("records")).otherwise(0)).alias("alone"))
+    sums = sums.select("island", *(F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"{c}_before") for c in ("n", "alone")))
+    place = kept(d.join(sums, "island").select("sorter_id", "run_id", "lone", "n_before", "alone_before"))
+    rows = with_out_pos(runs).join(F.broadcast(place) if _few(place) else place, ["sorter_id", "run_id"])
+    lone = rows.where("lone").withColumn("pos", F.col("n_before") + F.col("out_pos"))
+    merged = range_merge(rows.where("NOT lone").withColumn("__run", F.col("run_id")), partitions)
+    merged = merged.withColumns({"run_id": F.col("__run"), "pos": F.col("pos") + F.col("alone_before")})
+    return lone.select(*runs.columns, "pos").unionByName(merged.select(*runs.columns, "pos"))

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..config import RunConfig, named
 from ..operators.generate import generate_runs
-from ..operators.merge import concat_merge, range_merge
+from ..operators.merge import concat_merge, merge_join, range_merge
 
 
 def sorted_by_runs(df: DataFrame, memory: int, partitions: int = 8) -> DataFrame:
@@ -59,10 +59,8 @@ def sorted_by_runs_text(df: DataFrame, memory: int, partitions: int = 8) -> Data
 
 
 def join_by_runs(orders: DataFrame, lineitem: DataFrame, memory: int) -> DataFrame:
-    """Both sides of a merge join through run generation, then merged by key range and joined."""
-    left = generate_runs(orders.select(F.col("o_orderkey").alias("arrival"), F.col("o_custkey").alias("key"), "o_orderkey"), named("cfg3", memory), payload=["o_orderkey"])
+    """Both sides of a merge join through run generation, then joined by one merge of both sides' runs."""
+    left = generate_runs(orders.select(F.col("o_custkey").alias("arrival"), F.col("o_orderkey").alias("key"), F.col("o_custkey").alias("custkey")), named("cfg3", memory), payload=["custkey"])
     lines = lineitem.groupBy("l_orderkey").agg(F.count(F.lit(1)).alias("lines"))
     right = generate_runs(lines.select(F.col("l_orderkey").alias("arrival"), F.col("l_orderkey").alias("key"), "lines"), named("cfg3", memory), payload=["lines"])
-    a = left.select("o_orderkey", F.col("key").alias("custkey"))
-    b = right.select(F.col("key").alias("orderkey"), "lines")
-    return a.hint("merge").join(b, a["o_orderkey"] == b["orderkey"]).select("o_orderkey", "custkey", "lines")
+    return merge_join(left, right).withColumnRenamed("key", "o_orderkey").select("o_orderkey", "custkey", "lines")

@@ -7,6 +7,7 @@ import random
 
 import pytest
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from sortruns.config import RunConfig, named
 from sortruns.functions import arrival, keys, statistics
@@ -153,7 +154,7 @@ def test_timed_sorts_execute_their_merge_passes(spark, tmp_path):
     runs = generate_runs(scaled(spark, "reverse", 2400, 2), RunConfig(100), "chunk_sort")
     rows, count, passes = merge_passes(runs, 3, str(tmp_path))
     assert count == 24 and passes == 3 and len(list(tmp_path.glob("pass-*"))) == 3
-    got = [r["key"] for r in rows.coalesce(1).collect()]
+    got = [r["key"] for r in rows.orderBy("slice", "__nth").collect()]
     assert len(got) == 2400 and got == sorted(got) and rows.select("run_id").distinct().count() == 1
     for r in time_grid(spark, "mixed", [2000], [50], partitions=2):
         assert r["passes"] == merge_cost(r["runs"], 10, 2000)["passes"] and r["total_s"] > r["run_generation_s"]
@@ -169,3 +170,116 @@ def test_timed_sorts_follow_the_tables(spark):
     assert {r["sections"] for r in rows} == {2, 10, 50, 200, 600}
     fans = {r["fan_in"]: r for r in QUERIES["time_by_fan_in"](spark, str(DATA / "sf0.001")).collect()}
     assert fans[10]["passes"] == 3 and fans[400]["passes"] == 1 and fans[10]["opens"] == 400 + 40 + 4
+
+
+# --- nulls, falling keys, batches
+
+
+NULLS = {"long": [3, None, -4, 7, None, 3], "double": [1.5, None, math.nan, -2.0, math.inf, None], "string": ["b", None, "a", "", None, "é"], "date": ["2024-01-05", None, "1969-07-20", "2000-01-01", None, "2030-01-01"]}
+
+
+@pytest.mark.parametrize("kind", sorted(NULLS))
+@pytest.mark.parametrize("ascending", [True, False])
+@pytest.mark.parametrize("nulls", ["first", "last"])
+@pytest.mark.parametrize("batch", [1, 4])
+def test_null_and_falling_keys(spark, kind, ascending, nulls, batch):
+    values = [v for v in NULLS[kind] for _ in range(6)]
+    random.Random(3).shuffle(values)
+    rows = spark.createDataFrame([(i, None if v is None else str(v)) for i, v in enumerate(values)], "arrival long, v string").select("arrival", F.col("v").cast(kind).alias("key"))
+    order = {(True, "first"): "asc_nulls_first", (True, "last"): "asc_nulls_last", (False, "first"): "desc_nulls_first", (False, "last"): "desc_nulls_last"}[ascending, nulls]
+    want = {r["arrival"]: i for i, r in enumerate(rows.orderBy(getattr(F.col("key"), order)(), "arrival").collect())}
+    same = {r["arrival"]: repr(r["key"]) for r in rows.collect()}
+    for method in ("single_heap", "dual_heap"):
+        cfg = RunConfig(9, buffer_share=0.3, ascending=ascending, nulls=nulls, release_batch=batch)
+        if kind == "string" and batch > 1:
+            with pytest.raises(TypeError):
+                generate_runs(rows, cfg, method)
+            continue
+        got = with_out_pos(generate_runs(rows, cfg, method)).orderBy("run_id", "out_pos").collect()
+        assert sorted(r["arrival"] for r in got) == list(range(len(values)))
+        for a, b in zip(got, got[1:], strict=False):
+            assert a["run_id"] != b["run_id"] or same[a["arrival"]] == same[b["arrival"]] or want[a["arrival"]] < want[b["arrival"]]
+
+
+@pytest.mark.parametrize("method", ["chunk_sort", "natural"])
+def test_simple_runs_of_null_and_text_keys(spark, method):
+    rows = spark.createDataFrame([(i, k) for i, k in enumerate(["b", None, "a", "c", "c", None, "d"])], "arrival long, key string")
+    got = [(r["run_id"], r["seg_pos"], r["key"]) for r in generate_runs(rows, RunConfig(3), method).orderBy("run_id", "seg_pos").collect()]
+    assert got == ([(0, 0, None), (0, 1, "a"), (0, 2, "b"), (1, 0, None), (1, 1, "c"), (1, 2, "c"), (2, 0, "d")] if method == "chunk_sort" else [(0, 0, "b"), (1, 0, None), (1, 1, "a"), (1, 2, "c"), (1, 3, "c"), (2, 0, None), (2, 1, "d")])
+
+
+def test_batch_generators_hold_bounded_memory():
+    """A stream a thousand times the memory, and the rows that its task keeps."""
+    import pyarrow as pa
+
+    from sortruns.operators import generate
+
+    cfg, seen = RunConfig(300, buffer_share=0.1, release_batch=30), []
+    schema = pa.schema([("sorter_id", pa.int32()), ("run_id", pa.int32()), ("segment", pa.string()), ("seg_rank", pa.int8()), ("seg_pos", pa.int64()), ("key", pa.int64()), ("arrival", pa.int64()), ("note", pa.string())])
+    rng = random.Random(1)
+
+    def batches():
+        for at in range(0, 300_000, 1000):
+            seen.append(pa.total_allocated_bytes())
+            yield pa.RecordBatch.from_pydict({"sorter_id": pa.array([0] * 1000, pa.int32()), "arrival": list(range(at, at + 1000)), "key": [rng.randrange(10**9) for _ in range(1000)], "note": ["x" * 100] * 1000})
+
+    count = sum(b.num_rows for b in generate._task(batches(), cfg, "dual_heap", T.LongType(), schema, None))
+    assert count == 300_000 and max(seen[20:]) - seen[0] < 8 << 20  # all rows would take 40 MB
+
+
+# --- merging of the runs as they are
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_merging_sorts_nothing_above_the_runs(spark, tmp_path):
+    merge.numbered(generate_runs(random_rows(spark), RunConfig(50))).write.parquet(str(tmp_path / "runs"))
+    runs = spark.read.parquet(str(tmp_path / "runs"))
+    for made in (merge.merge_level(runs, 10), merge.merge_level(runs, 1)):
+        assert " Sort " not in plan_of(made).replace("+-", "  ") and "MapInArrow" in plan_of(made)
+    left, right = (runs.select("key", "arrival", F.col("run_id").alias(n)) for n in ("x", "y"))
+    assert " Sort " not in plan_of(merge.merge_join(left, right))
+
+
+@pytest.mark.parametrize("kind", ["long", "string", "double", "timestamp"])
+def test_range_merge_of_all_kinds_of_keys(spark, kind):
+    rows = random_rows(spark).withColumn("key", F.when(F.col("key") % 50 > 0, F.col("key")).cast("timestamp" if kind == "timestamp" else kind))
+    runs = generate_runs(rows, RunConfig(60, placement="median"), payload=["sorter_id"][:0])
+    got = [(r["pos"], r["key"], r["arrival"]) for r in merge.range_merge(runs, 5).orderBy("pos").collect()]
+    assert got == [(i, r["key"], r["arrival"]) for i, r in enumerate(rows.orderBy("key", "arrival").collect())]
+
+
+@pytest.mark.parametrize("fan_in", [2, 3, 10])
+def test_shortest_first_plans_are_executed(spark, fan_in):
+    rows = random_rows(spark)
+    runs = generate_runs(rows, RunConfig(40))
+    ids = merge.numbered(runs)
+    lengths = [r["count"] for r in ids.groupBy("run_id").count().orderBy("run_id").collect()]
+    steps, moved = merge.plan_smallest_first(lengths, fan_in)
+    got = [(r["pos"], r["key"], r["arrival"]) for r in merge.merge_by_plan(runs, steps, 3).orderBy("pos").collect()]
+    assert got == [(i, r["key"], r["arrival"]) for i, r in enumerate(rows.orderBy("key", "arrival").collect())]
+    assert moved <= merge.merge_cost(len(lengths), fan_in, sum(lengths))["moved"]
+
+
+def test_merge_join_pairs_equal_keys(spark):
+    a = spark.createDataFrame([(i, None if i == 3 else i % 7, f"a{i}") for i in range(60)], "arrival long, key long, x string")
+    b = spark.createDataFrame([(i, None if i == 5 else i % 11, f"b{i}") for i in range(40)], "arrival long, key long, y string")
+    left, right = generate_runs(a, RunConfig(8), payload=["x"]), generate_runs(b, RunConfig(8), payload=["y"])
+    got = sorted(tuple(r) for r in merge.merge_join(left, right, 3).collect())
+    assert got == sorted(tuple(r) for r in a.join(b, "key").select("key", "x", "y").collect())
+    assert merge.merge_join(left, right.limit(0), 3).count() == 0
+    text = merge.merge_join(left.withColumn("key", F.col("key").cast("string")), right.withColumn("key", F.col("key").cast("string")), 3)
+    assert text.count() == len(got)
+
+
+def test_concatenation_of_lone_and_overlapping_runs(spark):
+    spans = [(0, 100), (200, 300), (250, 350), (340, 400), (500, 600), (600, 650), (900, 901)]
+    rows = spark.createDataFrame([(i, j, k) for i, (x, y) in enumerate(spans) for j, k in enumerate(range(x, y, 1 + i))], "sorter_id int, arrival long, key long")
+    rows = rows.withColumn("arrival", F.col("arrival") * 10 + F.col("sorter_id"))
+    got = [(r["pos"], r["key"], r["arrival"]) for r in merge.concat_merge(generate_runs(rows, RunConfig(30))).orderBy("pos").collect()]
+    assert got == [(i, r["key"], r["arrival"]) for i, r in enumerate(rows.orderBy("key", "arrival").collect())]
+    holes = rows.withColumn("key", F.when(F.col("key") % 9 > 0, F.col("key")))
+    got = [(r["pos"], r["key"], r["arrival"]) for r in merge.concat_merge(generate_runs(holes, RunConfig(30))).orderBy("pos").collect()]
+    assert got == [(i, r["key"], r["arrival"]) for i, r in enumerate(holes.orderBy("key", "arrival").collect())]
