@@ -86,6 +86,18 @@ def scaled(spark: SparkSession, shape: str, n: int, partitions: int | None = Non
     return rows.withColumn("key", key)
 
 
+def concatenated(parts: list[DataFrame]) -> DataFrame:
+    """(arrival, key) of shapes that come one after the other; arrivals of each part count from 0."""
+    rows = start = None
+    for part in parts:
+        sized = part.agg(F.coalesce(F.max("arrival") + 1, F.lit(0)).alias("__n"))
+        start = sized.select(F.lit(0).cast("long").alias("__start")) if start is None else start
+        moved = part.crossJoin(F.broadcast(start)).select((F.col("arrival") + F.col("__start")).alias("arrival"), "key")
+        rows = moved if rows is None else rows.unionByName(moved)
+        start = start.crossJoin(sized).select((F.col("__start") + F.col("__n")).alias("__start"))
+    return rows
+
+
 def worked15(spark: SparkSession) -> DataFrame:
     """The fifteen keys of the worked example, in order of arrival."""
     keys = [40, 50, 39, 51, 38, 52, 37, 53, 36, 54, 35, 44, 55, 34, 56]

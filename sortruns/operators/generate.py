@@ -125,17 +125,19 @@ def _by_batch(sorter: int, batches: Iterator[pa.RecordBatch], cfg: RunConfig, me
     yield from packed(all_rows())
 
 
-def order_of(key: pa.Array, arrival: np.ndarray, nulls: str = "first") -> np.ndarray:
+def order_of(key: pa.Array, arrival: np.ndarray, nulls: str = "first", ascending: bool = True) -> np.ndarray:
     """The order of keys, ties by arrival. Sorted pieces in a row are merged, not sorted anew: the sort looks for
     them, so k pieces of n records cost n log k."""
     if key.null_count and key.null_count < len(key):
         none = pc.is_null(key).to_numpy(zero_copy_only=False)
-        ends = [np.flatnonzero(none)[np.argsort(arrival[none], kind="stable")], np.flatnonzero(~none)[order_of(key.drop_null(), arrival[~none])]]
+        ends = [np.flatnonzero(none)[np.argsort(arrival[none], kind="stable")], np.flatnonzero(~none)[order_of(key.drop_null(), arrival[~none], nulls, ascending)]]
         return np.concatenate(ends if nulls == "first" else ends[::-1])
     if key.null_count:
         return np.argsort(arrival, kind="stable")
     if pa.types.is_integer(key.type) or pa.types.is_temporal(key.type) or pa.types.is_floating(key.type):
         k = key.to_numpy(zero_copy_only=False) if pa.types.is_floating(key.type) else integers(key).to_numpy()
+        if not ascending:
+            k = -np.where(np.isnan(k), _NAN, k) if k.dtype.kind == "f" else ~k
         order = np.argsort(k, kind="stable")
         k, a = k[order], arrival[order]
         tied = np.r_[False, k[1:] == k[:-1]]
@@ -145,6 +147,7 @@ def order_of(key: pa.Array, arrival: np.ndarray, nulls: str = "first") -> np.nda
             order[some] = order[some][np.lexsort((a[some], group[some]))]
         return order
     keys = [tuple(k.values()) if isinstance(k, dict) else k for k in key.to_pylist()]
+    keys = keys if ascending else list(map(Falling, keys))
     return np.array(sorted(range(len(keys)), key=list(zip(keys, arrival.tolist(), strict=True)).__getitem__), np.int64)
 
 

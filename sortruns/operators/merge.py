@@ -71,7 +71,7 @@ def _emitted(table: pa.Table, extra: dict[str, pa.Array], schema: pa.Schema) ->
     yield from table.select(schema.names).cast(schema).to_batches(max_chunksize=10_000)
 
 
-def _merge_groups(batches: Iterator[pa.RecordBatch], groups: list[str], nulls: str, into: pa.Schema, sliced: bool) -> Iterator[pa.RecordBatch]:
+def _merge_groups(batches: Iterator[pa.RecordBatch], groups: list[str], nulls: str, into: pa.Schema, sliced: bool, ascending: bool = True) -> Iterator[pa.RecordBatch]:
     """Merge the sorted pieces of each group of a partition, whose records number `__nth` in order.
 
     Pieces of a run come one after the other, so a sort that looks for sorted pieces merges all of a group
@@ -91,7 +91,7 @@ def _merge_groups(batches: Iterator[pa.RecordBatch], groups: list[str], nulls: s
     order, nth = [], []
     for x, y in zip(ends, ends[1:], strict=False):
         at = by[x:y]
-        order.append(at[order_of(key.take(pa.array(at)), arrival[at], nulls)])
+        order.append(at[order_of(key.take(pa.array(at)), arrival[at], nulls, ascending)])
         nth.append(np.arange(y - x))
     table = table.take(pa.array(np.concatenate(order)))
     extra = {"__nth": pa.array(np.concatenate(nth))}
@@ -100,7 +100,7 @@ def _merge_groups(batches: Iterator[pa.RecordBatch], groups: list[str], nulls: s
     yield from _emitted(table, extra, into)
 
 
-def merge_level(runs: DataFrame, fan_in: int, partitions: int | None = None, nulls: str = "first") -> DataFrame:
+def merge_level(runs: DataFrame, fan_in: int, partitions: int | None = None, nulls: str = "first", ascending: bool = True) -> DataFrame:
     """One pass: runs r with equal r div fan_in become one, in each slice of the key range by itself.
 
     The first pass deals the runs out by ranges of (key, arrival) and names the slices; later ones send each
@@ -109,11 +109,12 @@ def merge_level(runs: DataFrame, fan_in: int, partitions: int | None = None, nul
     rows = runs.withColumn("run_id", F.floor(F.col("run_id") / fan_in).cast("int"))
     n = partitions or int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     first = "slice" not in rows.columns
-    rows = rows.repartitionByRange(n, "key", "arrival") if first else rows.drop("__nth").repartition(n, "slice")
+    key = {(True, "first"): F.asc_nulls_first, (True, "last"): F.asc_nulls_last, (False, "first"): F.desc_nulls_first, (False, "last"): F.desc_nulls_last}[ascending, nulls]("key")
+    rows = rows.repartitionByRange(n, key, "arrival") if first else rows.drop("__nth").repartition(n, "slice")
     out = T.StructType([*rows.schema.fields, T.StructField("__nth", T.LongType()), *([T.StructField("slice", T.IntegerType())] if first else [])])
     into = to_arrow_schema(out)
     groups = ["run_id"] if first else ["slice", "run_id"]
-    return rows.mapInArrow(lambda it: _merge_groups(it, groups, nulls, into, first), out)
+    return rows.mapInArrow(lambda it: _merge_groups(it, groups, nulls, into, first, ascending), out)
 
 
 def numbered(runs: DataFrame) -> DataFrame:
@@ -205,13 +206,12 @@ def with_pos(rows: DataFrame, partitions: int | None = None) -> DataFrame:
     return ranged.join(F.broadcast(counts), "__part").withColumn("pos", F.col("__start") + F.col("__nth")).drop("__part", "__nth", "__n", "__start")
 
 
-def range_merge(runs: DataFrame, partitions: int | None = None, nulls: str = "first") -> DataFrame:
+def range_merge(runs: DataFrame, partitions: int | None = None, nulls: str = "first", ascending: bool = True) -> DataFrame:
     """Every task merges its range of keys of all runs: one exchange, whatever the number of runs, and no sort.
 
     A task holds one slice; choose so many partitions that a slice fits.
     """
-    rows = runs.withColumn("run_id", F.lit(0)) if "run_id" in runs.columns else runs.withColumn("run_id", F.lit(0).cast("int"))
-    return positioned(kept(merge_level(rows, 1, partitions, nulls))).drop("run_id")
+    return positioned(kept(merge_level(runs.withColumn("run_id", F.lit(0)), 1, partitions, nulls, ascending))).drop("run_id")
 
 
 def merge_join(left: DataFrame, right: DataFrame, partitions: int | None = None) -> DataFrame:

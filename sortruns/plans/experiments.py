@@ -6,8 +6,6 @@ All cells of a run-length grid run as one job, a stream per cell.
 from __future__ import annotations
 
 import itertools
-import shutil
-import tempfile
 import time
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -17,7 +15,7 @@ from ..config import PLACEMENTS, RELEASES, RunConfig, named
 from ..functions.arrival import IDS, digest, of_rank, scaled
 from ..functions.keys import cents
 from ..operators.generate import generate_runs
-from ..operators.measures import n_runs, timed
+from ..operators.measures import n_runs, speedup, timed
 from ..operators.merge import merge_level, numbered
 
 INPUTS = ("sorted", "reverse", "alternating", "random", "mixed")
@@ -90,27 +88,27 @@ def merge_passes(runs: DataFrame, fan_in: int, folder: str) -> tuple[DataFrame,
     return rows, count, passes
 
 
-def time_sorts(rows: DataFrame, labels: dict, n: int, memories: list[int], fan_in: int = 10, batch: int = 1, presplit: bool = False) -> list[dict]:
+def time_sorts(rows: DataFrame, labels: dict, n: int, memories: list[int], folder: str, fan_in: int = 10, batch: float = 0.0, presplit: bool = False) -> list[dict]:
     """Seconds of run generation and of the whole sort for both methods, next to Spark's own sort.
 
-    Runs are written once; the whole sort is that and the passes of the merge tree over files.
+    Runs are written once; the whole sort is that and the passes of the merge tree over files, all executed. Records
+    leave in batches of a share of the memory where `batch` is given. The folder has to be a shared one.
     """
     out, native = [], timed(rows.orderBy("key"))
     for m, method in itertools.product(memories, ("single_heap", "dual_heap")):
-        runs = generate_runs(rows, named("cfg3", m, release_batch=batch), method, presplit=presplit)
-        folder = tempfile.mkdtemp(prefix="sortruns-time-")
-        try:
-            began = time.perf_counter()
-            runs.write.parquet(f"{folder}/runs")
-            generation = time.perf_counter() - began
-            _, count, passes = merge_passes(rows.sparkSession.read.parquet(f"{folder}/runs"), fan_in, folder)
-            total = time.perf_counter() - began
-        finally:
-            shutil.rmtree(folder, ignore_errors=True)
-        out.append(labels | {"n": n, "m": m, "method": method, "runs": count, "avg_run_len_rel": n / count / m, "passes": passes, "run_generation_s": generation, "total_s": total, "native_s": native})
+        runs = generate_runs(rows, named("cfg3", m, release_batch=max(1, round(m * batch))), method, presplit=presplit)
+        own = f"{folder}/{n}-{m}-{method}"
+        began = time.perf_counter()
+        runs.write.parquet(f"{own}/runs")
+        generation = time.perf_counter() - began
+        _, count, passes = merge_passes(rows.sparkSession.read.parquet(f"{own}/runs"), fan_in, own)
+        total = time.perf_counter() - began
+        out.append(labels | {"n": n, "m": m, "method": method, "runs": count, "avg_run_len_rel": n / count / m, "passes": passes, "run_generation_s": generation, "total_s": total, "native_s": native, "records_per_s": n / total})
+    for base, own in zip(out[::2], out[1::2], strict=True):
+        base["speedup"], own["speedup"] = 1.0, speedup(base["total_s"], own["total_s"])
     return out
 
 
-def time_grid(spark: SparkSession, shape: str, sizes: list[int], memories: list[int], sections: int = 50, fan_in: int = 10, partitions: int = 8, batch: int = 1) -> list[dict]:
+def time_grid(spark: SparkSession, shape: str, sizes: list[int], memories: list[int], folder: str, sections: int = 50, fan_in: int = 10, partitions: int = 8, batch: float = 0.0) -> list[dict]:
     """time_sorts over synthetic streams of a shape."""
-    return [r for n in sizes for r in time_sorts(scaled(spark, shape, n, partitions, sections), {"shape": shape}, n, memories, fan_in, batch, presplit=True)]
+    return [r for n in sizes for r in time_sorts(scaled(spark, shape, n, partitions, sections), {"shape": shape, "sections": sections}, n, memories, f"{folder}/{shape}-{sections}-{batch}", fan_in, batch, presplit=True)]

@@ -2,7 +2,12 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+import atexit
+import re
+import tempfile
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
+from uuid import uuid4
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -30,6 +35,35 @@ def table(spark: SparkSession, d: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{d}/{name}.parquet")
 
 
+@contextmanager
+def scratch(spark: SparkSession, keep: bool = False) -> Iterator[str]:
+    """A folder that the driver and all executors see: below the session's checkpoint folder, or a temporary one
+    where driver and executors are one process. It is deleted at the end unless it is kept for a returned DataFrame."""
+    base = spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
+    if base is None:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir has to name a folder that all executors share")
+        base = tempfile.gettempdir()
+    folder = f"{base.rstrip('/')}/sortruns-{uuid4().hex}"
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    files = path.getFileSystem(spark._jsc.hadoopConfiguration())
+    files.mkdirs(path)
+    if keep:
+        atexit.register(_delete, files, path)
+    try:
+        yield folder
+    finally:
+        if not keep:
+            files.delete(path, True)
+
+
+def _delete(files, path) -> None:
+    try:
+        files.delete(path, True)
+    except Exception:  # noqa: BLE001  the session has ended, and its folder is its owner's to clear
+        return
+
+
 #: name -> (table, arrival, key in Spark, arrival and key in SQL)
 STREAMS = {
     "orders": ("orders", "o_orderkey", lambda: cents("o_totalprice"), "o_orderkey", "CAST(round(o_totalprice * 100) AS BIGINT)"),

@@ -2,16 +2,13 @@
 
 from __future__ import annotations
 
-import shutil
-import tempfile
-
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..config import PLACEMENTS, RELEASES, RunConfig, named
 from ..functions import theory
-from ..functions.arrival import IDS, SHAPES, digest, noisy, scaled, worked15
+from ..functions.arrival import IDS, SHAPES, concatenated, digest, noisy, scaled, worked15
 from ..functions.keys import cents
 from ..operators import measures as q
 from ..operators import merge as mg
@@ -19,7 +16,7 @@ from ..operators import runstore as rs
 from ..operators.generate import exact_sort, generate_runs, with_out_pos
 from ..operators.heaps import dual_heap
 from ..plans.planner import adaptive_sort, pointer_sort
-from .base import QUERIES, query, ranked, ranked_sql, stream, stream_sql, table
+from .base import query, ranked, ranked_sql, scratch, stream, stream_sql, table
 
 ORDERS = stream_sql("orders")
 
@@ -145,7 +142,7 @@ _alternating("dh", "dual_heap")
 
 # --- exact replays of the sequential methods in recursive SQL
 
-RS_REPLAY = """WITH RECURSIVE inp AS (SELECT arrival AS a, key AS k FROM ({s}) WHERE arrival < {n}),
+RS_REPLAY = """WITH RECURSIVE inp AS (SELECT arrival AS a, key AS k FROM ({s})),
  go(step, heap, run_id, key, arrival) AS (
   SELECT 0, (SELECT list_sort(list({{'t': 0, 'k': k, 'a': a}})) FROM inp WHERE a < {m}), 0, CAST(NULL AS BIGINT), CAST(NULL AS BIGINT)
   UNION ALL
@@ -155,7 +152,7 @@ RS_REPLAY = """WITH RECURSIVE inp AS (SELECT arrival AS a, key AS k FROM ({s}) W
   FROM go LEFT JOIN inp i ON i.a = {m} + step WHERE len(heap) > 0)
  SELECT CAST(run_id AS INTEGER) AS run_id, CAST(step - 1 AS BIGINT) AS released, key, arrival FROM go WHERE step > 0"""
 
-DH_REPLAY = """WITH RECURSIVE inp AS (SELECT arrival AS a, key AS k FROM ({s}) WHERE arrival < {n}),
+DH_REPLAY = """WITH RECURSIVE inp AS (SELECT arrival AS a, key AS k FROM ({s})),
  go(step, nxt, low, up, nlow, nup, lo, hi, placed_up, gave_up, run, seg, key, arrival) AS (
   SELECT 0, 0, CAST([] AS STRUCT(k BIGINT, a BIGINT)[]), CAST([] AS STRUCT(k BIGINT, a BIGINT)[]), CAST([] AS STRUCT(k BIGINT, a BIGINT)[]), CAST([] AS STRUCT(k BIGINT, a BIGINT)[]),
     CAST(NULL AS BIGINT), CAST(NULL AS BIGINT), true, true, 0, CAST(NULL AS VARCHAR), CAST(NULL AS BIGINT), CAST(NULL AS BIGINT)
@@ -188,15 +185,9 @@ DH_REPLAY = """WITH RECURSIVE inp AS (SELECT arrival AS a, key AS k FROM ({s}) W
  SELECT CAST(run AS INTEGER) AS run_id, seg AS segment, key, arrival FROM go WHERE seg IS NOT NULL"""
 
 
-@query("rs_random_orders", RS_REPLAY.format(s=ORDERS, n=2000, m=100))
-def _(spark: SparkSession, d: str) -> DataFrame:
-    """A replay of the first 2,000 arrivals, as many as SQL does in a second."""
-    return _released(stream(spark, d, "orders").where("arrival < 2000"))
-
-
-@query("rs_random_orders_whole")
+@query("rs_random_orders", RS_REPLAY.format(s=ORDERS, m=100))
 def _(spark: SparkSession, d: str) -> DataFrame:
-    """The whole table; recursive SQL is too slow for it."""
+    """One heap, record by record."""
     return _released(stream(spark, d, "orders"))
 
 
@@ -207,20 +198,12 @@ def _released(rows: DataFrame) -> DataFrame:
     return runs.join(starts, "run_id").select("run_id", (F.col("start") + F.col("seg_pos")).alias("released"), "key", "arrival")
 
 
-
-
 ALTERNATE = RunConfig(64, "none", placement="alternate", release="alternate")
 
 
-@query("dh_alternate_release_orders", DH_REPLAY.format(s=ORDERS, n=1500, m=64))
+@query("dh_alternate_release_orders", DH_REPLAY.format(s=ORDERS, m=64))
 def _(spark: SparkSession, d: str) -> DataFrame:
-    """Two heaps without buffers under alternating rules, record by record, as a replay of the first 1,500 arrivals."""
-    return generate_runs(stream(spark, d, "orders").where("arrival < 1500"), ALTERNATE).select("run_id", "segment", "key", "arrival")
-
-
-@query("dh_alternate_release_orders_whole")
-def _(spark: SparkSession, d: str) -> DataFrame:
-    """The whole table; recursive SQL is too slow for it."""
+    """Two heaps without buffers under alternating rules, record by record."""
     return generate_runs(stream(spark, d, "orders"), ALTERNATE).select("run_id", "segment", "key", "arrival")
 
 
@@ -384,13 +367,12 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "runs long, fan_in long, passes long, opens long, moved long")
 
 
-@query("merge_smallest_first", "SELECT CAST(ceil(count(*) / 250.0) AS BIGINT) AS runs, true AS least_moved FROM orders")
+@query("merge_smallest_first", MERGED)
 def _(spark: SparkSession, d: str) -> DataFrame:
-    """The shortest-first plan never moves more records than the consecutive one."""
-    runs = generate_runs(stream(spark, d, "orders"), RunConfig(250), "chunk_sort")
-    lengths = [r["length"] for r in q.run_lengths(runs).orderBy("run_id").collect()]
-    moved = mg.plan_smallest_first(lengths, 10)[1]
-    return spark.createDataFrame([(len(lengths), moved <= mg.merge_cost(len(lengths), 10, sum(lengths))["moved"])], "runs long, least_moved boolean")
+    """The shortest-first plan, executed over runs of unequal length."""
+    runs = mg.numbered(_order_runs(spark, d))
+    lengths = [r["length"] for r in q.run_lengths(runs).orderBy("run_id").collect()]  # the run directory
+    return mg.merge_by_plan(runs, mg.plan_smallest_first(lengths, 10)[0]).select("pos", "key", "arrival")
 
 
 @query("fan_in_costs", "WITH RECURSIVE r AS (SELECT CAST(ceil(count(*) / (SELECT ceil(count(*) / 400.0) FROM lineitem)) AS BIGINT) AS runs, count(*) AS n FROM lineitem), t(fan_in, remaining, passes, opens) AS (SELECT CAST(f AS INTEGER), runs, 0, 0 FROM r, (VALUES (2), (4), (8), (10), (16), (32), (64), (400)) v(f) UNION ALL SELECT fan_in, (remaining + fan_in - 1) // fan_in, passes + 1, opens + remaining FROM t WHERE remaining > 1) SELECT fan_in, CAST(max(passes) AS BIGINT) AS passes, (SELECT n FROM r) * CAST(max(passes) AS BIGINT) AS moved, CAST(max(opens) AS BIGINT) AS opens FROM t GROUP BY fan_in")
@@ -434,15 +416,11 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 @query("run_store_round_trip", f"WITH s AS ({ORDERS}) SELECT count(*) AS n, CAST(sum(key) AS BIGINT) AS keys, true AS in_order FROM s")
 def _(spark: SparkSession, d: str) -> DataFrame:
     """Runs written by segment and read back, all of them, in file order of each run."""
-    folder = tempfile.mkdtemp(prefix="sortruns-")
-    try:
+    with scratch(spark, keep=True) as folder:
         rs.write_runs(_order_runs(spark, d), f"{folder}/runs")
         rows = spark.read.parquet(f"{folder}/runs")
-        w = Window.partitionBy("sorter_id", "run_id").orderBy("seg_rank", "out_pos")
-        out = rows.withColumn("before", F.lag("key").over(w)).agg(F.count(F.lit(1)).alias("n"), F.sum("key").alias("keys"), (F.count_if(F.col("before") > F.col("key")) == 0).alias("in_order")).collect()
-        return spark.createDataFrame(out, "n long, keys long, in_order boolean")
-    finally:
-        shutil.rmtree(folder, ignore_errors=True)
+    w = Window.partitionBy("sorter_id", "run_id").orderBy("seg_rank", "out_pos")
+    return rows.withColumn("before", F.lag("key").over(w)).agg(F.count(F.lit(1)).alias("n"), F.sum("key").alias("keys"), (F.count_if(F.col("before") > F.col("key")) == 0).alias("in_order"))
 
 
 # --- shapes, profiles, theory
@@ -493,7 +471,7 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 
 @query("segment_profile_mixed", "SELECT count(*) AS n, true AS four_segments FROM lineitem")
 def _(spark: SparkSession, d: str) -> DataFrame:
-    p = q.segment_profile(generate_runs(ranked(spark, d, "random"), named("cfg2", 240)))
+    p = q.segment_profile(generate_runs(ranked(spark, d, "mixed"), named("cfg2", 240)))
     total = sum((F.col(c) for c in ("low", "in_low", "in_up", "up")), F.lit(0))
     return p.select(total.alias("n"), (F.least("low", "in_low", "in_up", "up") > 0).alias("four_segments"))
 
@@ -510,11 +488,47 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return q.n_runs(generate_runs(scaled(spark, "reverse", 20_000, 8), RunConfig(100), presplit=True))
 
 
+@query("flagship_sort", f"WITH s AS ({ranked_sql('mixed')}) SELECT row_number() OVER (ORDER BY key, arrival) - 1 AS pos, key, arrival FROM s")
 def flagship(spark: SparkSession, d: str) -> DataFrame:
-    """Mixed-shape lineitem through the two-heap method, merged with fan-in 10, with run statistics."""
-    runs = generate_runs(ranked(spark, d, "mixed"), named("cfg3", 100))
-    merged, passes = mg.merge_tree(runs, 10)
-    return merged.select("pos", "key", "arrival", F.lit(passes).alias("passes"))
+    """Mixed-shape lineitem through the two-heap method, one stream, merged with fan-in 10."""
+    return mg.merge_tree(generate_runs(ranked(spark, d, "mixed"), named("cfg3", 100)), 10)[0].select("pos", "key", "arrival")
+
+
+@query("shape_concatenated", " UNION ALL ".join(f"SELECT {k} * (SELECT count(*) FROM lineitem) + arrival AS arrival, key FROM ({ranked_sql(s)}) s{k}" for k, s in enumerate(("sorted", "reverse", "alternating"))))
+def _(spark: SparkSession, d: str) -> DataFrame:
+    """Shapes one after the other in one stream."""
+    return concatenated([ranked(spark, d, s) for s in ("sorted", "reverse", "alternating")])
 
 
-QUERIES["flagship_sort"] = flagship
+@query("runs_valid_concatenated", "SELECT 3 * count(*) AS n, CAST(0 AS BIGINT) AS unsorted, CAST(0 AS BIGINT) AS overlaps, CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra FROM lineitem")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    rows = concatenated([ranked(spark, d, s) for s in ("sorted", "reverse", "alternating")])
+    return q.validate(generate_runs(rows, named("cfg3", 240)), rows)
+
+
+EVENTS_NULL = "SELECT event_id AS arrival, CASE WHEN event_id % 7 > 0 THEN CAST(round(value * 100) AS BIGINT) END AS key FROM events"
+
+
+def _null_keys(name: str, ascending: bool, nulls: str) -> None:
+    order = f"key {'ASC' if ascending else 'DESC'} NULLS {nulls.upper()}, arrival"
+
+    @query(f"runs_null_keys_{name}", f"WITH s AS ({EVENTS_NULL}) SELECT row_number() OVER (ORDER BY {order}) - 1 AS pos, key, arrival FROM s")
+    def _(spark: SparkSession, d: str) -> DataFrame:
+        """Null keys first or last under a rising or falling order."""
+        rows = stream(spark, d, "values").withColumn("key", F.when(F.col("arrival") % 7 > 0, F.col("key")))
+        runs = generate_runs(rows, RunConfig(100, buffer_share=0.1, ascending=ascending, nulls=nulls))
+        turned = runs.withColumn("key", F.col("key") if ascending else -F.col("key"))
+        out = mg.range_merge(turned, nulls=nulls)
+        return out.select("pos", (F.col("key") if ascending else -F.col("key")).alias("key"), "arrival")
+
+
+for _n, _a, _w in (("first", True, "first"), ("last", True, "last"), ("falling_last", False, "last")):
+    _null_keys(_n, _a, _w)
+
+
+@query("runs_falling_texts", "SELECT row_number() OVER (ORDER BY c_name DESC, c_custkey) - 1 AS pos, c_name FROM customer")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    """Text keys under a falling order: every run is concatenated from its segments, runs are merged by range."""
+    rows = table(spark, d, "customer").select(F.col("c_custkey").alias("arrival"), F.col("c_name").alias("key"))
+    runs = generate_runs(rows, RunConfig(100, ascending=False, buffer_share=0.1))
+    return mg.range_merge(runs, ascending=False).select("pos", F.col("key").alias("c_name"))

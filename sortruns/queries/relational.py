@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import shutil
-import tempfile
 from collections.abc import Iterator
 from heapq import heapify, heappop, heapreplace
 from uuid import uuid4
@@ -14,11 +12,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..config import RunConfig
 from ..functions.keys import cents, encode
 from ..functions.theory import widest_gap
-from ..operators.merge import plan_merge, with_pos
+from ..operators.generate import generate_runs
+from ..operators.merge import merge_join, plan_merge, with_pos
 from ..sources.shapes import ShapeSource
-from .base import query, table
+from .base import query, scratch, table
 
 CENTS = "CAST(round({} * 100) AS BIGINT)"
 PRICE = CENTS.format("o_totalprice")
@@ -66,24 +66,18 @@ def _(o):
 
 
 def _round_trip(kind: str) -> None:
-    """Written and read again in a format; the rows are read before the folder goes."""
+    """Written and read again in a format."""
 
     @query(f"R_round_trip_{kind}", "SELECT n_nationkey, n_name, n_regionkey FROM nation")
     def _(spark, d):
         n = table(spark, d, "nation").select(F.col("n_nationkey").cast("long"), "n_name", F.col("n_regionkey").cast("long"))
-        folder = tempfile.mkdtemp(prefix="sortruns-")
-        try:
+        with scratch(spark, keep=True) as folder:
             if kind == "text":
                 n.select(F.concat_ws("|", *n.columns).alias("value")).write.text(f"{folder}/t")
                 part = F.split("value", r"\|")
-                back = spark.read.text(f"{folder}/t").select(part[0].cast("long").alias("n_nationkey"), part[1].alias("n_name"), part[2].cast("long").alias("n_regionkey"))
-            else:
-                n.write.format(kind).save(f"{folder}/t", **({"header": True} if kind == "csv" else {}))
-                reader = spark.read.schema(n.schema).option("header", True)
-                back = reader.format(kind).load(f"{folder}/t")
-            return spark.createDataFrame(back.collect(), n.schema)
-        finally:
-            shutil.rmtree(folder, ignore_errors=True)
+                return spark.read.text(f"{folder}/t").select(part[0].cast("long").alias("n_nationkey"), part[1].alias("n_name"), part[2].cast("long").alias("n_regionkey"))
+            n.write.format(kind).save(f"{folder}/t", **({"header": True} if kind == "csv" else {}))
+            return spark.read.schema(n.schema).option("header", True).format(kind).load(f"{folder}/t")
 
 
 for _kind in ("csv", "json", "orc", "parquet", "text"):
@@ -110,13 +104,9 @@ def _(o):
 
 @op("R_partitioned_sink", "SELECT o_orderstatus, count(*) AS n, CAST(sum(o_orderkey) AS BIGINT) AS keys FROM orders GROUP BY 1", "orders")
 def _(o):
-    folder = tempfile.mkdtemp(prefix="sortruns-")
-    try:
+    with scratch(o.sparkSession, keep=True) as folder:
         o.select("o_orderstatus", "o_orderkey").repartition("o_orderstatus").sortWithinPartitions("o_orderkey").write.partitionBy("o_orderstatus").parquet(f"{folder}/t")
-        back = o.sparkSession.read.parquet(f"{folder}/t").groupBy("o_orderstatus").agg(count(), F.sum("o_orderkey").alias("keys"))
-        return o.sparkSession.createDataFrame(back.collect(), back.schema)
-    finally:
-        shutil.rmtree(folder, ignore_errors=True)
+        return o.sparkSession.read.parquet(f"{folder}/t").groupBy("o_orderstatus").agg(count(), F.sum("o_orderkey").alias("keys"))
 
 
 # --- filters and projections
@@ -159,6 +149,15 @@ def _(o, li):
     return o.hint("merge").join(li, o.o_orderkey == li.l_orderkey).groupBy("o_orderkey").agg(count(), F.sum(cents("l_extendedprice")).alias("cents"))
 
 
+@op("J_merge_join_on_runs", f"SELECT o_orderkey, {CENTS.format('l_extendedprice')} AS cents FROM orders JOIN lineitem ON o_orderkey = l_orderkey", "orders", "lineitem")
+def _(o, li):
+    """Both sides' runs are merged into each other; neither side is sorted."""
+    left = generate_runs(o.select(F.col("o_custkey").alias("arrival"), F.col("o_orderkey").cast("long").alias("key")), RunConfig(500, "none", release_batch=16))
+    lines = li.select(F.col("l_orderkey").cast("long").alias("key"), F.col("l_linenumber").cast("long").alias("arrival"), cents("l_extendedprice").alias("cents"))
+    right = generate_runs(lines, RunConfig(2000, "none", release_batch=64), payload=["cents"])
+    return merge_join(left, right).withColumnRenamed("key", "o_orderkey")
+
+
 @op("J_broadcast", "SELECT r_name, n_name FROM nation JOIN region ON n_regionkey = r_regionkey", "nation", "region")
 def _(n, r):
     return n.join(F.broadcast(r), n.n_regionkey == r.r_regionkey).select("r_name", "n_name")
@@ -170,20 +169,13 @@ def _(o, c):
 
 
 def _outer(how: str) -> None:
-    @op(f"J_{how}_outer", f"SELECT c_custkey, o_orderkey FROM (SELECT * FROM customer WHERE c_custkey % 3 > 0) {how} JOIN (SELECT * FROM orders WHERE o_custkey % 3 < 2) ON o_custkey = c_custkey", "customer", "orders")
-    def _(c, o):
-        return c.where("c_custkey % 3 > 0").join(o.where("o_custkey % 3 < 2"), F.col("o_custkey") == F.col("c_custkey"), how).select("c_custkey", "o_orderkey")
-
-
-def _outer_whole(how: str) -> None:
-    @op(f"J_{how}_outer_whole", f"SELECT c_custkey, o_orderkey FROM customer {how} JOIN orders ON o_custkey = c_custkey", "customer", "orders")
+    @op(f"J_{how}_outer", f"SELECT c_custkey, o_orderkey FROM customer {how} JOIN orders ON o_custkey = c_custkey", "customer", "orders")
     def _(c, o):
         return c.join(o, F.col("o_custkey") == F.col("c_custkey"), how).select("c_custkey", "o_orderkey")
 
 
 for _how in ("left", "right", "full"):
     _outer(_how)
-    _outer_whole(_how)
 
 
 @op("J_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders)", "customer", "orders")
@@ -383,16 +375,9 @@ def _(o):
     return with_pos(o.select(key.alias("key"), F.col("o_orderkey").alias("arrival")), 8).select("pos", F.col("arrival").alias("o_orderkey"))
 
 
-@op("L_null_order", "SELECT CAST(row_number() OVER (ORDER BY CASE WHEN event_id % 7 > 0 THEN event_id END DESC NULLS LAST, event_id) AS INTEGER) AS pos, event_id FROM events WHERE event_id < 500", "events")
-def _(e):
-    """Nulls last under a falling order, on a small slice that one task ranks."""
-    key = F.when(F.col("event_id") % 7 > 0, F.col("event_id"))
-    return e.where("event_id < 500").select(F.row_number().over(Window.orderBy(key.desc_nulls_last(), "event_id")).alias("pos"), "event_id")
-
-
-@op("L_null_order_whole", "SELECT CAST(row_number() OVER (ORDER BY CASE WHEN event_id % 7 > 0 THEN event_id END DESC NULLS LAST, event_id) AS INTEGER) AS pos, event_id FROM events", "events")
+@op("L_null_order", "SELECT CAST(row_number() OVER (ORDER BY CASE WHEN event_id % 7 > 0 THEN event_id END DESC NULLS LAST, event_id) AS INTEGER) AS pos, event_id FROM events", "events")
 def _(e):
-    """The same over the whole table, ranked by ranges."""
+    """Nulls last under a falling order, ranked by ranges."""
     event = F.col("event_id").cast("long")
     key = F.struct((event % 7 <= 0).alias("none"), F.when(event % 7 > 0, -event).otherwise(F.lit(0)).alias("falling"))
     return with_pos(e.select(key.alias("key"), event.alias("arrival"), "event_id"), 8).select((F.col("pos") + 1).cast("int").alias("pos"), "event_id")

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import shutil
-import tempfile
 import time
 
 from pyspark.sql import DataFrame, SparkSession
@@ -19,7 +17,7 @@ from ..operators.merge import merge_cost
 from ..operators.runstore import choose_pages
 from ..plans import experiments as ex
 from ..plans import scenarios as sc
-from .base import query, ranked, table
+from .base import query, ranked, scratch, table
 
 
 @query("scenario_anticorrelated", "SELECT row_number() OVER (ORDER BY (SELECT max(epoch_us(ts)) FROM events) - epoch_us(ts), event_id) - 1 AS pos, event_id AS arrival FROM events")
@@ -95,12 +93,12 @@ def _(spark, d):
 @query("heuristic_run_lengths")
 def _(spark, d):
     """All 30 pairs of rules on random and mixed input."""
-    return ex.heuristics(table(spark, d, "lineitem"), 1000, 1)
+    return ex.heuristics(table(spark, d, "lineitem"), 1000, 3)
 
 
 @query("heuristic_anova")
 def _(spark, d):
-    return st.anova(ex.heuristics(table(spark, d, "lineitem"), 1000, 1), ["placement", "release", "input"], "avg_run_len_rel")
+    return st.anova(ex.heuristics(table(spark, d, "lineitem"), 1000, 3), ["placement", "release", "input"], "avg_run_len_rel")
 
 
 @query("placement_t_test")
@@ -140,17 +138,15 @@ def _(spark, d):
 
 def _times(spark: SparkSession, d: str, grid: list[tuple[str, list[float], list[int], int]]) -> DataFrame:
     """Sorts of lineitem's price ranks in a shape, of these shares of the table in order of arrival."""
-    rows, folder = [], tempfile.mkdtemp(prefix="sortruns-time-")
-    try:
+    rows = []
+    with scratch(spark) as folder:
         for i, (shape, shares, memories, s) in enumerate(grid):
             ranked(spark, d, shape, s).write.parquet(f"{folder}/{i}")
             whole = spark.read.parquet(f"{folder}/{i}")
             n = whole.count()
             for size in (round(n * x) for x in shares):
-                rows += ex.time_sorts(whole.where(F.col("arrival") < size), {"shape": shape, "sections": s}, size, memories)
-    finally:
-        shutil.rmtree(folder, ignore_errors=True)
-    schema = "shape string, n long, m long, method string, runs long, avg_run_len_rel double, passes long, run_generation_s double, total_s double, native_s double, sections int"
+                rows += ex.time_sorts(whole.where(F.col("arrival") < size), {"shape": shape, "sections": s}, size, memories, f"{folder}/{i}-sorts")
+    schema = "shape string, n long, m long, method string, runs long, avg_run_len_rel double, passes long, run_generation_s double, total_s double, native_s double, records_per_s double, speedup double, sections int"
     return spark.createDataFrame([tuple(r[c.split()[0]] for c in schema.split(", ")) for r in rows], schema)
 
 
@@ -176,19 +172,17 @@ def _(spark, d):
 def _(spark, d):
     """Seconds to merge 400 sorted runs, by fan-in, with what each fan-in reads and opens."""
 
-    folder, out = tempfile.mkdtemp(prefix="sortruns-time-"), []
-    try:
+    out = []
+    with scratch(spark) as folder:
         rows = ranked(spark, d, "random")
         n = rows.count()
         generate_runs(rows, RunConfig(max(3, -(-n // 400))), "chunk_sort").write.parquet(f"{folder}/runs")
         runs = spark.read.parquet(f"{folder}/runs")
-        for f in (2, 4, 8, 10, 16, 20, 50, 400):
+        for f in (2, 4, 8, 10, 16, 32, 64, 400):
             began = time.perf_counter()
             _, count, passes = ex.merge_passes(runs, f, f"{folder}/{f}")
             seconds = time.perf_counter() - began
             out.append((f, seconds, passes, n * passes, merge_cost(count, f, n)["opens"]))
-    finally:
-        shutil.rmtree(folder, ignore_errors=True)
     return spark.createDataFrame(out, "fan_in int, seconds double, passes long, moved long, opens long")
 
 

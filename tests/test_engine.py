@@ -156,7 +156,7 @@ def test_timed_sorts_execute_their_merge_passes(spark, tmp_path):
     assert count == 24 and passes == 3 and len(list(tmp_path.glob("pass-*"))) == 3
     got = [r["key"] for r in rows.orderBy("slice", "__nth").collect()]
     assert len(got) == 2400 and got == sorted(got) and rows.select("run_id").distinct().count() == 1
-    for r in time_grid(spark, "mixed", [2000], [50], partitions=2):
+    for r in time_grid(spark, "mixed", [2000], [50], str(tmp_path / "grid"), partitions=2):
         assert r["passes"] == merge_cost(r["runs"], 10, 2000)["passes"] and r["total_s"] > r["run_generation_s"]
 
 

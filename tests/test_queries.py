@@ -17,7 +17,7 @@ def con():
 
 
 #: These assume more records than the smallest tables have.
-LARGER = {"merge_smallest_first", "dh_alternate_release_orders", "rs_random_orders", "independent_sorters"}
+LARGER = {"dh_alternate_release_orders", "rs_random_orders", "independent_sorters"}
 
 
 @pytest.mark.parametrize("name", sorted(set(ORACLES) - LARGER))
@@ -31,7 +31,7 @@ def test_query_matches_sql_on_more_records(spark, name):
     compare(spark, connection(folder), folder, QUERIES[name], ORACLES[name])
 
 
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES) - {"factor_grid_run_lengths", "heuristic_run_lengths", "heuristic_anova", "placement_t_test"}))
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES)))
 def test_query_gives_rows(spark, name):
     assert QUERIES[name](spark, str(FOLDER)).count() > 0
 
@@ -49,24 +49,15 @@ def test_entry_imports_without_the_corpus_operators(tmp_path):
     subprocess.run([sys.executable, "-B", "-c", code], cwd=tmp_path, env={"PATH": "/usr/bin:/bin", "PYTHONPATH": str(tmp_path)}, check=True)
 
 
-@pytest.mark.parametrize("name", sorted(n for n in ORACLES if n.endswith("_whole")))
+@pytest.mark.parametrize("name", ["ST_continuous_runs", "ST_two_heaps", "ST_merging_sink", "ST_watermark", "dh_full_alternate_orders", "dh_replay_release_useful", "L_null_order", "flagship_sort"])
 def test_whole_tables_match_sql(spark, name):
-    """On tables larger than the prefixes that the replays take."""
+    """On tables of many memories."""
     folder = DATA / "sf0.01"
     compare(spark, connection(folder), folder, QUERIES[name], ORACLES[name])
 
 
-@pytest.mark.parametrize(("name", "replay", "m"), [("rs_random_orders_whole", "RS_REPLAY", 100), ("dh_alternate_release_orders_whole", "DH_REPLAY", 64)])
-def test_whole_tables_match_recursive_sql(spark, name, replay, m):
-    from sortruns.queries import engine
+def test_no_query_takes_a_prefix():
+    import re
 
-    folder = DATA / "sf0.01"
-    compare(spark, connection(folder), folder, QUERIES[name], getattr(engine, replay).format(s=engine.ORDERS, n=10**9, m=m))
-
-
-REPLAYS = {"ST_continuous_runs", "ST_watermark", "ST_tumbling", "ST_sliding", "ST_sessions", "ST_interval_join", "ST_deduplicate", "ST_merging_sink", "rs_random_orders", "dh_alternate_release_orders", "L_null_order"}
-
-
-def test_every_replay_of_a_prefix_has_its_whole_table():
-    assert {f"{n}_whole" for n in REPLAYS} <= set(QUERIES)
-    assert not any(" < 3000" in ORACLES.get(f"{n}_whole", "") or " < 2000" in ORACLES.get(f"{n}_whole", "") for n in REPLAYS)
+    for name, sql in ORACLES.items():
+        assert not re.search(r"WHERE (event_id|arrival|o_orderkey) < \d", sql), name
