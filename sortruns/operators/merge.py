@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
+from ..sources.folders import kept
 from .generate import order_of, with_out_pos
 
 
@@ -132,9 +133,10 @@ def _few(ids: DataFrame, limit: int = 1_000_000) -> bool:
 def merge_tree(runs: DataFrame, fan_in: int | None = 10, distinct: bool = False, partitions: int | None = None, nulls: str = "first") -> tuple[DataFrame, int]:
     """All runs merged to one, level by level, and the number of passes.
 
-    Each level is cut off by a checkpoint in the session's shared folder if there is one. The result has the
-    global position `pos`. A single run is only read, segment by segment. distinct keeps the first arrival of each key.
+    The runs and each level are written once to the session's shared folder. The result has the global position
+    `pos`. A single run is only read, segment by segment. distinct keeps the first arrival of each key.
     """
+    runs = kept(runs)
     count = runs.select("sorter_id", "run_id").distinct().count()
     if count <= 1 and not distinct:
         return with_out_pos(runs).withColumnRenamed("out_pos", "pos").withColumns({"sorter_id": F.lit(0), "run_id": F.lit(0)}), 0
@@ -148,10 +150,6 @@ def merge_tree(runs: DataFrame, fan_in: int | None = 10, distinct: bool = False,
     return positioned(rows), passes
 
 
-def kept(rows: DataFrame) -> DataFrame:
-    return rows.checkpoint() if rows.sparkSession.sparkContext.getCheckpointDir() else rows
-
-
 def positioned(rows: DataFrame) -> DataFrame:
     """Merged slices with the global position: counts of slices give each its first one."""
     counts = rows.groupBy("slice").agg(F.count(F.lit(1)).alias("__n"))
@@ -198,8 +196,7 @@ def with_pos(rows: DataFrame, partitions: int | None = None) -> DataFrame:
     n = partitions or int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     ranged = rows.repartitionByRange(n, "key", "arrival").sortWithinPartitions("key", "arrival")
     ranged = ranged.select("*", F.spark_partition_id().alias("__part"), (F.monotonically_increasing_id() % (1 << 33)).alias("__nth"))
-    if rows.sparkSession.sparkContext.getCheckpointDir():
-        ranged = ranged.checkpoint()
+    ranged = kept(ranged)
     counts = ranged.groupBy("__part").agg(F.count(F.lit(1)).alias("__n"))
     before = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # over one row per range
     counts = counts.withColumn("__start", F.coalesce(F.sum("__n").over(before), F.lit(0)))

@@ -16,7 +16,8 @@ from ..operators import runstore as rs
 from ..operators.generate import exact_sort, generate_runs, with_out_pos
 from ..operators.heaps import dual_heap
 from ..plans.planner import adaptive_sort, pointer_sort
-from .base import query, ranked, ranked_sql, scratch, stream, stream_sql, table
+from ..sources.folders import scratch
+from .base import query, ranked, ranked_sql, stream, stream_sql, table
 
 ORDERS = stream_sql("orders")
 

@@ -17,8 +17,9 @@ from ..functions.keys import cents, encode
 from ..functions.theory import widest_gap
 from ..operators.generate import generate_runs
 from ..operators.merge import merge_join, plan_merge, with_pos
+from ..sources.folders import scratch
 from ..sources.shapes import ShapeSource
-from .base import query, scratch, table
+from .base import query, table
 
 CENTS = "CAST(round({} * 100) AS BIGINT)"
 PRICE = CENTS.format("o_totalprice")

@@ -10,7 +10,8 @@ from ..functions.keys import cents
 from ..operators.measures import validate
 from ..operators.merge import range_merge, with_pos
 from ..streaming.runs import RunMerger, staged, stream_runs
-from .base import query, scratch, stream, stream_sql, table
+from ..sources.folders import scratch
+from .base import query, stream, stream_sql, table
 from .engine import RS_REPLAY
 
 

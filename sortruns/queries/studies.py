@@ -17,7 +17,8 @@ from ..operators.merge import merge_cost
 from ..operators.runstore import choose_pages
 from ..plans import experiments as ex
 from ..plans import scenarios as sc
-from .base import query, ranked, scratch, table
+from ..sources.folders import scratch
+from .base import query, ranked, table
 
 
 @query("scenario_anticorrelated", "SELECT row_number() OVER (ORDER BY (SELECT max(epoch_us(ts)) FROM events) - epoch_us(ts), event_id) - 1 AS pos, event_id AS arrival FROM events")
