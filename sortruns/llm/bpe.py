@@ -26,19 +26,19 @@ import tiktoken
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import materialize, prefix_hash, range_hash, slices, utf8
+from .common import held, materialize, prefix_hash, range_hash, slices, utf8
 
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 #: Bytes of text in a chunk; a chunk's words, numbers and ids are in memory together.
 CHUNK_BYTES = 8 << 20
 #: Bytes of input for which one bucket of words is planned.
 BUCKET_INPUT = 32 << 20
-_loaded: dict[str, tuple] = {}
 
 
 def encoder(path: str, pattern: str = _tokenizer_assets.PATTERN):
     """The encoder of single words, the pre-tokeniser, and the bytes of each id with their offsets."""
-    if path not in _loaded:
+
+    def make() -> tuple:
         with open(path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         whole = tiktoken.Encoding("word", pat_str=r"(?s:.+)", mergeable_ranks=ranks, special_tokens={})
@@ -46,8 +46,9 @@ def encoder(path: str, pattern: str = _tokenizer_assets.PATTERN):
         for token, k in ranks.items():
             table[k] = token
         split = regex.compile(pattern.replace(r"[^\s", r"[^\p{White_Space}").replace(r"\S", r"\P{White_Space}").replace(r"\s", r"\p{White_Space}"))
-        _loaded[path] = (whole, split, np.frombuffer(b"".join(table), np.uint8), np.cumsum([0, *map(len, table)]))
-    return _loaded[path]
+        return whole, split, np.frombuffer(b"".join(table), np.uint8), np.cumsum([0, *map(len, table)])
+
+    return held(("words", path, pattern), make)
 
 
 def _gather(flat: np.ndarray, at: np.ndarray, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

@@ -84,6 +84,19 @@ def tidy() -> None:
         _trim(0)
 
 
+_held: dict = {}
+
+
+def held(key, make):
+    """make(), made once and held by this process until something else is: a worker lives on through stages that need
+    other models, and two at a time would add up."""
+    if key not in _held:
+        _held.clear()
+        tidy()
+        _held[key] = make()
+    return _held[key]
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective scrambling of 64-bit integers (the finaliser of splitmix64)."""
     x = x.astype(np.uint64, copy=True)

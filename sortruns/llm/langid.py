@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import held_out, slices, tidy
+from .common import held, held_out, slices, tidy
 
 #: Bounds of the fit: whole labelled texts of up to so many characters are taken, until they have as many together,
 REFERENCE_CHARS = 40_000
@@ -35,7 +35,6 @@ LETTERS = 128
 BLOCK = 512
 _FLAG = np.int32(1 << 30)
 _UNKNOWN, _GAP = 0, 1
-_kept: dict[str, Models] = {}
 _letters: list[np.ndarray] = []
 
 
@@ -209,12 +208,9 @@ class Models:
 
 
 def loaded(references: dict[str, str]) -> Models:
-    """The models of these references, built once in each process."""
+    """The models of these references."""
     key = hashlib.sha256(repr(sorted(references.items())).encode()).hexdigest()
-    if key not in _kept:
-        _kept.clear()
-        _kept[key] = Models(references)
-    return _kept[key]
+    return held(("languages", key), lambda: Models(references))
 
 
 def learn(docs: DataFrame, chars: int = REFERENCE_CHARS, most: int = REFERENCE_DOCS) -> dict[str, str]:

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import BLANK, LOWER, by_ids, materialize, mix64, slices, tidy, utf8, words
+from .common import BLANK, LOWER, by_ids, held, materialize, mix64, slices, tidy, utf8, words
 from .links import components
 
 #: 25 bands of 5: a pair at 0.85 is missed with probability 4e-7, at 0.8 with 5e-5.
@@ -35,17 +35,18 @@ UNIVERSE = 1 << 20
 BLOCK = 256
 #: Bytes of text that are shingled at a time.
 SLICE = 1 << 20
-_tables: list[tuple] = []
 
 
 def permutations() -> tuple[np.ndarray, np.ndarray]:
     """The scattering permutation, and all windows of the other one over the closed circle."""
-    if not _tables:
+
+    def make() -> tuple[np.ndarray, np.ndarray]:
         rng = np.random.Generator(np.random.PCG64(20240229))
         scatter = rng.permutation(UNIVERSE).astype(np.uint32)
         circle = rng.permutation(UNIVERSE).astype(np.uint32)
-        _tables.append((scatter, np.lib.stride_tricks.sliding_window_view(np.concatenate([circle, circle[: BANDS * ROWS]]), BANDS * ROWS)))
-    return _tables[0]
+        return scatter, np.lib.stride_tricks.sliding_window_view(np.concatenate([circle, circle[: BANDS * ROWS]]), BANDS * ROWS)
+
+    return held("permutations", make)
 
 
 def shingle_sets(text: pa.Array, size: int) -> list[np.ndarray]:

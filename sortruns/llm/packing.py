@@ -23,7 +23,7 @@ import tiktoken
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import by_ids, materialize, slices, tidy
+from .common import by_ids, held, materialize, slices, tidy
 
 #: The same vocabulary, merges and pre-tokeniser as byte_bpe_50k.json, whose added tokens are matched as
 #: well; tests compare the ids.
@@ -35,7 +35,6 @@ SLACK = 128
 CELL, STRETCH = 1 << 16, 1 << 16
 #: Slots that are broadcast at most; beyond that both sides are shuffled.
 BROADCAST_SLOTS = 200_000
-_loaded: dict[str, tiktoken.Encoding] = {}
 
 
 def added_tokens(path: str) -> dict[str, int]:
@@ -49,12 +48,14 @@ def added_tokens(path: str) -> dict[str, int]:
 
 def encoder(path: str) -> tiktoken.Encoding:
     """The encoding of a rank file and of the added tokens in the tokenizer file beside it."""
-    if path not in _loaded:
+
+    def make() -> tiktoken.Encoding:
         with open(path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         added = added_tokens(path.removesuffix(".tiktoken") + ".json")
-        _loaded[path] = tiktoken.Encoding("packing", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=added)
-    return _loaded[path]
+        return tiktoken.Encoding("packing", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=added)
+
+    return held(("packing", path), make)
 
 
 class Pack:
