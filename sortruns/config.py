@@ -8,6 +8,7 @@ METHODS = ("single_heap", "dual_heap", "chunk_sort", "natural")
 SETUPS = ("both", "lookahead", "gap", "none")
 PLACEMENTS = ("random", "mean", "median", "alternate", "useful", "balancing")
 RELEASES = ("random", "alternate", "useful", "balancing", "min_distance")
+UNITS = ("records", "bytes")
 SEGMENTS = ("low", "in_low", "in_up", "up")
 #: Segments whose records are released in falling order.
 FALLING = ("low", "in_up")
@@ -15,7 +16,11 @@ FALLING = ("low", "in_up")
 
 @dataclass(frozen=True)
 class RunConfig:
-    """Memory is in records and covers both heaps, the look-ahead and the gap buffer."""
+    """Memory covers both heaps, the look-ahead and the gap buffer, in records or in bytes of data.
+
+    In bytes the heaps never hold more than their share, unless one record alone is larger; a buffer may go over
+    its share by the record that fills it.
+    """
 
     memory: int
     setup: str = "both"
@@ -32,9 +37,10 @@ class RunConfig:
     nulls: str = "first"
     lookahead: int | None = None
     gap: int | None = None
+    memory_unit: str = "records"
 
     def __post_init__(self):
-        for value, known in ((self.setup, SETUPS), (self.placement, PLACEMENTS), (self.release, RELEASES), (self.nulls, ("first", "last")), (self.gap_init, ("late", "early")), (self.gap_streams, (1, 2))):
+        for value, known in ((self.setup, SETUPS), (self.placement, PLACEMENTS), (self.release, RELEASES), (self.nulls, ("first", "last")), (self.gap_init, ("late", "early")), (self.gap_streams, (1, 2)), (self.memory_unit, UNITS)):
             if value not in known:
                 raise ValueError(f"{value!r} is none of {known}")
         if self.memory < 2:
@@ -47,7 +53,7 @@ class RunConfig:
             raise ValueError("the buffers leave no memory for the heaps")
 
     def buffers(self) -> tuple[int, int]:
-        """Look-ahead and gap buffer in records; a gap buffer of less than two records is off."""
+        """Look-ahead and gap buffer in units of memory; a gap buffer of less than two is off."""
         total = round(self.memory * self.buffer_share)
         gap = {"both": round(total * self.gap_fraction), "gap": total}.get(self.setup, 0)
         ahead = {"both": total - gap, "lookahead": total}.get(self.setup, 0)
@@ -58,7 +64,7 @@ class RunConfig:
         return ahead, gap if gap >= 2 else 0
 
     def heap_size(self) -> int:
-        """Records that both heaps hold together."""
+        """What both heaps hold together."""
         return self.memory - sum(self.buffers())
 
     def with_(self, **changes) -> RunConfig:

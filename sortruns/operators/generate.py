@@ -22,7 +22,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from ..config import METHODS, SEGMENTS, RunConfig
 from ..functions.keys import MOST, distance_key
 from .arrays import generator
-from .heaps import UP, Edge, Falling, dual_heap, single_heap
+from .heaps import UP, Edge, Falling, dual_heap, record_bytes, single_heap, single_heap_by_weight
 
 #: Records in an Arrow batch of output.
 OUT = 10_000
@@ -61,7 +61,11 @@ def _by_record(sorter: int, batches: Iterator[pa.RecordBatch], cfg: RunConfig, m
     rows = itertools.chain.from_iterable(zip(*(c.to_pylist() for c in b.columns), strict=True) for b in batches)
     plain = cfg.ascending and isinstance(kind, T.IntegralType)
     stream = ((r[2] if plain and r[2] is not None else _ordered(r[2], cfg, kind), r) for r in rows)
-    made = single_heap(stream, cfg.memory) if method == "single_heap" else dual_heap(stream, cfg, _stream_seed(cfg, sorter))
+    weigh = (lambda row: record_bytes(row[1:])) if cfg.memory_unit == "bytes" else None
+    if method == "dual_heap":
+        made = dual_heap(stream, cfg, _stream_seed(cfg, sorter), weigh=weigh)
+    else:
+        made = single_heap_by_weight(stream, cfg.memory, weigh) if weigh else single_heap(stream, cfg.memory)
     while out := [(sorter, run, SEGMENTS[segment], segment, position, row[2], row[1], *row[3:]) for run, segment, position, _, row in itertools.islice(made, OUT)]:
         yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
 
@@ -158,16 +162,24 @@ def _as_run(b: pa.RecordBatch, run, position, schema: pa.Schema) -> pa.RecordBat
 
 
 def _chunks(batches: Iterator[pa.RecordBatch], cfg: RunConfig, schema: pa.Schema) -> Iterator[pa.RecordBatch]:
-    """Load, sort, store: every run is one memory load, by arrival, which has to count from 0 in each stream."""
+    """Load, sort, store: every run is one memory load, by arrival, which has to count from 0 in each stream.
+
+    With memory in bytes a load takes records as long as they fit, whatever their arrival.
+    """
 
     def finish(held: list[pa.RecordBatch], run: int) -> pa.RecordBatch:
         b = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
         b = b.take(pa.array(order_of(b[2], b[1].to_numpy(), cfg.nulls)))
         return _as_run(b, run, np.arange(b.num_rows), schema)
 
-    held, last = [], 0
+    held, last, load, used = [], 0, 0, 0
     for b in batches:
         run = b[1].to_numpy() // cfg.memory
+        if cfg.memory_unit == "bytes":
+            run = np.empty(b.num_rows, np.int64)
+            for i, n in enumerate(_sizes(b).tolist()):
+                load, used = (load, used + n) if used + n <= cfg.memory or not used else (load + 1, n)
+                run[i] = load
         ends = [0, *(np.flatnonzero(run[1:] != run[:-1]) + 1).tolist(), b.num_rows]
         for x, y in zip(ends, ends[1:], strict=False):
             if held and run[x] != last:
@@ -179,6 +191,19 @@ def _chunks(batches: Iterator[pa.RecordBatch], cfg: RunConfig, schema: pa.Schema
         yield finish(held, last)
 
 
+def _sizes(b: pa.RecordBatch) -> np.ndarray:
+    """Bytes of the data of each row but its stream, as record_bytes has them."""
+    total = np.zeros(b.num_rows, np.int64)
+    for c in b.columns[1:]:
+        if pa.types.is_string(c.type) or pa.types.is_binary(c.type) or pa.types.is_large_string(c.type) or pa.types.is_large_binary(c.type):
+            total += pc.fill_null(pc.binary_length(c), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+        elif pa.types.is_nested(c.type):
+            total += np.array([record_bytes(x) for x in c.to_pylist()], np.int64)
+        else:
+            total += 8 * pc.is_valid(c).to_numpy(zero_copy_only=False).astype(np.int64)
+    return total
+
+
 def _natural(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[pa.RecordBatch]:
     """Maximal rising pieces of the stream as it arrives; only the last key and position are held. Nulls are
     before all keys."""
@@ -255,6 +280,8 @@ def generate_runs(df: DataFrame, cfg: RunConfig, method: str = "dual_heap", payl
             raise ValueError(f"{m} makes rising runs only; give it the negated key")
         if c.release_batch > 1 and not isinstance(kind, (T.IntegralType, T.FloatType, T.DoubleType, T.DateType, T.TimestampType, T.TimestampNTZType)):
             raise TypeError("batches are released by arrays of numbers; text keys need release_batch 1")
+        if c.memory_unit == "bytes" and c.release_batch > 1 and m in ("single_heap", "dual_heap"):
+            raise ValueError("batches are released by arrays of numbers, whose memory is in records")
         if c.release_batch > 1 and m == "dual_heap" and not c.separation:
             raise ValueError("separation can't be left out where batches are released")
     n = df.sparkSession.conf.get("spark.sql.shuffle.partitions")

@@ -16,21 +16,27 @@ from typing import Any
 class LookAhead:
     """FIFO of the next records. `take` gives the oldest with the sample that the placement rules judge
     it by: all records held at that moment, itself included. Keys without a mean, such as texts, are judged by
-    the sample's lower median, in their own order."""
+    the sample's lower median, in their own order. With a weigher of rows, size is a weight."""
 
-    def __init__(self, stream: Iterator[tuple[Any, Any]], size: int, median: bool, is_number: Callable[[Any], bool]):
+    def __init__(self, stream: Iterator[tuple[Any, Any]], size: int, median: bool, is_number: Callable[[Any], bool], weigh: Callable[[Any], int] | None = None):
         self.stream = stream
         self.held: deque = deque()
         self.sum, self.ordered = 0, [] if median else None
         self.numbers: bool | None = None
         self.is_number = is_number
         self.size = max(size, 1)
-        for _ in range(self.size):
-            self._read()
+        self.weigh, self.weight = weigh, 0
+        self._fill()
 
-    def _read(self) -> None:
+    def _fill(self) -> None:
+        while (self.weight if self.weigh else len(self.held)) < self.size and self._read():
+            pass
+
+    def _read(self) -> bool:
         record = next(self.stream, None)
         if record is not None:
+            if self.weigh:
+                self.weight += self.weigh(record[1])
             v = record[0]
             if self.numbers is None:
                 self.numbers = self.is_number(v)
@@ -41,6 +47,7 @@ class LookAhead:
                 self.sum += v
             else:
                 insort(self.ordered, v)
+        return record is not None
 
     def take(self) -> tuple[Any, Any, Any] | None:
         """Record, its key, and the sample's mean (or median); None at the end of the input."""
@@ -55,11 +62,13 @@ class LookAhead:
             centre = self.ordered[(n - 1) // 2]
         record = self.held.popleft()
         v = record[0]
+        if self.weigh:
+            self.weight -= self.weigh(record[1])
         if self.ordered is None:
             self.sum -= v
         else:
             self.ordered.pop(bisect_left(self.ordered, v))
-        self._read()
+        self._fill()
         return record, v, centre
 
 

@@ -384,6 +384,37 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return q.merge_costs(generate_runs(rows, RunConfig(m), "chunk_sort"), [2, 4, 8, 10, 16, 32, 64, 400])
 
 
+# --- memory in bytes: whole texts as keys
+
+TEXT_LOADS = """WITH RECURSIVE s AS (SELECT row_number() OVER (ORDER BY doc_id) AS i, doc_id, text, 8 + coalesce(octet_length(encode(text)), 0) AS b FROM documents),
+ t(i, run_id, used) AS (SELECT 0::BIGINT, 0::BIGINT, 0::BIGINT UNION ALL
+  SELECT s.i, CASE WHEN t.used = 0 OR t.used + s.b <= 200000 THEN t.run_id ELSE t.run_id + 1 END, CASE WHEN t.used + s.b <= 200000 THEN t.used + s.b ELSE s.b END FROM t JOIN s ON s.i = t.i + 1)
+ SELECT CAST(run_id AS INTEGER) AS run_id, row_number() OVER (PARTITION BY run_id ORDER BY encode(text) NULLS FIRST, doc_id) - 1 AS seg_pos, doc_id FROM s JOIN t USING (i)"""
+
+
+def _texts(spark: SparkSession, d: str) -> DataFrame:
+    return table(spark, d, "documents").select(F.col("doc_id").alias("arrival"), F.col("text").alias("key"))
+
+
+@query("chunk_bytes_documents", TEXT_LOADS)
+def _(spark: SparkSession, d: str) -> DataFrame:
+    """Memory loads of 200,000 bytes."""
+    runs = generate_runs(_texts(spark, d), RunConfig(200_000, memory_unit="bytes"), "chunk_sort")
+    return runs.select("run_id", "seg_pos", F.col("arrival").alias("doc_id"))
+
+
+def _sorted_by_bytes(method: str) -> None:
+    @query(f"{method}_bytes_documents", "SELECT row_number() OVER (ORDER BY encode(text) NULLS FIRST, doc_id) - 1 AS pos, doc_id FROM documents")
+    def _(spark: SparkSession, d: str) -> DataFrame:
+        """Texts sorted by runs whose memory is 200,000 bytes, however long they are."""
+        runs = generate_runs(_texts(spark, d), RunConfig(200_000, memory_unit="bytes"), method)
+        return mg.range_merge(runs).select("pos", F.col("arrival").alias("doc_id"))
+
+
+for _m in ("single_heap", "dual_heap"):
+    _sorted_by_bytes(_m)
+
+
 # --- run storage
 
 

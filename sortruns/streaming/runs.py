@@ -29,6 +29,8 @@ def stream_runs(rows: DataFrame, cfg: RunConfig, method: str = "dual_heap", idle
     A record that comes too late for its run, because the keys beside it have left, opens the next one. The state
     of a stream is its generator: two heaps, buffers and bounds as arrays of at most `memory` records.
     """
+    if cfg.memory_unit != "records":
+        raise ValueError("streaming generators have their memory in records")
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         made = pickle.loads(state.get[0]) if state.exists else generator(method, cfg, cfg.seed * 1_000_003 + int(key[0]))
