@@ -2,8 +2,14 @@
 
 from __future__ import annotations
 
+import itertools
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import from_arrow_schema
 
 from ..config import FALLING
 from .generate import with_out_pos
@@ -67,6 +73,102 @@ def backward_pages(runs: DataFrame, page_records: int, pages: int) -> DataFrame:
     return rows.withColumn("read_pos", (F.row_number().over(w) - 1).cast("long"))
 
 
+#: A slot of a page, and a header: files of the segment, pages of a file, page and position where the data begin.
+_SLOT, _HEADER = np.dtype([("key", "<i8"), ("arrival", "<i8")]), np.dtype("<i8")
+_SEGMENT = ["sorter_id", "run_id", "segment"]
+_FIXED = [("sorter_id", pa.int32()), ("run_id", pa.int32()), ("segment", pa.string()), ("file", pa.int64())]
+_FILES = pa.schema([*_FIXED, ("n_records", pa.int64()), ("content", pa.binary())])
+_READ = pa.schema([*_FIXED, ("read_pos", pa.int64()), ("key", pa.int64()), ("arrival", pa.int64())])
+
+
+class _BackwardFile:
+    """The file that a falling segment is being released to, filled from its last slot to its first."""
+
+    def __init__(self, page_records: int, pages: int, n_files: int):
+        self.page_records, self.pages, self.n_files, self.number = page_records, pages, n_files, -1
+        self._begin()
+
+    def _begin(self) -> None:
+        self.slots = np.zeros(self.pages * self.page_records, _SLOT)  # the first page is the header
+        self.free, self.number = len(self.slots), self.number + 1
+
+    def add(self, key: np.ndarray, arrival: np.ndarray) -> Iterator[tuple[int, int, bytes]]:
+        """Files that fill up."""
+        at = 0
+        while at < len(key):
+            if self.free == self.page_records:
+                yield self.done()
+                self._begin()
+            n = min(self.free - self.page_records, len(key) - at)
+            part = self.slots[self.free - n : self.free]
+            part["key"], part["arrival"] = key[at : at + n][::-1], arrival[at : at + n][::-1]
+            self.free, at = self.free - n, at + n
+
+    def done(self) -> tuple[int, int, bytes]:
+        """Number, records and content."""
+        head = [self.n_files, self.pages, 1 + self.free // self.page_records, 1 + self.free % self.page_records]
+        content = np.array(head, _HEADER).tobytes()
+        return self.number, len(self.slots) - self.free, content + self.slots.tobytes()[len(content) :]
+
+
+def _by_segment(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[tuple, Iterator[pa.RecordBatch]]]:
+    """Neighbouring rows of one segment, batch by batch."""
+
+    def pieces() -> Iterator[tuple[tuple, pa.RecordBatch]]:
+        for b in batches:
+            at = 0
+            for segment, own in itertools.groupby(zip(*(b[c].to_pylist() for c in _SEGMENT), strict=True)):
+                n = sum(1 for _ in own)
+                yield segment, b.slice(at, n)
+                at += n
+
+    for segment, own in itertools.groupby(pieces(), key=lambda p: p[0]):
+        yield segment, (b for _, b in own)
+
+
+def backward_files(runs: DataFrame, page_records: int = PAGE_BYTES // _SLOT.itemsize, pages: int = PAGES) -> DataFrame:
+    """The falling segments as files of `pages` pages filled from the end: a row for each, numbered as they were begun.
+
+    Keys are whole numbers, a null key is an error. A task holds one file. Any sink can keep the rows.
+    """
+    if page_records < 2 or pages < 2:
+        raise ValueError("a file needs a page for its header, of two records at least, and one for data")
+    key = F.when(F.col("key").isNull(), F.raise_error(F.lit("a file of fixed slots has no null keys"))).otherwise(F.col("key")).cast("long")
+    rows = runs.where(F.col("segment").isin(*FALLING)).select(*_SEGMENT, "seg_pos", key.alias("key"), F.col("arrival").cast("long").alias("arrival"))
+    files = rows.groupBy(*_SEGMENT).agg(F.ceil(F.count(F.lit(1)) / ((pages - 1) * page_records)).cast("long").alias("n_files"))
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for segment, own in _by_segment(batches):
+            file = None
+            for b in own:
+                file = file or _BackwardFile(page_records, pages, b["n_files"][0].as_py())
+                for full in file.add(b["key"].to_numpy(), b["arrival"].to_numpy()):
+                    yield pa.RecordBatch.from_pylist([dict(zip(_FILES.names, (*segment, *full), strict=True))], _FILES)
+            yield pa.RecordBatch.from_pylist([dict(zip(_FILES.names, (*segment, *file.done()), strict=True))], _FILES)
+
+    # dealt after the join, so that nothing divides a segment again
+    return rows.join(files, _SEGMENT).repartition(*_SEGMENT).sortWithinPartitions(*_SEGMENT, "seg_pos").mapInArrow(task, from_arrow_schema(_FILES))
+
+
+def read_backward_files(files: DataFrame, page_records: int = PAGE_BYTES // _SLOT.itemsize) -> DataFrame:
+    """Records of backward_files with their rising place in the segment: the last file comes first, and each is
+    read forwards from where its header says that the data begin."""
+    after = Window.partitionBy(*_SEGMENT).orderBy(F.desc("file")).rowsBetween(Window.unboundedPreceding, -1)
+    starts = files.select(*_SEGMENT, "file", F.coalesce(F.sum("n_records").over(after), F.lit(0)).alias("start"))
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i in range(b.num_rows):
+                *name, start, content = (c[i].as_py() for c in b.columns)
+                _, _, page, place = np.frombuffer(content, _HEADER, 4).tolist()
+                slots = np.frombuffer(content, _SLOT)[(page - 1) * page_records + place - 1 :]
+                n = len(slots)
+                columns = [[x] * n for x in name] + [np.arange(start, start + n), slots["key"], slots["arrival"]]
+                yield from pa.table([pa.array(c, f.type) for c, f in zip(columns, _READ, strict=True)], schema=_READ).to_batches()
+
+    return files.join(starts, [*_SEGMENT, "file"]).select(*_SEGMENT, "file", "start", "content").mapInArrow(task, from_arrow_schema(_READ))
+
+
 def choose_pages(run_length: float, page_records: int, most: int = PAGES, waste: float = 0.1) -> int:
     """Pages per file so that the expected waste, half a file per falling segment, stays under a share of
     the run, within 2 and `most`."""

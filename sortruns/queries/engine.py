@@ -445,6 +445,23 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return directory.join(waste, "run_id").select("run_id", "n_files", "offset_page", "offset_pos", "unused_slots")
 
 
+@query("backward_files_headers", FALLING + ", g AS (SELECT DISTINCT run_id, n, p // 28 AS file FROM r), u AS (SELECT *, CAST(ceil(n / 28.0) AS BIGINT) AS n_files, least(28, n - 28 * file) AS n_records FROM g) SELECT run_id, file, n_records, n_files, 8::BIGINT AS n_pages, 2 + (28 - n_records) // 4 AS offset_page, 1 + (28 - n_records) % 4 AS offset_pos, 512::BIGINT AS n_bytes FROM u")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    """What the headers of written files say, 8 pages of 4 records each."""
+    files = rs.backward_files(_falling(spark, d), 4, 8)
+    number = lambda i: F.conv(F.hex(F.reverse(F.substring("content", 8 * i + 1, 8))), 16, 10).cast("long")
+    heads = [number(i).alias(c) for i, c in enumerate(("n_files", "n_pages", "offset_page", "offset_pos"))]
+    return files.select("run_id", "file", "n_records", *heads, F.length("content").cast("long").alias("n_bytes"))
+
+
+@query("backward_files_read", FALLING.replace("n, key FROM", "n, key, arrival FROM") + " SELECT run_id, p // 28 AS file, n - 1 - p AS read_pos, key, arrival FROM r")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    """Falling segments written to backward files, the files stored, and read rising."""
+    with scratch(spark, keep=True) as folder:
+        rs.backward_files(_falling(spark, d), 4, 8).write.parquet(f"{folder}/files")
+    return rs.read_backward_files(spark.read.parquet(f"{folder}/files"), 4).select("run_id", "file", "read_pos", "key", "arrival")
+
+
 @query("run_store_round_trip", f"WITH s AS ({ORDERS}) SELECT count(*) AS n, CAST(sum(key) AS BIGINT) AS keys, true AS in_order FROM s")
 def _(spark: SparkSession, d: str) -> DataFrame:
     """Runs written by segment and read back, all of them, in file order of each run."""

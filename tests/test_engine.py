@@ -283,3 +283,23 @@ def test_concatenation_of_lone_and_overlapping_runs(spark):
     holes = rows.withColumn("key", F.when(F.col("key") % 9 > 0, F.col("key")))
     got = [(r["pos"], r["key"], r["arrival"]) for r in merge.concat_merge(generate_runs(holes, RunConfig(30))).orderBy("pos").collect()]
     assert got == [(i, r["key"], r["arrival"]) for i, r in enumerate(holes.orderBy("key", "arrival").collect())]
+
+
+def test_backward_files_give_the_falling_segments_back(spark):
+    runs = generate_runs(random_rows(spark, 3000, 2), named("cfg2", 100)).cache()
+    want = runs.where("segment IN ('low', 'in_up')").count()
+    for page_records, pages in ((2, 2), (5, 4), (1000, 3)):
+        files = runstore.backward_files(runs, page_records, pages)
+        assert {len(r["content"]) for r in files.select("content").distinct().collect()} == {16 * page_records * pages}
+        back = runstore.read_backward_files(files, page_records)
+        assert back.count() == want
+        both = back.join(runs, ["sorter_id", "run_id", "segment", "key", "arrival"])
+        sizes = runs.groupBy("sorter_id", "run_id", "segment").agg(F.count(F.lit(1)).alias("n"))
+        both = both.join(sizes, ["sorter_id", "run_id", "segment"])
+        assert both.count() == both.where("read_pos = n - 1 - seg_pos").count() == want
+    assert runstore.read_backward_files(runstore.backward_files(runs.limit(0), 4, 8), 4).count() == 0
+    with pytest.raises(ValueError):
+        runstore.backward_files(runs, 1, 8)
+    with pytest.raises(Exception, match="null keys"):
+        runstore.backward_files(runs.withColumn("key", F.lit(None).cast("long")), 4, 8).count()
+    runs.unpersist()
