@@ -10,6 +10,7 @@ from ..config import PLACEMENTS, RELEASES, RunConfig, named
 from ..functions import theory
 from ..functions.arrival import IDS, SHAPES, concatenated, digest, noisy, scaled, worked15
 from ..functions.keys import cents
+from ..operators import kway
 from ..operators import measures as q
 from ..operators import merge as mg
 from ..operators import runstore as rs
@@ -376,6 +377,14 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return mg.merge_by_plan(runs, mg.plan_smallest_first(lengths, 10)[0]).select("pos", "key", "arrival")
 
 
+@query("merge_files_read_ahead", f"SELECT key AS pos, key, arrival FROM ({ranked_sql('random')})")
+def _(spark: SparkSession, d: str) -> DataFrame:
+    """Stored runs merged by pages with fan-in 4, the next two pages read ahead."""
+    with scratch(spark, keep=True) as folder:
+        rs.write_runs(generate_runs(ranked(spark, d, "random"), named("cfg3", 2000)), f"{folder}/runs")
+    return kway.merge_files(spark, f"{folder}/runs", 4, 2)[0].select("pos", "key", "arrival")
+
+
 @query("fan_in_costs", "WITH RECURSIVE r AS (SELECT CAST(ceil(count(*) / (SELECT ceil(count(*) / 400.0) FROM lineitem)) AS BIGINT) AS runs, count(*) AS n FROM lineitem), t(fan_in, remaining, passes, opens) AS (SELECT CAST(f AS INTEGER), runs, 0, 0 FROM r, (VALUES (2), (4), (8), (10), (16), (32), (64), (400)) v(f) UNION ALL SELECT fan_in, (remaining + fan_in - 1) // fan_in, passes + 1, opens + remaining FROM t WHERE remaining > 1) SELECT fan_in, CAST(max(passes) AS BIGINT) AS passes, (SELECT n FROM r) * CAST(max(passes) AS BIGINT) AS moved, CAST(max(opens) AS BIGINT) AS opens FROM t GROUP BY fan_in")
 def _(spark: SparkSession, d: str) -> DataFrame:
     """The fan-in sweep over 400 sorted runs: what each fan-in reads, writes and opens."""
