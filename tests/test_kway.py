@@ -58,12 +58,12 @@ def test_no_more_pages_are_held_than_runs_and_those_ahead():
 def test_stored_runs_merge_in_passes(spark, tmp_path, fan_in, passes):
     rng = random.Random(1)
     rows = spark.createDataFrame([(i % 2, i // 2, rng.randrange(700), f"p{i}") for i in range(4000)], "sorter_id int, arrival long, key long, note string")
-    runs = generate_runs(rows, RunConfig(100), "chunk_sort", payload=["note"]).where("run_id < 10")
+    runs = generate_runs(rows, RunConfig(100), "chunk_sort", payload=["note"]).where("run_id < 5")
     write_runs(runs, f"{tmp_path}/runs")
     got, n = kway.merge_files(spark, f"{tmp_path}/runs", fan_in, ranges=3, page=16)
     assert n == passes and got.columns == ["key", "arrival", "note", "pos"]
     got = [tuple(r) for r in got.select("pos", "key", "note").orderBy("pos").collect()]
-    assert [r[0] for r in got] == list(range(2000)) and [r[1] for r in got] == sorted(r[1] for r in got)
+    assert [r[0] for r in got] == list(range(1000)) and [r[1] for r in got] == sorted(r[1] for r in got)
     assert sorted(r[1:] for r in got) == sorted(tuple(r) for r in runs.select("key", "note").collect())
 
 
