@@ -25,8 +25,8 @@ from pyspark.sql import functions as F
 
 #: Rows of a query block and of a candidate block: every candidate travels once per query block.
 QUERIES, CANDIDATES = 16384, 1024
-#: Queries of a block that meet a candidate block at a time.
-TILE = 1024
+#: Queries of a block that travel in a row and meet a candidate block at a time.
+TILE = 512
 #: Segments per vector, coarse to fine.
 LEVELS = (1, 4, 16)
 _SCHEMA = "block string, ids binary, vectors binary, dims int"
@@ -38,21 +38,24 @@ def sound(v: str) -> Column:
 
 
 def _block(name: str, ids: list[int], vectors: list[np.ndarray]) -> pa.RecordBatch:
+    """Rows sorted by vec_id; components that fit take 16 bits, which the number of bytes tells."""
     m = np.zeros((len(ids), max(map(len, vectors))))
     for i, v in enumerate(vectors):
         m[i, : len(v)] = v
     order = np.argsort(ids, kind="stable")
     m = np.floor(256 * m[order])
+    if np.abs(m).max(initial=0) < 2**15:
+        m = m.astype(np.int16)
     return pa.RecordBatch.from_pydict({"block": [name], "ids": [np.array(ids, np.int64)[order].tobytes()], "vectors": [m.tobytes()], "dims": pa.array([m.shape[1]], pa.int32())})
 
 
 def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Blocks of scaled integer vectors, sorted by vec_id: one for each g in order, or of CANDIDATES rows."""
+    """Scaled integer vectors, sorted by vec_id: TILE queries of one g, or CANDIDATES rows, to a row."""
     group, ids, vectors = None, [], []
     for batch in batches:
         groups = batch["g"].to_pylist()
         for g, i, v in zip(groups, batch["vec_id"].to_pylist(), batch["v"], strict=True):
-            if ids and (g != group or g < 0 and len(ids) == CANDIDATES):
+            if ids and (g != group or len(ids) == (TILE if g >= 0 else CANDIDATES)):
                 yield _block(str(group) if group >= 0 else f"{ids[0]}-{ids[-1]}", ids, vectors)
                 ids, vectors = [], []
             group = g
@@ -70,6 +73,20 @@ def segments(m: np.ndarray, parts: int) -> tuple[np.ndarray, np.ndarray]:
     return mean * math.sqrt(size), np.sqrt(((m - mean[:, :, None]) ** 2).sum(2))
 
 
+def _widened(m: np.ndarray, dims: int) -> np.ndarray:
+    return m if m.shape[1] == dims else np.pad(m, ((0, 0), (0, dims - m.shape[1])))
+
+
+class Block:
+    """Candidates with what bounds and scores them, made once for all queries that meet them."""
+
+    def __init__(self, ids: np.ndarray, m: np.ndarray, dims: int, kind: type):
+        self.ids, self.m = ids, _widened(m, dims).astype(kind)
+        wide = self.m.astype(float)
+        self.levels = [np.hstack(segments(wide, s)).T.astype(kind) for s in LEVELS]
+        self.norm = math.sqrt((wide**2).sum(1).max(initial=0))
+
+
 class Best:
     """The k best candidates so far of each query of a block."""
 
@@ -77,31 +94,53 @@ class Best:
         self.ids, self.m, self.k = ids, m, k
         self.query, self.score, self.found = (np.empty(0, np.int64) for _ in range(3))
         self.least = np.full(len(ids), -np.inf)
-        self.levels = [segments(m, s) for s in LEVELS]
+        self.most = float(np.abs(m).max(initial=0))
+        self.own: tuple[tuple[int, type], Block] | None = None
 
-    def offer(self, ids: np.ndarray, m: np.ndarray) -> None:
+    def offer(self, ids: np.ndarray, m: np.ndarray, blocks: dict | None = None) -> None:
+        """blocks keeps what other queries may use of these candidates."""
         dims = max(m.shape[1], self.m.shape[1])
-        q = np.pad(self.m, ((0, 0), (0, dims - self.m.shape[1])))
-        m = np.pad(m, ((0, 0), (0, dims - m.shape[1])))
-        levels = self.levels if dims == self.m.shape[1] else [segments(q, s) for s in LEVELS]
-        alive = ids[None, :] != self.ids[:, None]
-        for s, (mean, dev) in zip(LEVELS, levels, strict=True):
-            cm, cd = segments(m, s)
-            i, j = np.nonzero(alive) if alive.mean() < 0.05 else (None, None)
-            bound = mean @ cm.T + dev @ cd.T if i is None else (mean[i] * cm[j]).sum(1) + (dev[i] * cd[j]).sum(1)
-            bound += 1e-9 * np.abs(bound) + 1e-3
-            if i is None:
-                alive &= bound >= self.least[:, None]
-            else:
-                alive[i, j] = bound >= self.least[i]
-            if not alive.any():
-                return
-        i, j = np.nonzero(alive)
-        if np.abs(q).max(initial=0) * np.abs(m).max(initial=0) * max(dims, 1) < 2**53:
-            score = ((q @ m.T)[i, j] if len(i) * 8 > alive.size else np.concatenate([np.einsum("ij,ij->i", q[i[a : a + 65536]], m[j[a : a + 65536]]) for a in range(0, len(i), 65536)])).astype(np.int64)
+        blocks = {} if blocks is None else blocks
+        most = blocks.setdefault("most", float(np.abs(m).max(initial=0)))
+        largest = self.most * most * max(dims, 1)
+        kind = np.float32 if largest < 2**24 and max(self.most, most) < 2**24 else float  # sums of integers are exact below
+        if (dims, kind) not in blocks:
+            blocks[dims, kind] = Block(ids, m, dims, kind)
+        c = blocks[dims, kind]
+        if self.own is None or self.own[0] != (dims, kind):
+            q = Block(self.ids, self.m, dims, kind)
+            q.levels = [x.T for x in q.levels]
+            self.own = (dims, kind), q
+        q = self.own[1]
+        # rounding moves a bound by a few units in the last place of the product of the norms
+        slack = 1e-3 + (1e-5 if kind is np.float32 else 1e-9) * q.norm * c.norm
+        least = (self.least - slack).astype(kind)
+        some = np.arange(len(c.ids))  # candidates that a query may still want
+        alive = None
+        if not np.isneginf(least).all():
+            for mine, theirs in zip(q.levels, c.levels, strict=True):
+                alive = mine @ theirs[:, some] >= least[:, None]
+                wanted = alive.any(0)
+                if not wanted.any():
+                    return
+                some, alive = some[wanted], alive[:, wanted]
+        ids = c.ids[some]
+        if largest < 2**53:
+            score = q.m @ c.m[some].T
+            score[ids[None, :] == self.ids[:, None]] = -np.inf
+            hit = score >= self.least[:, None]
+            hit &= score > -np.inf
+            if hit.sum() > 4 * self.k * len(self.ids) and len(ids) > self.k:
+                hit &= score >= np.partition(score, -self.k, axis=1)[:, -self.k, None]
+            i, j = np.nonzero(hit)
+            score = score[i, j].astype(np.int64)
         else:
-            exact = [sum(int(x) * int(y) for x, y in zip(q[a], m[b], strict=True)) for a, b in zip(i, j, strict=True)]
+            other = ids[None, :] != self.ids[:, None]
+            i, j = np.nonzero(other if alive is None else other & alive)
+            exact = [sum(int(x) * int(y) for x, y in zip(q.m[a], c.m[some[b]], strict=True)) for a, b in zip(i, j, strict=True)]
             score = np.array([min(max(x, -(2**63)), 2**63 - 1) for x in exact], np.int64)
+        if not len(i):
+            return
         query = np.concatenate([self.query, i])
         score, found = np.concatenate([self.score, score]), np.concatenate([self.found, ids[j]])
         order = np.lexsort((found, np.where(score == -(2**63), 2**63 - 1, -score), query))
@@ -119,19 +158,25 @@ class Best:
 
 
 def _search(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
-    """Rows come group by group, the query block (no candidate block name) first."""
+    """Rows come group by group, those of queries (no candidate block name) first."""
     best: list[Best] = []
+    group = None
     for batch in batches:
-        for candidates, ids, raw, dims in zip(*(batch[c].to_pylist() for c in ("block", "ids", "vectors", "dims")), strict=True):
-            ids = np.frombuffer(ids, np.int64)
-            m = np.frombuffer(raw, np.float64).reshape(len(ids), dims)
-            if candidates is None:
+        for n in range(batch.num_rows):  # row by row: a batch may be large, its values stay where they are
+            q, share, candidates, ids, raw, dims = (batch[c][n] for c in ("q", "share", "block", "ids", "vectors", "dims"))
+            ids = np.frombuffer(ids.as_buffer(), np.int64)
+            raw = raw.as_buffer()
+            m = np.frombuffer(raw, np.int16 if raw.size == 2 * len(ids) * dims.as_py() else np.float64).reshape(len(ids), dims.as_py())
+            if group != (q.as_py(), share.as_py()):
                 for b in best:
                     yield b.rows()
-                best = [Best(ids[a : a + TILE], m[a : a + TILE], k) for a in range(0, len(ids), TILE)]
+                group, best = (q.as_py(), share.as_py()), []
+            if not candidates.is_valid:
+                best.append(Best(ids.copy(), m.copy(), k))
             else:
+                blocks: dict = {}
                 for b in best:
-                    b.offer(ids, m)
+                    b.offer(ids, m, blocks)
     for b in best:
         yield b.rows()
 
