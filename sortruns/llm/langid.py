@@ -65,12 +65,13 @@ def automaton(symbols: list[int], width: int) -> np.ndarray:
     An entry holds the next state times width. Where the current phrase ends, it holds the state that
     the next phrase is in after this symbol, plus a flag; state 1 stands for a symbol never seen.
     """
-    n = 2 * len(symbols) + 2
-    step = array("i", [-1]) * (n * width)
-    link, length = [-1], [0]
+    blank = array("i", [-1]) * width
+    step = blank * 2  # row by row, as states come to be; state 1 is free for unseen symbols
+    link, length = [-1, -1], [0, 0]
     last = 0
     for c in symbols:
         new = len(link)
+        step.extend(blank)
         link.append(0)
         length.append(length[last] + 1)
         p = last
@@ -85,22 +86,19 @@ def automaton(symbols: list[int], width: int) -> np.ndarray:
                 twin = len(link)
                 link.append(link[q])
                 length.append(length[p] + 1)
-                step[twin * width : (twin + 1) * width] = step[q * width : (q + 1) * width]
+                step.extend(step[q * width : (q + 1) * width])
                 while p >= 0 and step[p * width + c] == q:
                     step[p * width + c] = twin
                     p = link[p]
                 link[q] = link[new] = twin
         last = new
-    states = len(link)
-    to = np.frombuffer(step, np.int32)[: states * width].reshape(states, width)
-    table = np.full((states + 1, width), -1, np.int32)  # state 1 is free for unseen symbols
-    table[0], table[2:] = to[0], to[1:]
-    table[table > 0] += 1
-    fresh = np.where(table[0] >= 0, table[0], 1)
-    broken = table < 0
-    table *= width
-    table[broken] = np.broadcast_to(fresh * width + _FLAG, table.shape)[broken]
-    table[0][broken[0]] = width  # a phrase of one unseen symbol starts here
+    table = np.frombuffer(step, np.int32).reshape(-1, width)
+    fresh = np.where(table[0] >= 0, table[0], 1) * width + _FLAG
+    none = table[0] < 0
+    for at in range(0, len(table), 4096):  # in place: a worker has no room for copies
+        part = table[at : at + 4096]
+        np.copyto(part, np.where(part < 0, fresh, part * width))
+    table[0][none] = width  # a phrase of one unseen symbol starts here
     return table.ravel()
 
 
@@ -250,7 +248,7 @@ def language(text: Column | str, references: dict[str, str]) -> Column:
     def parse(text: pa.Array) -> pa.Array:
         model = loaded(references)
         lang, score = [], []
-        for a, b in slices(text, 1 << 19):
+        for a, b in slices(text, 1 << 18):
             x, y = model.classify(text[a:b].to_pylist())
             lang += x
             score += y.tolist()
