@@ -153,18 +153,29 @@ def _rising(uri: str) -> tuple:
 
 def stored_runs(spark: SparkSession, path: str) -> list[list[str]]:
     """The files of each run that write_runs has written, in rising order of its records."""
+    return _by_run(spark.read.parquet(path).inputFiles())
+
+
+def _by_run(uris: list[str]) -> list[list[str]]:
     found: dict[tuple[int, int], list[str]] = {}
-    for uri in map(unquote, spark.read.parquet(path).inputFiles()):
+    for uri in map(unquote, uris):
         sorter, run = re.search(r"/sorter_id=(-?\d+)/run_id=(\d+)/", uri).groups()
         found.setdefault((int(sorter), int(run)), []).append(uri)
     return [sorted(files, key=_rising) for _, files in sorted(found.items())]
 
 
+def ranges_of(cuts: list, n: int) -> list[tuple]:
+    """Up to n ranges of about as many records each, from keys that cut the records evenly."""
+    few = cuts if n > len(cuts) else sorted({cuts[i * (len(cuts) + 1) // n - 1] for i in range(1, n)})
+    return list(zip([None, *few], [*few, None], strict=True))
+
+
 def merge_files(spark: SparkSession, path: str, fan_in: int = 10, ahead: int = 2, ranges: int | None = None, page: int = PAGE) -> tuple[DataFrame, int]:
     """Runs of write_runs merged to one, with the position `pos`, and the number of passes over all records.
 
     A task of a pass merges up to fan_in runs within a range of keys; ranges hold about as many records each, but
-    all records of one key are in one. No pass shuffles: tasks read the files of the pass before and write
+    all records of one key are in one. A pass of many groups has fewer ranges, so that there are as many tasks as ranges
+    at least and files stay long. No pass shuffles: tasks read the files of the pass before and write
     their own. Keys have to be numbers, dates or timestamps and not null; files that keep timestamps in 96 bits have
     no statistics of them, so every range reads these whole. A single run takes one pass.
     """
@@ -180,10 +191,9 @@ def merge_files(spark: SparkSession, path: str, fan_in: int = 10, ahead: int = 2
     number = F.unix_date("key") if isinstance(kind, T.DateType) else F.unix_micros(F.col("key").cast("timestamp")) if isinstance(kind, (T.TimestampType, T.TimestampNTZType)) else F.col("key")
     cuts = rows.agg(F.percentile_approx(number, [i / n for i in range(1, n)], 10_000).alias("c")).first()["c"] if n > 1 else []
     cuts = sorted(set(cuts or []))
-    bounds = list(zip([None, *cuts], [*cuts, None], strict=True))
-    runs, passes = stored_runs(spark, path), 0
+    runs, passes = _by_run(rows.inputFiles()), 0
 
-    def merged(tasks: list[tuple[int, list[list[str]]]]) -> DataFrame:
+    def merged(tasks: list[tuple[int, list[list[str]]]], bounds: list[tuple]) -> DataFrame:
         def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for i in (i for b in batches for i in b.column(0).to_pylist()):
                 part, group = tasks[i]
@@ -197,11 +207,12 @@ def merge_files(spark: SparkSession, path: str, fan_in: int = 10, ahead: int = 2
 
     while True:
         groups = [runs[i : i + fan_in] for i in range(0, len(runs), fan_in)]
+        bounds = ranges_of(cuts, n if len(groups) < 2 else -(-n // len(groups)))
         tasks = [(part, group) for group in groups for part in range(len(bounds))]
         if not tasks:
             return spark.createDataFrame([], schema).withColumn("pos", F.lit(0).cast("long")), 0
         with scratch(spark, keep=True) as folder:
-            merged(tasks).write.parquet(f"{folder}/pass")
+            merged(tasks, bounds).write.parquet(f"{folder}/pass")
         passes += 1
         done = spark.read.schema(out).parquet(f"{folder}/pass")
         if len(groups) == 1:

@@ -94,3 +94,28 @@ def test_null_keys_are_an_error(spark, tmp_path):
     write_runs(generate_runs(rows, RunConfig(10)), f"{tmp_path}/runs")
     with pytest.raises(Exception, match="null keys"):
         kway.merge_files(spark, f"{tmp_path}/runs")
+
+
+def test_passes_of_many_groups_have_few_ranges(spark, tmp_path, monkeypatch):
+    """Every group was divided into all ranges, each with its own task and file."""
+    tasks, ranged = [], kway.ranges_of
+    monkeypatch.setattr(kway, "ranges_of", lambda *a: tasks.append(ranged(*a)) or tasks[-1])
+    rows = spark.range(3000).select(F.col("id").alias("arrival"), (F.col("id") * 7919 % 3001).alias("key"))
+    write_runs(generate_runs(rows, RunConfig(100), "chunk_sort"), f"{tmp_path}/runs")
+    got, passes = kway.merge_files(spark, f"{tmp_path}/runs", 3, ranges=6, page=50)
+    assert passes == 4 and [len(t) for t in tasks] == [1, 2, 3, 6]
+    found = got.select("pos", "key").orderBy("pos").collect()
+    assert [r["pos"] for r in found] == list(range(3000)) and [r["key"] for r in found] == sorted(i * 7919 % 3001 for i in range(3000))
+
+
+def test_stored_runs_are_made_once(spark, tmp_path):
+    made = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            made.add(b.num_rows)
+            yield b
+
+    runs = generate_runs(spark.range(500).select(F.col("id").alias("arrival"), F.col("id").alias("key")), RunConfig(50))
+    write_runs(runs.mapInArrow(counted, runs.schema), f"{tmp_path}/runs")
+    assert made.value == 500
